@@ -27,9 +27,10 @@ from pyspark.sql import functions as F
 
 from .common import pack, ranges, unpack, written
 
-BLOCK_WORDS = 60_000
-BUCKETS = 1024
+BLOCK_WORDS = 200_000
+BUCKETS = 256
 CHUNK = 1000
+AT_ONCE = 300_000  # words
 
 
 def load_tokenizer(path: str):
@@ -48,25 +49,41 @@ class _Numbers(dict):
         return n
 
 
+def _planes(codes: np.ndarray, largest: int) -> bytes:
+    """Numbers as one run of bytes for each of their bytes: small numbers then cost little once compressed."""
+    n = 1 + (largest.bit_length() - 1) // 8 if largest else 1
+    return bytes([n]) + b"".join((codes >> (8 * k)).astype(np.uint8).tobytes() for k in range(n))
+
+
+def _unplaned(raw: bytes) -> np.ndarray:
+    parts = np.frombuffer(raw, np.uint8, offset=1).reshape(raw[0], -1)
+    return sum(p.astype(np.int64) << (8 * k) for k, p in enumerate(parts))
+
+
 def _blocks(buckets: int, block_words: int):
     import xxhash
     from pyspark import TaskContext
 
-    names = ["kind", "block", "bucket", "docs", "counts", "body"]
-    types = [pa.int32(), pa.int64(), pa.int32(), pa.binary(), pa.binary(), pa.binary()]
+    names = ["kind", "block", "bucket", "docs", "counts", "body", "dealt"]
+    types = [pa.int32(), pa.int64(), pa.int32(), pa.binary(), pa.binary(), pa.binary(), pa.binary()]
     schema = pa.schema(list(zip(names, types, strict=True)))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         block, words, docs, counts, codes, held = TaskContext.get().partitionId() << 24, _Numbers(), [], [], [], 0
 
         def close():
+            all_ = np.concatenate(codes)
+            by_use = np.argsort(-np.bincount(all_, minlength=len(words)), kind="stable")  # frequent words get small numbers
+            rank = np.empty(len(words), np.int64)
+            rank[by_use] = np.arange(len(words))
             w = list(words)
-            at = (np.fromiter(map(xxhash.xxh3_64_intdigest, w), np.uint64, len(w)) % np.uint64(buckets)).astype(np.int64)
+            w = [w[i] for i in by_use.tolist()]
+            at = (np.fromiter(map(xxhash.xxh3_64_intdigest, w), np.uint64, len(w)) % np.uint64(buckets)).astype(np.int32)
             order = np.argsort(at, kind="stable")
-            cuts = np.flatnonzero(np.diff(at[order], prepend=-1)) if len(w) else []
-            rows = [(0, block, -1, pack(np.array(docs, np.int64)), pack(np.array(counts, np.int64)), pack(np.concatenate(codes).astype(np.uint16 if len(w) <= 65536 else np.uint32)))]
-            for own in np.split(order, cuts[1:]) if len(w) else []:
-                rows.append((1, block, int(at[own[0]]), None, pack(own.astype(np.uint32)), pack(b"\n".join([w[i] for i in own]))))
+            cuts = np.flatnonzero(np.diff(at[order]))
+            rows = [(0, block, -1, pack(np.array(docs, np.int64)), pack(np.array(counts, np.int64)), pack(_planes(rank[all_], len(w))), pack(at))]
+            for own in np.split(order, cuts + 1) if len(w) else []:
+                rows.append((1, block, int(at[own[0]]), None, None, pack(b"\n".join([w[i] for i in own.tolist()])), None))
             return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), types, strict=True)], schema=schema)
 
         for batch in batches:
@@ -74,9 +91,9 @@ def _blocks(buckets: int, block_words: int):
                 t = (text.as_py() or b"").split()
                 docs.append(doc)
                 counts.append(len(t))
-                codes.append(np.fromiter(map(words.__getitem__, t), np.uint32, len(t)))
+                codes.append(np.fromiter(map(words.__getitem__, t), np.int64, len(t)))
                 held += len(t)
-                if len(words) >= block_words or held >= 20 * block_words or len(docs) >= block_words:
+                if len(words) >= block_words or held >= 10 * block_words or len(docs) >= block_words:
                     yield close()
                     block, words, docs, counts, codes, held = block + 1, _Numbers(), [], [], [], 0
         if docs:
@@ -125,8 +142,8 @@ def _encode_bucket(tokenizer_json: str):
         small = np.uint16 if not len(ids) or ids.max() < 65536 else np.uint32
         return pa.table({
             "block": table.column("block"),
-            "place": table.column("counts"),
-            "lengths": pa.array([pack(lengths[r].astype(np.uint32)) for r in rows], pa.binary()),
+            "bucket": table.column("bucket"),
+            "lengths": pa.array([pack(_planes(lengths[r], int(lengths[r].max(initial=0)))) for r in rows], pa.binary()),
             "ids": pa.array([pack(np.dtype(small).itemsize.to_bytes(1, "little") + ids[ranges(starts[r], lengths[r])].astype(small).tobytes()) for r in rows], pa.binary()),
         })
 
@@ -138,21 +155,29 @@ _encode_cache: dict = {}
 
 def _place(finish: Callable[[np.ndarray, np.ndarray, np.ndarray], pa.Table], schema: pa.Schema):
     def run(left: pa.Table, right: pa.Table) -> pa.Table:
-        n = [len(unpack(x.as_py(), np.uint32)) for x in right.column("place")]
-        lengths, starts, parts, base = np.zeros(sum(n), np.int64), np.zeros(sum(n), np.int64), [], 0
-        for place, own, ids in zip(right.column("place"), right.column("lengths"), right.column("ids"), strict=True):
-            at, size, raw = unpack(place.as_py(), np.uint32), unpack(own.as_py(), np.uint32).astype(np.int64), unpack(ids.as_py())
-            lengths[at], starts[at] = size, base + np.cumsum(size) - size
-            parts.append(np.frombuffer(raw[1:], np.uint16 if raw[0] == 2 else np.uint32).astype(np.uint32))
-            base += len(parts[-1])
-        pool, out = np.concatenate(parts) if parts else np.empty(0, np.uint32), []
+        out = []
         for row in left.to_pylist():
-            docs, counts = unpack(row["docs"], np.int64), unpack(row["counts"], np.int64)
-            codes = unpack(row["body"], np.uint16 if sum(n) <= 65536 else np.uint32)
-            own = lengths[codes]
-            ids = pool[ranges(starts[codes], own)]
-            ends = np.concatenate(([0], np.cumsum(own)))[np.concatenate(([0], np.cumsum(counts)))]
-            out.append(finish(docs, ends, ids))
+            at = unpack(row["dealt"], np.int32)
+            order = np.argsort(at, kind="stable")
+            bounds = at[order]
+            lengths, starts, parts, base = np.zeros(len(at), np.int64), np.zeros(len(at), np.int64), [], 0
+            for bucket, own, ids in zip(right.column("bucket").to_pylist(), right.column("lengths"), right.column("ids"), strict=True):
+                place, size, raw = order[slice(*np.searchsorted(bounds, [bucket, bucket + 1]))], _unplaned(unpack(own.as_py())), unpack(ids.as_py())
+                lengths[place], starts[place] = size, base + np.cumsum(size) - size
+                parts.append(np.frombuffer(raw[1:], np.uint16 if raw[0] == 2 else np.uint32).astype(np.uint32))
+                base += len(parts[-1])
+            pool = np.concatenate(parts) if parts else np.empty(0, np.uint32)
+            docs, counts, codes = unpack(row["docs"], np.int64), unpack(row["counts"], np.int64), _unplaned(unpack(row["body"]))
+            ends = np.concatenate(([0], np.cumsum(counts)))
+            first = 0
+            while first < len(docs):  # some documents at a time
+                last = max(first + 1, int(np.searchsorted(ends, ends[first] + AT_ONCE, side="right")) - 1)
+                c = codes[ends[first] : ends[last]]
+                own = lengths[c]
+                ids = pool[ranges(starts[c], own)]
+                bounds_ = np.concatenate(([0], np.cumsum(own)))[ends[first : last + 1] - ends[first]]
+                out.append(finish(docs[first:last], bounds_, ids))
+                first = last
         return pa.concat_tables(out).cast(schema) if out else schema.empty_table()
 
     return run
@@ -166,9 +191,11 @@ def encode_documents(docs: DataFrame, tokenizer_path: str, finish, schema: str,
     with open(tokenizer_path, encoding="utf-8") as f:
         vocabulary = f.read()
     cols = docs.select(F.col(id_col).cast("long").alias("d"), F.col(text_col).cast("string").alias("t"))
-    table = written(cols.mapInArrow(_blocks(buckets, block_words), "kind int, block long, bucket int, docs binary, counts binary, body binary"), ("kind",))
-    ids = table.where("kind = 1").select("bucket", "block", "counts", "body").groupBy("bucket").applyInArrow(_encode_bucket(vocabulary), "block long, place binary, lengths binary, ids binary")
-    return table.where("kind = 0").select("block", "docs", "counts", "body").groupBy("block").cogroup(ids.groupBy("block")).applyInArrow(_place(finish, arrow_schema), schema)
+    fields = "block long, bucket int, docs binary, counts binary, body binary, dealt binary"
+    table = written(cols.mapInArrow(_blocks(buckets, block_words), f"kind int, {fields}"), ("kind",), bucketed="block")
+    ids = table.where("kind = 1").select("bucket", "block", "body").groupBy("bucket").applyInArrow(_encode_bucket(vocabulary), "block long, bucket int, lengths binary, ids binary")
+    placed = table.where("kind = 0").select("block", "docs", "counts", "body", "dealt").groupBy("block").cogroup(ids.groupBy("block"))
+    return placed.applyInArrow(_place(finish, arrow_schema), schema)
 
 
 def encode(docs: DataFrame, tokenizer_path: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

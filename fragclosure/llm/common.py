@@ -25,10 +25,19 @@ def shared_dir(spark: SparkSession) -> str:
     return at.rstrip("/")
 
 
-def written(df: DataFrame, parts: tuple[str, ...] = ()) -> DataFrame:
-    """Write ``df`` to the shared folder and read it back: cuts lineage and survives lost executors."""
+def written(df: DataFrame, parts: tuple[str, ...] = (), bucketed: str | None = None) -> DataFrame:
+    """Write ``df`` to the shared folder and read it back: cuts lineage and survives lost executors.
+
+    ``bucketed`` makes it a table of the shared warehouse, bucketed by that column, which later groupings by
+    the column read without a shuffle.
+    """
     spark = df.sparkSession
-    path = f"{shared_dir(spark)}/fragclosure-{uuid.uuid4().hex}"
+    name = f"fragclosure_{uuid.uuid4().hex}"
+    if bucketed:
+        n = int(spark.conf.get("spark.sql.shuffle.partitions"))
+        df.write.partitionBy(*parts).bucketBy(n, bucketed).option("compression", "zstd").saveAsTable(name)
+        return spark.table(name)
+    path = f"{shared_dir(spark)}/{name}"
     df.write.partitionBy(*parts).option("compression", "zstd").parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
