@@ -140,4 +140,5 @@ def pack_pieces(pieces: DataFrame, capacity: int = 2048, keys: tuple[str, ...] =
 
 def pack_documents(docs: DataFrame, tokenizer_path: str, capacity: int = 2048, end_id: int = 0, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Tokenise, cut and pack all documents; one row for each piece."""
-    return pack_pieces(token_pieces(docs, tokenizer_path, capacity, end_id, id_col, text_col), capacity)
+    # written before it is range-sorted: finding the ranges would else tokenise once more
+    return pack_pieces(written(token_pieces(docs, tokenizer_path, capacity, end_id, id_col, text_col)), capacity)
