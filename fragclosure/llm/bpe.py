@@ -27,7 +27,7 @@ from pyspark.sql import functions as F
 
 from .common import pack, ranges, unpack, written
 
-BLOCK_WORDS = 200_000
+BLOCK_WORDS = 260_000
 BUCKETS = 256
 CHUNK = 1000
 AT_ONCE = 300_000  # words
@@ -43,24 +43,25 @@ def load_tokenizer(path: str):
     return t
 
 
-class _Numbers(dict):
+class Numbers(dict):
     def __missing__(self, word: bytes) -> int:
         n = self[word] = len(self)
         return n
 
 
-def _planes(codes: np.ndarray, largest: int) -> bytes:
+def planes(codes: np.ndarray, largest: int) -> bytes:
     """Numbers as one run of bytes for each of their bytes: small numbers then cost little once compressed."""
     n = 1 + (largest.bit_length() - 1) // 8 if largest else 1
     return bytes([n]) + b"".join((codes >> (8 * k)).astype(np.uint8).tobytes() for k in range(n))
 
 
-def _unplaned(raw: bytes) -> np.ndarray:
+def unplaned(raw: bytes) -> np.ndarray:
     parts = np.frombuffer(raw, np.uint8, offset=1).reshape(raw[0], -1)
     return sum(p.astype(np.int64) << (8 * k) for k, p in enumerate(parts))
 
 
-def _blocks(buckets: int, block_words: int):
+def _blocks(buckets: int, block_words: int, lower: bool = False, counted: Callable[[int], bool] | None = None):
+    """Blocks of documents and their words; with ``counted``, a word's row also tells its uses in such documents."""
     import xxhash
     from pyspark import TaskContext
 
@@ -69,7 +70,7 @@ def _blocks(buckets: int, block_words: int):
     schema = pa.schema(list(zip(names, types, strict=True)))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        block, words, docs, counts, codes, held = TaskContext.get().partitionId() << 24, _Numbers(), [], [], [], 0
+        block, words, docs, counts, codes, held = TaskContext.get().partitionId() << 24, Numbers(), [], [], [], 0
 
         def close():
             all_ = np.concatenate(codes)
@@ -81,21 +82,26 @@ def _blocks(buckets: int, block_words: int):
             at = (np.fromiter(map(xxhash.xxh3_64_intdigest, w), np.uint64, len(w)) % np.uint64(buckets)).astype(np.int32)
             order = np.argsort(at, kind="stable")
             cuts = np.flatnonzero(np.diff(at[order]))
-            rows = [(0, block, -1, pack(np.array(docs, np.int64)), pack(np.array(counts, np.int64)), pack(_planes(rank[all_], len(w))), pack(at))]
+            uses = None
+            if counted:
+                own = np.repeat([counted(d) for d in docs], counts)
+                uses = np.bincount(rank[all_[own]], minlength=len(w))
+            rows = [(0, block, -1, pack(np.array(docs, np.int64)), pack(np.array(counts, np.int64)), pack(planes(rank[all_], len(w))), pack(at))]
             for own in np.split(order, cuts + 1) if len(w) else []:
-                rows.append((1, block, int(at[own[0]]), None, None, pack(b"\n".join([w[i] for i in own.tolist()])), None))
+                rows.append((1, block, int(at[own[0]]), None, None if uses is None else pack(planes(uses[own], int(uses[own].max()))), pack(b"\n".join([w[i] for i in own.tolist()])), None))
             return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), types, strict=True)], schema=schema)
 
         for batch in batches:
             for doc, text in zip(batch.column(0).to_pylist(), batch.column(1).cast(pa.binary()), strict=True):
-                t = (text.as_py() or b"").split()
+                t = text.as_py() or b""
+                t = (t.lower() if lower else t).split()  # of bytes: A-Z only
                 docs.append(doc)
                 counts.append(len(t))
                 codes.append(np.fromiter(map(words.__getitem__, t), np.int64, len(t)))
                 held += len(t)
                 if len(words) >= block_words or held >= 10 * block_words or len(docs) >= block_words:
                     yield close()
-                    block, words, docs, counts, codes, held = block + 1, _Numbers(), [], [], [], 0
+                    block, words, docs, counts, codes, held = block + 1, Numbers(), [], [], [], 0
         if docs:
             yield close()
 
@@ -133,7 +139,7 @@ def _encode_bucket(tokenizer_json: str):
             t.no_truncation()
             t.no_padding()
             _encode_cache.update(json=hash(tokenizer_json), tok=t)
-        words, rows = _Numbers(), []
+        words, rows = Numbers(), []
         for body in table.column("body"):
             w = unpack(body.as_py()).split(b"\n")
             rows.append(np.fromiter(map(words.__getitem__, w), np.int64, len(w)))
@@ -143,7 +149,7 @@ def _encode_bucket(tokenizer_json: str):
         return pa.table({
             "block": table.column("block"),
             "bucket": table.column("bucket"),
-            "lengths": pa.array([pack(_planes(lengths[r], int(lengths[r].max(initial=0)))) for r in rows], pa.binary()),
+            "lengths": pa.array([pack(planes(lengths[r], int(lengths[r].max(initial=0)))) for r in rows], pa.binary()),
             "ids": pa.array([pack(np.dtype(small).itemsize.to_bytes(1, "little") + ids[ranges(starts[r], lengths[r])].astype(small).tobytes()) for r in rows], pa.binary()),
         })
 
@@ -153,7 +159,9 @@ def _encode_bucket(tokenizer_json: str):
 _encode_cache: dict = {}
 
 
-def _place(finish: Callable[[np.ndarray, np.ndarray, np.ndarray], pa.Table], schema: pa.Schema):
+def place(finish: Callable[..., pa.Table], schema: pa.Schema):
+    """Put ids in each position's place and call ``finish``; where answers carry ``uses``, with each word's too."""
+
     def run(left: pa.Table, right: pa.Table) -> pa.Table:
         out = []
         for row in left.to_pylist():
@@ -162,12 +170,17 @@ def _place(finish: Callable[[np.ndarray, np.ndarray, np.ndarray], pa.Table], sch
             bounds = at[order]
             lengths, starts, parts, base = np.zeros(len(at), np.int64), np.zeros(len(at), np.int64), [], 0
             for bucket, own, ids in zip(right.column("bucket").to_pylist(), right.column("lengths"), right.column("ids"), strict=True):
-                place, size, raw = order[slice(*np.searchsorted(bounds, [bucket, bucket + 1]))], _unplaned(unpack(own.as_py())), unpack(ids.as_py())
-                lengths[place], starts[place] = size, base + np.cumsum(size) - size
+                at_, size, raw = order[slice(*np.searchsorted(bounds, [bucket, bucket + 1]))], unplaned(unpack(own.as_py())), unpack(ids.as_py())
+                lengths[at_], starts[at_] = size, base + np.cumsum(size) - size
                 parts.append(np.frombuffer(raw[1:], np.uint16 if raw[0] == 2 else np.uint32).astype(np.uint32))
                 base += len(parts[-1])
+            uses = None
+            if "uses" in right.column_names:
+                uses = np.zeros(len(at), np.int64)
+                for bucket, own in zip(right.column("bucket").to_pylist(), right.column("uses"), strict=True):
+                    uses[order[slice(*np.searchsorted(bounds, [bucket, bucket + 1]))]] = unplaned(unpack(own.as_py()))
             pool = np.concatenate(parts) if parts else np.empty(0, np.uint32)
-            docs, counts, codes = unpack(row["docs"], np.int64), unpack(row["counts"], np.int64), _unplaned(unpack(row["body"]))
+            docs, counts, codes = unpack(row["docs"], np.int64), unpack(row["counts"], np.int64), unplaned(unpack(row["body"]))
             ends = np.concatenate(([0], np.cumsum(counts)))
             first = 0
             while first < len(docs):  # some documents at a time
@@ -176,13 +189,46 @@ def _place(finish: Callable[[np.ndarray, np.ndarray, np.ndarray], pa.Table], sch
                 own = lengths[c]
                 ids = pool[ranges(starts[c], own)]
                 bounds_ = np.concatenate(([0], np.cumsum(own)))[ends[first : last + 1] - ends[first]]
-                out.append(finish(docs[first:last], bounds_, ids))
+                more = () if uses is None else (ends[first : last + 1] - ends[first], uses[c])
+                out.append(finish(docs[first:last], bounds_, ids, *more))
                 first = last
         return pa.concat_tables(out).cast(schema) if out else schema.empty_table()
 
     return run
 
 
+def blocks_table(cols: DataFrame, buckets: int = BUCKETS, block_words: int = BLOCK_WORDS, lower: bool = False, counted=None) -> DataFrame:
+    """Blocks (kind 0) and their words by bucket (kind 1) of (id, text) rows, stored so that blocks lie together."""
+    fields = "block long, bucket int, docs binary, counts binary, body binary, dealt binary"
+    return written(cols.mapInArrow(_blocks(buckets, block_words, lower, counted), f"kind int, {fields}"), ("kind",), bucketed="block")
+
+
+_spaced: dict = {}
+
+
+def _ranks(data: bytes) -> dict[bytes, int]:
+    import base64
+
+    return {base64.b64decode(a): int(b) for a, b in map(bytes.split, data.splitlines())}
+
+
+def spaced_size(path: str) -> int:
+    with open(path, "rb") as f:
+        return 1 + max(_ranks(f.read()).values())
+
+
+def encode_spaced(data: bytes, words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+    """Counts of ids for each word and all ids, by a byte-level vocabulary of ranks; words stand after a space."""
+    from fragclosure import _tokenizer_assets
+    import tiktoken
+
+    if _spaced.get("of") != hash(data):
+        _spaced.update(of=hash(data), enc=tiktoken.Encoding("spaced", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=_ranks(data), special_tokens={}))
+    own = [_spaced["enc"].encode_ordinary(" " + w.decode("utf-8", "replace")) for w in words]
+    lengths = np.fromiter(map(len, own), np.int64, len(own))
+    return lengths, np.fromiter((i for x in own for i in x), np.int64, int(lengths.sum()))
+
+
 def encode_documents(docs: DataFrame, tokenizer_path: str, finish, schema: str, arrow_schema: pa.Schema, id_col: str = "doc_id", text_col: str = "text", buckets: int = BUCKETS, block_words: int = BLOCK_WORDS) -> DataFrame:
     """Encode every text and apply ``finish(doc ids, bounds, token ids)`` to each block.
 
@@ -191,11 +237,10 @@ def encode_documents(docs: DataFrame, tokenizer_path: str, finish, schema: str,
     with open(tokenizer_path, encoding="utf-8") as f:
         vocabulary = f.read()
     cols = docs.select(F.col(id_col).cast("long").alias("d"), F.col(text_col).cast("string").alias("t"))
-    fields = "block long, bucket int, docs binary, counts binary, body binary, dealt binary"
-    table = written(cols.mapInArrow(_blocks(buckets, block_words), f"kind int, {fields}"), ("kind",), bucketed="block")
+    table = blocks_table(cols, buckets, block_words)
     ids = table.where("kind = 1").select("bucket", "block", "body").groupBy("bucket").applyInArrow(_encode_bucket(vocabulary), "block long, bucket int, lengths binary, ids binary")
     placed = table.where("kind = 0").select("block", "docs", "counts", "body", "dealt").groupBy("block").cogroup(ids.groupBy("block"))
-    return placed.applyInArrow(_place(finish, arrow_schema), schema)
+    return placed.applyInArrow(place(finish, arrow_schema), schema)
 
 
 def encode(docs: DataFrame, tokenizer_path: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

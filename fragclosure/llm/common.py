@@ -11,7 +11,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-ZSTD = pa.Codec("zstd", compression_level=1)
+ZSTD = pa.Codec("zstd", compression_level=3)
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -25,6 +25,27 @@ def shared_dir(spark: SparkSession) -> str:
     return at.rstrip("/")
 
 
+def ship_package(spark: SparkSession) -> None:
+    """Send this package to the executors once a session, so that workers import it wherever the driver runs."""
+    import io
+    import pathlib
+    import zipfile
+
+    top = pathlib.Path(__file__).resolve().parent.parent
+    sc = spark.sparkContext
+    if getattr(sc, "_fragclosure_shipped", False):
+        return
+    at = os.path.join(tempfile.mkdtemp(), "fragclosure.zip")
+    data = io.BytesIO()
+    with zipfile.ZipFile(data, "w") as z:
+        for f in sorted(top.rglob("*.py")):
+            z.write(f, f"{top.name}/{f.relative_to(top)}")
+    with open(at, "wb") as f:
+        f.write(data.getvalue())
+    sc.addPyFile(at)
+    sc._fragclosure_shipped = True
+
+
 def written(df: DataFrame, parts: tuple[str, ...] = (), bucketed: str | None = None) -> DataFrame:
     """Write ``df`` to the shared folder and read it back: cuts lineage and survives lost executors.
 
