@@ -103,10 +103,10 @@ def oracle() -> str:
         w = wording.split(" ")
         rows += [f"('{w[i]}','{w[i + 1]}',{t},'{label}',{str(exact).lower()},{len(w) - K + 1},{i})" for i in range(len(w) - K + 1)]
     return rf"""
-WITH grams(first, second, template, label, exact, grams, at) AS (VALUES {", ".join(rows)}),
+WITH grams(first, second, template, label, exact, grams, pos) AS (VALUES {", ".join(rows)}),
 words AS (SELECT doc_id, list_filter(regexp_split_to_array(translate(coalesce(text, ''), '{UPPER}', '{LOWER}'), '[\x00-\x2F\x3A-\x60\x7B-\x7F]+'), lambda x: x <> '') AS w FROM documents),
 places AS (SELECT doc_id, unnest(w[1:-2]) AS first, unnest(w[2:]) AS second, unnest(range(0, len(w) - 1)) AS p FROM words WHERE len(w) > 1),
-votes AS (SELECT doc_id, template, label, exact, grams, p - at AS diagonal, count(*) AS votes FROM places JOIN grams USING (first, second) GROUP BY ALL),
+votes AS (SELECT doc_id, template, label, exact, grams, p - pos AS diagonal, count(*) AS votes FROM places JOIN grams USING (first, second) GROUP BY ALL),
 steps AS (SELECT *, CASE WHEN exact OR diagonal - lag(diagonal) OVER (PARTITION BY doc_id, template ORDER BY diagonal) > {SLACK} THEN 1 ELSE 0 END AS step FROM votes),
 spans AS (SELECT *, sum(step) OVER (PARTITION BY doc_id, template ORDER BY diagonal) AS span FROM steps),
 merged AS (SELECT doc_id, label, exact, grams, sum(votes) AS votes, min(diagonal) AS start, least(1.0, sum(votes)::DOUBLE / grams) AS share FROM spans GROUP BY doc_id, template, label, exact, grams, span),

@@ -5,7 +5,7 @@ features less an ordered threshold, so all thresholds share the weights. The exp
 those probabilities over j; a text is rejected where P(grade >= 1) is at least ``REJECT``.
 
 Fitting takes at most ``LABELLED`` labelled documents, chosen by a hash of their id (a documented bound, as only
-the classifier is fitted on them). Its words are those that tell toxic from clean documents best. Labels only say
+the classifier is fitted on them). Its features are words and starts of words that tell toxic from clean documents best. Labels only say
 toxic or not; the grades among toxic documents are terciles of how many telling words they hold. Scoring reads
 every text whole.
 
@@ -23,12 +23,20 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-GRADES, LABELLED, FEATURES, LEAST_DOCS, REJECT = 4, 8192, 512, 5, 0.5
+GRADES, LABELLED, FEATURES, LEAST_DOCS, LEAST_Z, REJECT = 4, 8192, 512, 3, 5.0, 0.5
+STARTS = (4, 5)
 _WORD = re.compile(r"[^\W\d_]+")
 
 
-def word_counts(text: str | None) -> Counter:
-    return Counter(_WORD.findall((text or "").lower()))
+def feature_counts(text: str | None) -> Counter:
+    """Words of letters, lower case, and the starts of longer ones (``^`` in front), with their counts."""
+    words = Counter(_WORD.findall((text or "").lower()))
+    out = Counter(words)
+    for w, c in words.items():
+        for n in STARTS:
+            if len(w) > n:
+                out["^" + w[:n]] += c
+    return out
 
 
 def _sample(docs: DataFrame, labels: DataFrame, bound: int) -> DataFrame:
@@ -38,18 +46,18 @@ def _sample(docs: DataFrame, labels: DataFrame, bound: int) -> DataFrame:
 
     def run(frames):
         for f in frames:
-            counted = [word_counts(t) for t in f["text"]]
+            counted = [feature_counts(t) for t in f["text"]]
             yield pd.DataFrame({"doc_id": f["doc_id"], "toxic": f["toxic"].astype("int32"), "words": [list(c) for c in counted], "counts": [list(c.values()) for c in counted]})
 
     return rows.mapInPandas(run, "doc_id long, toxic int, words array<string>, counts array<int>")
 
 
 def _telling_words(sample: DataFrame, n_toxic: int, n_clean: int) -> list[tuple[str, float]]:
-    """Words with the largest difference between classes, in standard errors; at most ``FEATURES``."""
+    """Words with the largest difference between classes, at least ``LEAST_Z`` standard errors; ``FEATURES`` at most."""
     seen = sample.select("toxic", F.explode("words").alias("word")).groupBy("word").agg(F.sum("toxic").alias("t"), F.count("*").alias("n")).where(F.col("n") >= LEAST_DOCS)
     p, q, all_ = F.col("t") / n_toxic, (F.col("n") - F.col("t")) / n_clean, F.col("n") / (n_toxic + n_clean)
     z = (p - q) / F.sqrt(all_ * (1 - all_) * (1 / n_toxic + 1 / n_clean) + 1e-9)
-    return [(r.word, r.z) for r in seen.withColumn("z", z).orderBy(F.abs("z").desc(), "word").limit(FEATURES).collect()]
+    return [(r.word, r.z) for r in seen.withColumn("z", z).where(F.abs("z") >= LEAST_Z).orderBy(F.abs("z").desc(), "word").limit(FEATURES).collect()]
 
 
 def fit_ordinal(x: np.ndarray, y: np.ndarray, grades: int = GRADES, l2: float = 1e-4, rounds: int = 400, rate: float = 0.1) -> tuple[np.ndarray, np.ndarray]:
@@ -60,7 +68,6 @@ def fit_ordinal(x: np.ndarray, y: np.ndarray, grades: int = GRADES, l2: float =
     n, d = x.shape
     w, t = np.zeros(d), np.concatenate(([1.0], np.zeros(grades - 2)))
     m, v = np.zeros(d + grades - 1), np.zeros(d + grades - 1)
-    above = (y[:, None] >= np.arange(1, grades)[None, :]).astype(float)
     first = np.arange(grades - 1)
     for step in range(1, rounds + 1):
         theta = t[0] + np.concatenate(([0.0], np.cumsum(np.exp(t[1:]))))
@@ -79,10 +86,31 @@ def fit_ordinal(x: np.ndarray, y: np.ndarray, grades: int = GRADES, l2: float =
         m, v = 0.9 * m + 0.1 * grad, 0.999 * v + 0.001 * grad**2
         move = rate * (m / (1 - 0.9**step)) / (np.sqrt(v / (1 - 0.999**step)) + 1e-8)
         w, t = w - move[:d], t - move[d:]
-    assert above.shape == (n, grades - 1)
     return w, t[0] + np.concatenate(([0.0], np.cumsum(np.exp(t[1:]))))
 
 
+def _cover(has: np.ndarray, toxic: np.ndarray) -> list[int]:
+    """Features in the order in which they best tell the toxic documents that no earlier one tells.
+
+    Taken greedily, so that words which only come along in copies of a toxic document are left out.
+    """
+    left, picked = toxic.copy(), []
+    clean = has[~toxic].mean(0)
+    while left.any():
+        p, n = has[left].mean(0), int(left.sum())
+        both = (p * n + clean * (~toxic).sum()) / (n + (~toxic).sum())
+        z = (p - clean) / np.sqrt(both * (1 - both) * (1 / n + 1 / (~toxic).sum()) + 1e-9)
+        z[(p * n < LEAST_DOCS) | (p <= 2 * clean)] = 0
+        best = int(z.argmax()) if len(z) else 0
+        if not len(z) or z[best] < LEAST_Z:
+            break
+        picked.append(best)
+        left &= ~has[:, best]
+    # then those that tell toxic documents as surely, if in documents told already
+    sure = np.flatnonzero((has[~toxic].sum(0) == 0) & (has[toxic].sum(0) >= max(LEAST_DOCS, 0.05 * toxic.sum())))
+    return picked + [i for i in sure.tolist() if i not in picked]
+
+
 class Model:
     """Words with their weights, and the ordered thresholds."""
 
@@ -92,10 +120,17 @@ class Model:
 
     def probabilities(self, texts) -> np.ndarray:
         """P(grade >= j) for j from 1; a row for each text."""
-        get, sums = self.weight.get, np.zeros(len(texts))
+        sums = np.zeros(len(texts))
+        known = self.weight
         for i, text in enumerate(texts):
-            hits = Counter(w for w in _WORD.findall((text or "").lower()) if w in self.weight)
-            sums[i] = sum(get(w) * np.log1p(c) for w, c in hits.items())
+            hits: Counter = Counter()
+            for w, c in Counter(_WORD.findall((text or "").lower())).items():
+                if w in known:
+                    hits[w] += c
+                for n in STARTS:
+                    if len(w) > n and (f := "^" + w[:n]) in known:
+                        hits[f] += c
+            sums[i] = sum(known[f] * np.log1p(c) for f, c in hits.items())
         return 1 / (1 + np.exp(-np.clip(sums[:, None] - self.thresholds[None, :], -40, 40)))
 
 
@@ -110,7 +145,7 @@ def fit(docs: DataFrame, labels: DataFrame, bound: int = LABELLED) -> Model:
     telling = _telling_words(sample.withColumn("toxic", F.least("toxic", F.lit(1))), n_toxic, n_clean)
     place = {w: i for i, (w, _) in enumerate(telling)}
     # the sample is bounded and each row now has at most FEATURES entries
-    known = F.array(*[F.lit(w) for w in place]) if place else F.array().cast("array<string>")
+    known = F.lit(list(place)) if place else F.array().cast("array<string>")
     pairs = F.filter(F.arrays_zip("words", "counts"), lambda p: F.array_contains(known, p["words"]))
     rows = sample.select("toxic", pairs.alias("pairs")).collect()
     sample.unpersist()
@@ -118,14 +153,17 @@ def fit(docs: DataFrame, labels: DataFrame, bound: int = LABELLED) -> Model:
     for i, r in enumerate(rows):
         for p in r.pairs:
             x[i, place[p.words]] = np.log1p(p.counts)
-    bad = np.array([z > 0 for _, z in telling], bool)
-    z = np.array([v for _, v in telling])
-    # telling words of the toxic class weigh by how telling they are
-    amount = x[:, bad] @ np.minimum(z[bad], z[bad].max(initial=1.0))
+    picked = _cover(x > 0, y > 0)
+    if not picked:
+        return Model([], np.empty(0), np.array([40.0 + j for j in range(GRADES - 1)]))
+    x = x[:, picked]
+    # how much of what tells toxic documents a document holds
+    amount = np.expm1(x).sum(1)
     cuts = np.quantile(amount[y > 0], [k / (GRADES - 1) for k in range(1, GRADES - 1)])
     grade = np.where(y > 0, 1 + np.searchsorted(cuts, amount, side="right"), 0)
     weights, thresholds = fit_ordinal(x, grade)
-    return Model(list(place), weights, thresholds)
+    names = list(place)
+    return Model([names[i] for i in picked], weights, thresholds)
 
 
 def scored(docs: DataFrame, model: Model) -> DataFrame:
