@@ -63,6 +63,11 @@ def written(df: DataFrame, parts: tuple[str, ...] = (), bucketed: str | None = N
     return spark.read.schema(df.schema).parquet(path)
 
 
+def fresh(df: DataFrame) -> DataFrame:
+    """The same columns under new identities, for a side of a join or co-group with a common ancestor."""
+    return df.select(*[F.col(c).alias(c) for c in df.columns])
+
+
 def text_bytes(docs: DataFrame, text: str = "text") -> int:
     """Bytes of text in the whole table, which sizes shards and buckets."""
     return docs.agg(F.sum(F.octet_length(text).cast("long"))).first()[0] or 0

@@ -80,7 +80,7 @@ def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Dat
     # the sentinel row of a text has no template and is a span of its own
     spans = votes.withColumn("step", step).withColumn("span", F.sum("step").over(own))
     merged = spans.groupBy("d", "r", "template", "label", "exact", "grams", "span").agg(F.sum("votes").alias("votes"), F.min("diagonal").alias("start"), F.max("n").alias("n"))
-    share = F.least(F.lit(1.0), F.col("votes") / F.col("grams"))
+    share = F.when(F.col("grams").isNotNull(), F.least(F.lit(1.0), F.col("votes") / F.col("grams")))
     base = F.col("exact") & (F.col("votes") == F.col("grams"))
     good = base | (~F.col("exact") & (share >= SHARE))
     joined = lambda cond: F.array_join(F.array_sort(F.collect_set(F.when(cond, F.col("label")))), ",")

@@ -31,7 +31,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import WordHashes, gram_hashes, mix64, pack, shards_for, text_bytes, unpack, written
+from .common import WordHashes, fresh, gram_hashes, mix64, pack, shards_for, text_bytes, unpack, written
 
 WINDOW = 13
 SHARD_BYTES, GROUP_BYTES, ROUTE_BYTES = 12 << 20, 6 << 20, 3 << 20  # of text, for each shard or group
@@ -311,15 +311,15 @@ def dedup(docs: DataFrame, window: int = WINDOW, id_col: str = "doc_id", text_co
     distinct = queries.groupBy("route", "key").agg(F.first("content").alias("content")).select("route", F.unhex("key").alias("key"), "content")
     # a route that many different spans lead to is split: its reference goes with each share of them
     load = queries.groupBy("route").agg(F.ceil(F.sum(F.length("content")) / ROUTE_LOAD).cast("int").alias("shares"))
-    distinct = distinct.join(load, "route").withColumn("share", F.pmod(F.hash("key"), F.col("shares")))
-    reference = reference.join(load, "route").withColumn("share", F.explode(F.sequence(F.lit(0), F.col("shares") - 1)))
-    found = reference.groupBy("route", "share").cogroup(distinct.groupBy("route", "share")).applyInArrow(_match(window), "key binary, runs binary")
+    distinct = distinct.join(fresh(load), "route").withColumn("share", F.pmod(F.hash("key"), F.col("shares")))
+    reference = reference.join(fresh(load), "route").withColumn("share", F.explode(F.sequence(F.lit(0), F.col("shares") - 1)))
+    found = fresh(reference).groupBy("route", "share").cogroup(fresh(distinct).groupBy("route", "share")).applyInArrow(_match(window), "key binary, runs binary")
     found = found.where(F.length("runs") > 8).groupBy("key").agg(F.collect_set("runs").alias("all"))
     # a content goes to one route only, unless spans of two owners read alike; then every mark counts
     marks = queries.select("doc", "row", "at", F.unhex("key").alias("key")).join(found, "key").select("doc", "row", "at", F.explode("all").alias("runs"))
     waiting = parts.where("kind = 1").select("doc", "row", "n_words", "text").withColumn("grp", grp)
     types = "doc long, row long, n_words long, n_removed long, kept_sha256 string, kept string"
-    removed = waiting.groupBy("grp").cogroup(marks.withColumn("grp", grp).groupBy("grp")).applyInArrow(_remove, types)
+    removed = fresh(waiting).groupBy("grp").cogroup(fresh(marks.withColumn("grp", grp)).groupBy("grp")).applyInArrow(_remove, types)
     final = parts.where("kind = 0").select("doc", "row", "n_words", F.lit(0).cast("long").alias("n_removed"), F.col("sha").alias("kept_sha256"), F.lit(None).cast("string").alias("kept"))
     out = final.unionByName(removed.withColumn("kept", F.when(F.col("n_removed") > 0, F.col("kept")))).withColumnRenamed("doc", id_col)
     return out if with_text else out.drop("row", "kept")

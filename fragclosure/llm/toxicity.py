@@ -23,7 +23,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-GRADES, LABELLED, FEATURES, LEAST_DOCS, LEAST_Z, REJECT = 4, 8192, 512, 3, 5.0, 0.5
+GRADES, LABELLED, FEATURES, LEAST_DOCS, LEAST_Z, REJECT = 4, 8192, 512, 3, 4.0, 0.5
 STARTS = (4, 5)
 _WORD = re.compile(r"[^\W\d_]+")
 
