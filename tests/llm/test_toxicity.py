@@ -2,7 +2,7 @@ import numpy as np
 
 from fragclosure.llm import toxicity as tox
 
-SF, SF2 = "/root/testdata/sf0.001", "/root/testdata/sf0.01"
+SF, SF2 = "/root/testdata/sf0.001", "/root/testdata/sf0.1"
 
 
 def test_gradient_steps_lower_the_loss_and_order_thresholds():
