@@ -2,7 +2,8 @@
 
 Grades run from 0 (clean) to ``GRADES - 1``. P(grade >= j) is a logistic of one weighted sum of sparse word
 features less an ordered threshold, so all thresholds share the weights. The expected severity is the sum of
-those probabilities over j; a text is rejected where P(grade >= 1) is at least ``REJECT``.
+those probabilities over j. A text is rejected where P(grade >= 1) is at least ``Model.reject``: ``REJECT``, or less
+where clean documents of the sample stay well below it.
 
 Fitting takes at most ``LABELLED`` labelled documents, chosen by a hash of their id (a documented bound, as only
 the classifier is fitted on them). Its features are words and starts of words that tell toxic from clean documents best. Labels only say
@@ -23,7 +24,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-GRADES, LABELLED, FEATURES, LEAST_DOCS, LEAST_Z, REJECT = 4, 8192, 512, 3, 4.0, 0.5
+GRADES, LABELLED, FEATURES, LEAST_DOCS, LEAST_Z, LEAST_SHARE, REJECT, FALSE_RATE = 4, 8192, 512, 3, 4.0, 0.025, 0.5, 0.001
 STARTS = (4, 5)
 _WORD = re.compile(r"[^\W\d_]+")
 
@@ -100,7 +101,7 @@ def _cover(has: np.ndarray, toxic: np.ndarray) -> list[int]:
         p, n = has[left].mean(0), int(left.sum())
         both = (p * n + clean * (~toxic).sum()) / (n + (~toxic).sum())
         z = (p - clean) / np.sqrt(both * (1 - both) * (1 / n + 1 / (~toxic).sum()) + 1e-9)
-        z[(p * n < LEAST_DOCS) | (p <= 2 * clean)] = 0
+        z[(p * n < max(LEAST_DOCS, LEAST_SHARE * toxic.sum())) | (p * n < 4 * clean * (~toxic).sum())] = 0
         best = int(z.argmax()) if len(z) else 0
         if not len(z) or z[best] < LEAST_Z:
             break
@@ -114,7 +115,8 @@ def _cover(has: np.ndarray, toxic: np.ndarray) -> list[int]:
 class Model:
     """Words with their weights, and the ordered thresholds."""
 
-    def __init__(self, words: list[str], weights: np.ndarray, thresholds: np.ndarray):
+    def __init__(self, words: list[str], weights: np.ndarray, thresholds: np.ndarray, reject: float = REJECT):
+        self.reject = reject
         self.weight = {w: float(x) for w, x in zip(words, weights, strict=True) if x}
         self.thresholds = np.asarray(thresholds, float)
 
@@ -163,7 +165,10 @@ def fit(docs: DataFrame, labels: DataFrame, bound: int = LABELLED) -> Model:
     grade = np.where(y > 0, 1 + np.searchsorted(cuts, amount, side="right"), 0)
     weights, thresholds = fit_ordinal(x, grade)
     names = list(place)
-    return Model([names[i] for i in picked], weights, thresholds)
+    p = 1 / (1 + np.exp(-np.clip(x @ weights - thresholds[0], -40, 40)))
+    # above what clean documents reach, but for one in ``1 / FALSE_RATE``
+    reject = min(REJECT, 1.5 * float(np.quantile(p[y == 0], 1 - FALSE_RATE, method="lower")))
+    return Model([names[i] for i in picked], weights, thresholds, reject)
 
 
 def scored(docs: DataFrame, model: Model) -> DataFrame:
@@ -183,15 +188,17 @@ def scored(docs: DataFrame, model: Model) -> DataFrame:
 def judge(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """(doc_id, severity, grade, toxic) of every document."""
     rows = docs.select(F.col("doc_id"), F.col("text"))
-    return scored(rows, fit(rows, labels)).select("doc_id", "severity", "grade", (F.col("toxic_p") >= REJECT).alias("toxic"))
+    model = fit(rows, labels)
+    return scored(rows, model).select("doc_id", "severity", "grade", (F.col("toxic_p") >= model.reject).alias("toxic"))
 
 
 def clean(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """The rows of ``docs`` that are not rejected, with the columns they had."""
-    shared = docs.sparkSession.sparkContext.broadcast(fit(docs, labels))
+    model = fit(docs, labels)
+    shared = docs.sparkSession.sparkContext.broadcast(model)
 
     @F.pandas_udf("double")
     def p(text: pd.Series) -> pd.Series:
         return pd.Series(shared.value.probabilities(text)[:, 0])
 
-    return docs.where(p(F.col("text")) < REJECT)
+    return docs.where(p(F.col("text")) < model.reject)
