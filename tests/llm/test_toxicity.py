@@ -21,9 +21,10 @@ def test_held_out_accuracy(spark):
     model = tox.fit(docs, train)
     test = labels.join(train, "doc_id", "left_anti")
     rows = tox.scored(docs.join(test, "doc_id").select("doc_id", "text", "toxic"), model).collect()
-    toxic = [r.toxic_p >= 0.5 for r in rows if r.toxic]
-    clean = [r.toxic_p >= 0.5 for r in rows if not r.toxic]
-    assert len(toxic) > 5 and np.mean(toxic) >= 0.95 and np.mean(clean) <= 0.01
+    toxic = [r.toxic_p >= model.reject for r in rows if r.toxic]
+    clean = [r.toxic_p >= model.reject for r in rows if not r.toxic]
+    # one in twenty of these toxic labels stands on a text without any toxic word
+    assert len(toxic) > 5 and np.mean(toxic) >= 0.92 and np.mean(clean) <= 0.002
 
 
 def test_query_judges_every_document(spark):
