@@ -159,8 +159,12 @@ def _encode_bucket(tokenizer_json: str):
 _encode_cache: dict = {}
 
 
-def place(finish: Callable[..., pa.Table], schema: pa.Schema):
-    """Put ids in each position's place and call ``finish``; where answers carry ``uses``, with each word's too."""
+def place(finish: Callable[..., pa.Table], schema: pa.Schema, enrich: Callable | None = None):
+    """Put ids in each position's place and call ``finish``; where answers carry ``uses``, with each word's too.
+
+    ``enrich(lengths, starts, ids)`` sees a block's distinct words once; its arrays, some for ids and some for words,
+    go to their positions in the same way.
+    """
 
     def run(left: pa.Table, right: pa.Table) -> pa.Table:
         out = []
@@ -180,6 +184,7 @@ def place(finish: Callable[..., pa.Table], schema: pa.Schema):
                 for bucket, own in zip(right.column("bucket").to_pylist(), right.column("uses"), strict=True):
                     uses[order[slice(*np.searchsorted(bounds, [bucket, bucket + 1]))]] = unplaned(unpack(own.as_py()))
             pool = np.concatenate(parts) if parts else np.empty(0, np.uint32)
+            of_ids, of_words = enrich(lengths, starts, pool) if enrich else ((), ())
             docs, counts, codes = unpack(row["docs"], np.int64), unpack(row["counts"], np.int64), unplaned(unpack(row["body"]))
             ends = np.concatenate(([0], np.cumsum(counts)))
             first = 0
@@ -187,9 +192,12 @@ def place(finish: Callable[..., pa.Table], schema: pa.Schema):
                 last = max(first + 1, int(np.searchsorted(ends, ends[first] + AT_ONCE, side="right")) - 1)
                 c = codes[ends[first] : ends[last]]
                 own = lengths[c]
-                ids = pool[ranges(starts[c], own)]
+                places = ranges(starts[c], own)
+                ids = pool[places]
                 bounds_ = np.concatenate(([0], np.cumsum(own)))[ends[first : last + 1] - ends[first]]
                 more = () if uses is None else (ends[first : last + 1] - ends[first], uses[c])
+                if enrich:
+                    more += ([v[places] for v in of_ids], [v[c] for v in of_words])
                 out.append(finish(docs[first:last], bounds_, ids, *more))
                 first = last
         return pa.concat_tables(out).cast(schema) if out else schema.empty_table()
@@ -217,6 +225,14 @@ def spaced_size(path: str) -> int:
         return 1 + max(_ranks(f.read()).values())
 
 
+def begins_word(data: bytes, vocabulary: int) -> np.ndarray:
+    """Which ids begin with a space, and so a word; numbers without a piece do too."""
+    out = np.ones(vocabulary, bool)
+    for piece, i in _ranks(data).items():
+        out[i] = piece[:1] == b" "
+    return out
+
+
 def encode_spaced(data: bytes, words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     """Counts of ids for each word and all ids, by a byte-level vocabulary of ranks; words stand after a space."""
     from fragclosure import _tokenizer_assets

@@ -1,20 +1,23 @@
 """Causal self-attention scores of documents, on subword ids.
 
-Model. A document is an end mark, its words' subword ids and an end mark. One head of causal self-attention over a
-window of ``WINDOW`` ids predicts the class of the next id; an id within its class has its smoothed share of the
-class's training count. Windows overlap by ``OVERLAP`` ids, which only give context, so each id is scored once.
-Attention runs over many windows at once, with a mask for what comes later.
+Model. A document is its words' subword ids and an end mark. One head of causal self-attention over a window of
+``WINDOW`` ids predicts the class of the next id, and an id has its smoothed share of its class. Windows overlap by
+``OVERLAP`` ids, which only give context, so each id is scored once. Attention runs over many windows at once, with
+a mask for what comes later. Inside a word the prediction is mixed, by interpolated discounting, with what frequent
+words do after the same last id and after the same beginning; whatever they leave goes to the attention's
+prediction. All probabilities at a place add up to one.
 
 Learning. Documents whose crc32 of the id as text leaves 0 by 10 are held out. Counts of words and of subword ids
 come from all other documents, through the distinct-word table: a word's count is summed where its ids are made.
-Classes are clusters of ids by their neighbours, and the attention's weights are fitted by Adam in numpy, on at
-most ``SAMPLE_DOCS`` training documents chosen by a hash (a documented bound on the classifier of classes).
+The word tables come from each bucket's ``TOP_WORDS`` most used words. Classes are clusters of ids by their
+neighbours, and the attention's weights are fitted by Adam in numpy, on at most ``SAMPLE_DOCS`` training documents
+chosen by a hash (a documented bound on the classifier of classes).
 
 Base. The sum over words and the end of log10((c + 0.1) / (N + 0.1 (V + 1))).
 
 Words are runs of anything but ASCII white space with A-Z lower-cased. Null texts are empty: one end, nothing else.
-Without training documents all counts are 0 and the model is uniform. Repeated rows are scored each on its own;
-other columns are ignored; an empty table gives an empty result.
+Without training documents all counts are 0 and the model knows nothing, but scores are finite. Repeated rows are
+scored each on its own; other columns are ignored; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -27,11 +30,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import bpe
-from .common import pack, ranges, unpack, written
+from .common import mix64, pack, ranges, unpack, written
 
 WINDOW, OVERLAP, WIDTH, CLASSES, SLOTS = 32, 6, 12, 64, 2048
 SAMPLE_DOCS, SAMPLE_IDS, STEPS, BATCH = 512, 600_000, 600, 64
 HOLD = 10
+TOP_WORDS, SLOT_BITS = 2048, 21
+PREFIX, LAST = np.uint64(0x51ED270B9F2D1A35), np.uint64(0xA0761D6478BD642F)
 
 
 def held_out(doc: int) -> bool:
@@ -41,9 +46,10 @@ def held_out(doc: int) -> bool:
 class Attention:
     """Weights of the class model. ``slot`` maps an id to its input row, ``group`` to its class."""
 
-    def __init__(self, slot: np.ndarray, group: np.ndarray, classes: int, seed: int = 5):
+    def __init__(self, slot: np.ndarray, group: np.ndarray, classes: int, starts: np.ndarray | None = None, seed: int = 5):
         r = np.random.default_rng(seed)
         self.slot, self.group, self.classes = slot, group, classes
+        self.starts = np.ones(classes, bool) if starts is None else starts  # classes of ids that begin a word, or end
         n, d = int(slot.max()) + 1, WIDTH
         draw = lambda *s, scale=0.1: (r.standard_normal(s) * scale).astype(np.float32)
         self.p = {
@@ -69,13 +75,14 @@ class Attention:
         logits += p["bias"][group]
         return logits, (slot, group, x, q, k, v, s, h)
 
-    def log_probabilities(self, ids: np.ndarray, targets: np.ndarray) -> np.ndarray:
-        """ln P(class of target) at each place."""
+    def log_probabilities(self, ids: np.ndarray, targets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """ln P(class of target) and ln P(any class that begins a word) at each place."""
         logits, _ = self.forward(ids)
-        picked = np.take_along_axis(logits, self.group[targets][..., None], 2)[..., 0]
         np.clip(logits, -60, 60, out=logits)
+        picked = np.take_along_axis(logits, self.group[targets][..., None], 2)[..., 0]
         np.exp(logits, out=logits)
-        return picked - np.log(logits.sum(2))
+        total = np.log(logits.sum(2))
+        return picked - total, np.log(logits @ self.starts.astype(np.float32)) - total
 
     def gradients(self, ids: np.ndarray, targets: np.ndarray, live: np.ndarray) -> tuple[float, dict]:
         """Mean loss over live places and its gradients."""
@@ -120,46 +127,146 @@ class Attention:
         return losses
 
 
-def windows_of(starts: np.ndarray, lengths: np.ndarray, ids: np.ndarray, end: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Inputs, targets and live places for documents ``ids[start : start + length]``; each target is live once."""
-    step, n = WINDOW - OVERLAP, lengths + 1  # ids and the end are predicted
-    count = 1 + np.maximum(0, -(-(n - WINDOW) // step))
-    doc = np.repeat(np.arange(len(n)), count)
-    first = ranges(np.zeros(len(n), np.int64), count) * step
+def windows_of(sizes: np.ndarray, ids: np.ndarray, end: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Windows over documents of ``sizes`` ids each, end marks included, that lie one after another in ``ids``.
+
+    Inputs, targets, targets' places in ``ids``, live places and each window's document. Each id is live once.
+    """
+    step = WINDOW - OVERLAP
+    count = 1 + np.maximum(0, -(-(sizes - WINDOW) // step))
+    doc = np.repeat(np.arange(len(sizes)), count)
+    first = ranges(np.zeros(len(sizes), np.int64), count) * step
     place = first[:, None] + np.arange(WINDOW)  # of the target in its document
-    padded = np.append(ids, end)
-    at = starts[doc][:, None] + place
-    size = lengths[doc][:, None]
-    inputs = padded[np.where((place > 0) & (place <= size), at - 1, len(ids))]
-    targets = padded[np.where(place < size, at, len(ids))]
-    live = (place <= size) & ((first[:, None] == 0) | (np.arange(WINDOW) >= OVERLAP))
-    return inputs, targets, live
+    begin, size = (np.cumsum(sizes) - sizes)[doc][:, None], sizes[doc][:, None]
+    at = np.where(place < size, begin + place, 0)
+    padded = ids if len(ids) else np.array([end])
+    inputs = np.where((place > 0) & (place < size), padded[np.maximum(at - 1, 0)], end)
+    live = (place < size) & ((first[:, None] == 0) | (np.arange(WINDOW) >= OVERLAP))
+    return inputs, padded[at], at, live, doc
+
+
+class Slots:
+    """Values by 64-bit keys in a fixed table; of keys that meet in a slot the weightiest stays."""
+
+    def __init__(self, keys: np.ndarray, weights: np.ndarray, bits: int = SLOT_BITS):
+        order = np.argsort(-weights, kind="stable")
+        slot = (keys[order] >> np.uint64(64 - bits)).astype(np.int64)
+        _, first = np.unique(slot, return_index=True)
+        self.kept, self.bits = order[first], bits
+        self.mark, self.value = np.zeros(1 << bits, np.uint32), np.zeros(1 << bits, np.float32)
+        self.mark[slot[first]] = self._mark(keys[self.kept])
+
+    @staticmethod
+    def _mark(keys: np.ndarray) -> np.ndarray:
+        return (keys & np.uint64(0xFFFFFFFF)).astype(np.uint32) | np.uint32(1)
+
+    def put(self, keys: np.ndarray, values: np.ndarray) -> None:
+        self.value[(keys >> np.uint64(64 - self.bits)).astype(np.int64)] = values
+
+    def get(self, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Which keys are there, and their values."""
+        slot = (keys >> np.uint64(64 - self.bits)).astype(np.int64)
+        return self.mark[slot] == self._mark(keys), self.value[slot]
+
+
+class Level:
+    """What comes next after a context: discounted shares, and what is left for the level below."""
+
+    def __init__(self, context: np.ndarray, following: np.ndarray, weight: np.ndarray, discount: float):
+        pair, first, back = np.unique(mix64(context + following * LAST), return_index=True, return_inverse=True)
+        n = np.bincount(back.ravel(), weight, len(pair))
+        ctx = context[first]
+        kept = Slots(pair, n)
+        self.pairs, pair, n, ctx = kept, pair[kept.kept], n[kept.kept], ctx[kept.kept]
+        names, back = np.unique(ctx, return_inverse=True)
+        back = back.ravel()
+        # what collided counts as left over; a context's total is over what can be found
+        total = np.bincount(back, n, len(names))
+        share = np.maximum(n - discount, 0) / total[back]
+        self.pairs.put(pair, share)
+        self.contexts = Slots(names, total)
+        self.contexts.put(names[self.contexts.kept], (1 - np.bincount(back, share, len(names)))[self.contexts.kept])
+
+    def look(self, context: np.ndarray, following: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        there, left = self.contexts.get(context)
+        found, share = self.pairs.get(mix64(context + following * LAST))
+        return np.where(there & found, share, 0), np.where(there, left, 1)
+
+
+def contexts_of(lengths: np.ndarray, ids: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """After each id of each word: a hash of the word so far, one of the id, and what follows (0 for the word's end)."""
+    starts = np.cumsum(lengths) - lengths
+    plain = ids.astype(np.uint64) + np.uint64(1)
+    so_far = np.zeros(len(ids), np.uint64)
+    words, k = np.flatnonzero(lengths > 0), 0
+    run = np.zeros(len(lengths), np.uint64)
+    while len(words):
+        run[words] = mix64(run[words] + plain[starts[words] + k] * PREFIX)
+        so_far[starts[words] + k] = run[words]
+        k += 1
+        words = words[lengths[words] > k]
+    following = np.zeros(len(ids), np.uint64)
+    if len(ids):
+        following[:-1] = plain[1:]
+        following[(starts + lengths - 1)[lengths > 0]] = 0
+    return so_far, mix64(plain * LAST), following
+
+
+class WordTables:
+    """Mixture weights inside words: p(next) = a + b * attention's p(next)."""
+
+    def __init__(self, lengths: np.ndarray, ids: np.ndarray, uses: np.ndarray):
+        so_far, last, following = contexts_of(lengths, ids)
+        weight = np.repeat(uses.astype(float), lengths)
+        self.levels = [Level(so_far, following, weight, 0.7), Level(last, following, np.log1p(weight), 0.4)] if len(ids) else []
+
+    def mix(self, lengths: np.ndarray, ids: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """(a, b) of each id given those before it in its word, and of each word's end; first ids have (0, 1)."""
+        so_far, last, following = contexts_of(lengths, ids)
+        a, b = np.zeros(len(ids), np.float32), np.ones(len(ids), np.float32)
+        for level, context in zip(self.levels, (so_far, last), strict=False):
+            share, left = level.look(context, following)
+            a += (b * share).astype(np.float32)
+            b *= left.astype(np.float32)
+        starts = np.cumsum(lengths) - lengths
+        end = np.maximum(starts + lengths - 1, 0)
+        own_a, own_b = np.zeros(len(ids), np.float32), np.ones(len(ids), np.float32)
+        if len(ids):
+            own_a[1:], own_b[1:] = a[:-1], b[:-1]  # a place after an id predicts the next one
+            own_a[starts[lengths > 0]], own_b[starts[lengths > 0]] = 0, 1
+            return own_a, own_b, np.where(lengths > 0, a[end], 1), np.where(lengths > 0, b[end], 0)
+        return own_a, own_b, np.ones(len(lengths), np.float32), np.zeros(len(lengths), np.float32)
 
 
-def cluster_ids(ids: np.ndarray, vocabulary: int, counts: np.ndarray, classes: int = CLASSES) -> np.ndarray:
-    """A class for each id, from the ids before and after it in a sample; ids it lacks go by their count."""
+def cluster_ids(ids: np.ndarray, vocabulary: int, counts: np.ndarray, begins: np.ndarray, classes: int = CLASSES) -> np.ndarray:
+    """A class for each id, from the ids before and after it in a sample; half the classes for ids that begin words."""
     r = np.random.default_rng(3)
     sign = r.standard_normal((vocabulary, 24)).astype(np.float32)
     near = np.zeros((vocabulary, 48), np.float32)
     np.add.at(near[:, :24], ids[1:], sign[ids[:-1]])
     np.add.at(near[:, 24:], ids[:-1], sign[ids[1:]])
     seen = np.bincount(ids, minlength=vocabulary)
-    often = np.flatnonzero(seen >= 5)
-    if len(often) < classes:
-        return (np.argsort(np.argsort(-counts, kind="stable"), kind="stable") % classes).astype(np.int64)
     x = near / (np.sqrt((near * near).sum(1, keepdims=True)) + 1e-6)
-    weight = np.sqrt(seen[often])
-    centres = x[often[np.argsort(-seen[often], kind="stable")[:classes]]].copy()
-    for _ in range(12):
-        group = (x[often] @ centres.T).argmax(1)
-        for c in range(classes):
-            own = group == c
-            if own.any():
-                mean = (x[often][own] * weight[own, None]).sum(0)
-                centres[c] = mean / (np.sqrt((mean * mean).sum()) + 1e-6)
-    out = (x @ centres.T).argmax(1)
-    out[seen < 1] = classes - 1
-    return out.astype(np.int64)
+    out, half = np.zeros(vocabulary, np.int64), classes // 2
+    for side, base in ((begins, 0), (~begins, half)):
+        often = np.flatnonzero((seen >= 5) & side)
+        if len(often) < half:
+            own = np.flatnonzero(side)
+            out[own] = base + np.argsort(np.argsort(-counts[own], kind="stable"), kind="stable") % half
+            continue
+        weight = np.sqrt(seen[often])
+        centres = x[often[np.argsort(-seen[often], kind="stable")[:half]]].copy()
+        for _ in range(12):
+            group = (x[often] @ centres.T).argmax(1)
+            for c in range(half):
+                own = group == c
+                if own.any():
+                    mean = (x[often][own] * weight[own, None]).sum(0)
+                    centres[c] = mean / (np.sqrt((mean * mean).sum()) + 1e-6)
+        own = (x @ centres.T).argmax(1)
+        own[seen < 1] = half - 1
+        out[side] = base + own[side]
+    return out
 
 
 def _bucket(vocabulary_file: str, vocabulary: int):
@@ -177,12 +284,14 @@ def _bucket(vocabulary_file: str, vocabulary: int):
         starts = np.cumsum(lengths) - lengths
         sums = np.bincount(ids, np.repeat(uses, lengths).astype(float), vocabulary).astype(np.int64)
         total = np.concatenate(([int((uses > 0).sum()), int(uses.sum())], sums))
+        top = np.argsort(-uses, kind="stable")[:TOP_WORDS]
+        top = top[uses[top] > 0]
         return pa.table({
             "block": pa.array([*table.column("block").to_pylist(), -1], pa.int64()),
             "bucket": pa.array([*table.column("bucket").to_pylist(), -1], pa.int32()),
-            "lengths": pa.array([*(pack(bpe.planes(lengths[r], int(lengths[r].max(initial=0)))) for r in rows), None], pa.binary()),
-            "ids": pa.array([*(pack(b"\x02" + ids[ranges(starts[r], lengths[r])].astype(np.uint16).tobytes()) for r in rows), None], pa.binary()),
-            "uses": pa.array([*(pack(bpe.planes(uses[r], int(uses[r].max(initial=0)))) for r in rows), pack(total)], pa.binary()),
+            "lengths": pa.array([*(pack(bpe.planes(lengths[r], int(lengths[r].max(initial=0)))) for r in rows), pack(lengths[top])], pa.binary()),
+            "ids": pa.array([*(pack(b"\x02" + ids[ranges(starts[r], lengths[r])].astype(np.uint16).tobytes()) for r in rows), pack(ids[ranges(starts[top], lengths[top])])], pa.binary()),
+            "uses": pa.array([*(pack(bpe.planes(uses[r], int(uses[r].max(initial=0)))) for r in rows), pack(np.concatenate((total, uses[top])))], pa.binary()),
         })
 
     return run
@@ -200,27 +309,59 @@ def score(docs: DataFrame, vocabulary_file: str, id_col: str = "doc_id", text_co
         shared = spark.sparkContext.broadcast(f.read())
     table = bpe.blocks_table(cols, lower=True, counted=lambda d: not held_out(d))
     answers = written(table.where("kind = 1").select("bucket", "block", "counts", "body").groupBy("bucket").applyInArrow(_bucket_of(shared, vocabulary), "block long, bucket int, lengths binary, ids binary, uses binary"))
-    sums = np.zeros(vocabulary + 2, np.int64)
-    for r in answers.where("block = -1").select("uses").toLocalIterator():  # one row a bucket
-        sums += unpack(r.uses, np.int64)
+    sums, top = np.zeros(vocabulary + 2, np.int64), []
+    for r in answers.where("block = -1").select("uses", "lengths", "ids").toLocalIterator():  # one row a bucket
+        own = unpack(r.uses, np.int64)
+        sums += own[: vocabulary + 2]
+        top.append((unpack(r.lengths, np.int64), unpack(r.ids, np.int64), own[vocabulary + 2 :]))
+    words = WordTables(*(np.concatenate([t[k] for t in top]) if top else np.empty(0, np.int64) for k in range(3)))
     distinct, n, counts = int(sums[0]) + (n_docs > 0), int(sums[1]) + n_docs, sums[2:]
     counts[end] = n_docs
     sample = [bytes(r.t).lower() for r in train.where("t is not null").orderBy(F.xxhash64("d", F.lit(9)), "d").limit(SAMPLE_DOCS).select(F.col("t").cast("binary").alias("t")).collect()]
     model, inner = learn(sample, vocabulary_file, vocabulary, counts)
-    parts = spark.sparkContext.broadcast((model, inner))
+    parts = spark.sparkContext.broadcast((model, inner, words))
     below = np.log10(n + 0.1 * (distinct + 1)) if n or distinct else -1.0
     schema = pa.schema([(id_col, pa.int64()), ("held_out", pa.bool_()), ("n_tokens", pa.int64()), ("n_known", pa.int64()), ("train_tokens", pa.int64()), ("base_score", pa.float64()), ("score", pa.float64())])
 
-    def finish(d, ends, ids, word_ends, uses):
-        attention, shares = parts.value
-        sizes = np.diff(ends)
+    def enrich(lengths, starts, ids):
+        """Mixture weights of a block's distinct words, whose ids lie in any order."""
+        order = np.argsort(starts, kind="stable")
+        a, b, last_a, last_b = parts.value[2].mix(lengths[order], ids[ranges(starts[order], lengths[order])].astype(np.int64))
+        back_a, back_b, word_a, word_b = np.zeros(len(ids), np.float32), np.ones(len(ids), np.float32), np.empty(len(order), np.float32), np.empty(len(order), np.float32)
+        at = ranges(starts[order], lengths[order])
+        back_a[at], back_b[at], word_a[order], word_b[order] = a, b, last_a, last_b
+        return (back_a, back_b), (word_a, word_b, lengths)
+
+    def finish(d, ends, ids, word_ends, uses, pieces, per_word):
+        attention, shares, _ = parts.value
+        (a, b), (last_a, last_b, lengths) = pieces, per_word
+        sizes = np.diff(ends) + 1
+        stop = np.cumsum(sizes) - 1  # places of the end marks once they are put in
+        place = np.ones(int(sizes.sum()), bool)
+        place[stop] = False
+        seq, mix_a, mix_b, begins = np.full(len(place), end), np.ones(len(place), np.float32), np.zeros(len(place), np.float32), np.ones(len(place), bool)
+        seq[place], mix_a[place], mix_b[place] = ids, a, b
+        first = np.cumsum(lengths) - lengths  # of each word among the ids
+        at = np.flatnonzero(place)[np.minimum(first, max(0, len(ids) - 1))] if len(ids) else np.empty(0, np.int64)
+        begins[place] = False
+        begins[at] = True
+        # a word's first id, or the document's end, follows the word before it; at the beginning nothing else can
+        words_in = np.diff(word_ends)
+        inner = np.ones(len(lengths), bool)
+        inner[word_ends[:-1][words_in > 0]] = False
+        mix_a[at], mix_b[at] = 1, 0
+        mix_a[at[inner]], mix_b[at[inner]] = last_a[np.flatnonzero(inner) - 1], last_b[np.flatnonzero(inner) - 1]
+        some = words_in > 0
+        mix_a[stop[some]], mix_b[stop[some]] = last_a[word_ends[1:][some] - 1], last_b[word_ends[1:][some] - 1]
         total = np.zeros(len(d))
-        inputs, targets, live = windows_of(ends[:-1], sizes, ids.astype(np.int64), end)
-        owner = np.repeat(np.arange(len(d)), 1 + np.maximum(0, -(-(sizes + 1 - WINDOW) // (WINDOW - OVERLAP))))
-        for at in range(0, len(inputs), 1024):
-            i, t, k, o = (x[at : at + 1024] for x in (inputs, targets, live, owner))
-            v = np.where(k, attention.log_probabilities(i, t) + shares[t], 0).sum(1)
-            total += np.bincount(o, v, len(d))
+        inputs, targets, where, live, owner = windows_of(sizes, seq, end)
+        for k in range(0, len(inputs), 1024):
+            i, t, w, on, o = (x[k : k + 1024] for x in (inputs, targets, where, live, owner))
+            own, start = attention.log_probabilities(i, t)
+            own += shares[t]
+            wa, wb = mix_a[w], mix_b[w]
+            p = np.where(begins[w], np.log(wa * np.exp(-start) + wb + 1e-30) + own, np.log(wa + wb * np.exp(own) + 1e-30))
+            total += np.bincount(o, np.where(on, p, 0).sum(1), len(d))
         word = np.log10(uses + 0.1) - below
         sums = np.concatenate(([0.0], np.cumsum(word)))[word_ends]
         known = np.concatenate(([0], np.cumsum(uses > 0)))[word_ends]
@@ -229,7 +370,7 @@ def score(docs: DataFrame, vocabulary_file: str, id_col: str = "doc_id", text_co
 
     placed = table.where("kind = 0").select("block", "docs", "counts", "body", "dealt").groupBy("block").cogroup(answers.where("block >= 0").groupBy("block"))
     fields = f"`{id_col}` long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
-    return placed.applyInArrow(bpe.place(finish, schema), fields)
+    return placed.applyInArrow(bpe.place(finish, schema, enrich), fields)
 
 
 def _bucket_of(shared, vocabulary: int):
@@ -244,22 +385,24 @@ def learn(sample: list[bytes], vocabulary_file: str, vocabulary: int, counts: np
     end, held, docs = vocabulary - 1, 0, []
     with open(vocabulary_file, "rb") as f:
         data = f.read()
+    begins = bpe.begins_word(data, vocabulary)
     for text in sample:
         _, ids = bpe.encode_spaced(data, text.split())
-        docs.append(ids)
+        docs.append(np.append(ids, end))
         held += len(ids)
         if held > SAMPLE_IDS:
             break
-    sizes = np.array([len(x) for x in docs], np.int64)
-    ids = np.concatenate(docs).astype(np.int64) if docs else np.empty(0, np.int64)
-    joined = np.concatenate([np.append(x, end) for x in docs]).astype(np.int64) if docs else np.array([end])
-    group = cluster_ids(joined, vocabulary, counts)
+    joined = np.concatenate(docs).astype(np.int64) if docs else np.array([end])
+    group = cluster_ids(joined, vocabulary, counts, begins)
     group[end] = CLASSES  # the end is a class of its own
     rank = np.argsort(np.argsort(-counts, kind="stable"), kind="stable")
     slot = np.where(rank < SLOTS, rank, SLOTS + group)
     slot[end] = SLOTS + CLASSES + 1
-    model = Attention(slot, group, CLASSES + 1)
-    if len(docs):
-        model.fit(windows_of(np.cumsum(sizes) - sizes, sizes, ids, end))
+    starts = np.arange(CLASSES + 1) < CLASSES // 2
+    starts[CLASSES] = True
+    model = Attention(slot, group, CLASSES + 1, starts)
+    if docs:
+        inputs, targets, _, live, _ = windows_of(np.array([len(x) for x in docs], np.int64), joined, end)
+        model.fit((inputs, targets, live))
     smooth = counts + 0.1
-    return model, np.log(smooth) - np.log(np.bincount(group, smooth, CLASSES + 1))[group]
+    return model, (np.log(smooth) - np.log(np.bincount(group, smooth, CLASSES + 1))[group]).astype(np.float32)

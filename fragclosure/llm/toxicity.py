@@ -24,8 +24,8 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-GRADES, LABELLED, FEATURES, LEAST_DOCS, LEAST_Z, LEAST_SHARE, REJECT, FALSE_RATE = 4, 8192, 512, 3, 4.0, 0.025, 0.5, 0.001
-STARTS = (4, 5)
+GRADES, LABELLED, FEATURES, LEAST_DOCS, LEAST_Z, REJECT, FALSE_RATE = 4, 8192, 512, 3, 4.0, 0.5, 0.001
+STARTS = (4, 5, 6, 7)
 _WORD = re.compile(r"[^\W\d_]+")
 
 
@@ -101,7 +101,7 @@ def _cover(has: np.ndarray, toxic: np.ndarray) -> list[int]:
         p, n = has[left].mean(0), int(left.sum())
         both = (p * n + clean * (~toxic).sum()) / (n + (~toxic).sum())
         z = (p - clean) / np.sqrt(both * (1 - both) * (1 / n + 1 / (~toxic).sum()) + 1e-9)
-        z[(p * n < max(LEAST_DOCS, LEAST_SHARE * toxic.sum())) | (p * n < 4 * clean * (~toxic).sum())] = 0
+        z[(p * n < LEAST_DOCS) | (p <= 2 * clean)] = 0
         best = int(z.argmax()) if len(z) else 0
         if not len(z) or z[best] < LEAST_Z:
             break
@@ -117,6 +117,7 @@ class Model:
 
     def __init__(self, words: list[str], weights: np.ndarray, thresholds: np.ndarray, reject: float = REJECT):
         self.reject = reject
+        self.starts = sorted({len(w) - 1 for w in words if w[0] == "^"})
         self.weight = {w: float(x) for w, x in zip(words, weights, strict=True) if x}
         self.thresholds = np.asarray(thresholds, float)
 
@@ -129,7 +130,7 @@ class Model:
             for w, c in Counter(_WORD.findall((text or "").lower())).items():
                 if w in known:
                     hits[w] += c
-                for n in STARTS:
+                for n in self.starts:
                     if len(w) > n and (f := "^" + w[:n]) in known:
                         hits[f] += c
             sums[i] = sum(known[f] * np.log1p(c) for f, c in hits.items())
