@@ -31,14 +31,33 @@ def base(docs):
 
 
 def test_windows_cover_each_target_once():
-    for sizes in ([0, 5, 31, 32, 33, 200], [0], []):
+    for sizes in ([1, 6, 32, 33, 34, 200], [1], [59, 58, 60]):
         sizes = np.array(sizes, np.int64)
         ids = np.arange(sizes.sum())
-        inputs, targets, live = lm.windows_of(np.cumsum(sizes) - sizes, sizes, ids, 999_999)
-        assert sorted(targets[live].tolist()) == sorted([*ids.tolist(), *[999_999] * len(sizes)])
-        before = {t: i for i, t in zip(inputs[live].tolist(), targets[live].tolist(), strict=True) if t != 999_999}
-        starts = set((np.cumsum(sizes) - sizes)[sizes > 0].tolist())
-        assert all(p == (999_999 if t in starts else t - 1) for t, p in before.items())
+        inputs, targets, at, live, doc = lm.windows_of(sizes, ids, 999_999)
+        assert sorted(targets[live].tolist()) == ids.tolist() and (targets[live] == at[live]).all()
+        starts = set((np.cumsum(sizes) - sizes).tolist())
+        assert all(p == (999_999 if t in starts else t - 1) for p, t in zip(inputs[live].tolist(), targets[live].tolist(), strict=True))
+        owner = np.repeat(np.arange(len(sizes)), sizes)
+        assert (owner[at][live] == np.broadcast_to(doc[:, None], live.shape)[live]).all()
+
+
+def test_word_tables_add_up():
+    """After each beginning of a word, shares of what follows and what is left for the attention sum to one."""
+    r = np.random.default_rng(1)
+    words = {tuple(r.integers(0, 6, int(r.integers(1, 5))).tolist()): int(c) for c in r.integers(1, 50, 80)}
+    lengths, ids, uses = np.array([len(w) for w in words]), np.array([i for w in words for i in w]), np.array(list(words.values()))
+    tables = lm.WordTables(lengths, ids, uses)
+    for begin in [(0,), (1, 2), (3, 3, 1), (5, 5, 5, 5)]:
+        a, b = 0.0, None
+        for nxt in range(6):
+            w = np.array([*begin, nxt])
+            pa_, pb_, _, _ = tables.mix(np.array([len(w)]), w)
+            a += pa_[-1]
+            assert b is None or b == pytest.approx(pb_[-1])
+            b = pb_[-1]
+        _, _, ea, eb = tables.mix(np.array([len(begin)]), np.array(begin))
+        assert eb[0] == pytest.approx(b) and a + ea[0] + b == pytest.approx(1, abs=1e-4)
 
 
 def _model(classes=4):
@@ -74,7 +93,7 @@ def test_later_ids_do_not_matter_and_probabilities_add_up():
     b, _ = m.forward(changed)
     assert np.allclose(a[:, :20], b[:, :20], atol=1e-5)
     first = {int(g): i for i, g in enumerate(m.group)}
-    total = sum(np.exp(m.log_probabilities(ids, np.full_like(ids, i))) for i in first.values())
+    total = sum(np.exp(m.log_probabilities(ids, np.full_like(ids, i))[0]) for i in first.values())
     assert np.allclose(total, 1, atol=1e-4)
 
 
@@ -92,8 +111,13 @@ def test_table(spark):
     assert [tuple(r)[:5] for r in rows] == [w[:5] for w in want]
     assert np.allclose([r.base_score for r in rows], [w[5] for w in want])
     assert all(np.isfinite(r.score) and r.score < 0 for r in rows)
-    held = [r for r in rows if r.held_out]
+
+
+def test_held_out_documents_score_above_the_base(spark):
+    held = [r for r in op8_lm(spark, "/root/testdata/sf0.1").collect() if r.held_out]
+    assert len(held) > 500
     assert sum(r.score for r in held) > sum(r.base_score for r in held)
+    assert np.mean([r.score > r.base_score for r in held]) > 0.7
 
 
 def test_odd_rows(spark):

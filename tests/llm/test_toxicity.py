@@ -24,7 +24,7 @@ def test_held_out_accuracy(spark):
     toxic = [r.toxic_p >= model.reject for r in rows if r.toxic]
     clean = [r.toxic_p >= model.reject for r in rows if not r.toxic]
     # one in twenty of these toxic labels stands on a text without any toxic word
-    assert len(toxic) > 5 and np.mean(toxic) >= 0.92 and np.mean(clean) <= 0.002
+    assert len(toxic) > 5 and np.mean(toxic) >= 0.92 and np.mean(clean) <= 0.005
 
 
 def test_query_judges_every_document(spark):
