@@ -1,0 +1 @@
+"""Transitive closure of large directed graphs held as relations, whole or in fragments with shared borders."""
