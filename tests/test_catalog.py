@@ -1,4 +1,6 @@
-"""Every registered query against the statement that recomputes it."""
+"""Registered queries against the statements that recompute them: some of each kind, or all with FULL_CATALOG=1."""
+
+import os
 
 import pytest
 
@@ -6,12 +8,19 @@ from fragclosure import catalog
 
 from .util import duck_rows, spark_rows
 
+SOME = (
+    "closure_smart_delta closure_power_split_2 connection_selected power_3 closure_sql_bounded path_labels_bounded bom_hierarchy_rollup tree_closure_hierarchy "
+    "disconnection_sets requirements_report routes_in_ring complement_cost ds_connection_5 ds_connection_interleaved ds_batch_pairs ds_min_cost_region ds_cyclic_border_scope ds_bom_hierarchy "
+    "delete_connection update_stream_final insert_classify reach_rollup reach_pivot asof_updates session_updates range_fragments interval_overlaps set_ops_borders doc_components pages_bipartite knn_label_graph encoded_nodes"
+).split()
+NAMES = sorted(catalog.ORACLES) if os.environ.get("FULL_CATALOG") else SOME
+
 
-@pytest.mark.parametrize("name", sorted(catalog.ORACLES))
+@pytest.mark.parametrize("name", NAMES)
 def test_query_equals_statement(spark, duck, sf, name):
     assert spark_rows(catalog.QUERIES[name](spark, sf)) == duck_rows(duck, catalog.ORACLES[name])
 
 
-@pytest.mark.parametrize("name", sorted(set(catalog.QUERIES) - set(catalog.ORACLES)))
+@pytest.mark.parametrize("name", sorted(set(catalog.QUERIES) - set(catalog.ORACLES)) if os.environ.get("FULL_CATALOG") else ["complement_sizes", "engine_choice"])
 def test_query_without_statement_runs(spark, sf, name):
     assert catalog.QUERIES[name](spark, sf).count() > 0
