@@ -33,9 +33,9 @@ from . import bpe
 from .common import mix64, pack, ranges, unpack, written
 
 WINDOW, OVERLAP, WIDTH, CLASSES, SLOTS = 32, 6, 12, 64, 2048
-SAMPLE_DOCS, SAMPLE_IDS, STEPS, BATCH = 512, 600_000, 600, 64
+SAMPLE_DOCS, SAMPLE_IDS, STEPS, BATCH = 384, 400_000, 600, 64
 HOLD = 10
-TOP_WORDS, SLOT_BITS = 2048, 21
+TOP_WORDS, SLOT_BITS = 1024, 20
 PREFIX, LAST = np.uint64(0x51ED270B9F2D1A35), np.uint64(0xA0761D6478BD642F)
 
 
@@ -315,6 +315,7 @@ def score(docs: DataFrame, vocabulary_file: str, id_col: str = "doc_id", text_co
         sums += own[: vocabulary + 2]
         top.append((unpack(r.lengths, np.int64), unpack(r.ids, np.int64), own[vocabulary + 2 :]))
     words = WordTables(*(np.concatenate([t[k] for t in top]) if top else np.empty(0, np.int64) for k in range(3)))
+    del top
     distinct, n, counts = int(sums[0]) + (n_docs > 0), int(sums[1]) + n_docs, sums[2:]
     counts[end] = n_docs
     sample = [bytes(r.t).lower() for r in train.where("t is not null").orderBy(F.xxhash64("d", F.lit(9)), "d").limit(SAMPLE_DOCS).select(F.col("t").cast("binary").alias("t")).collect()]
