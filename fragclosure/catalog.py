@@ -16,9 +16,9 @@ from .functions.algebra import BOM, BOOLEAN, BOTTLENECK, MINCOST
 from .operators import closure as cl
 from .operators import relational as rel
 from .operators.complement import border_nodes, complement, complement_bruteforce, complement_size, excursions
-from .operators.ds import ds_batch, ds_bill_of_material, ds_central, ds_connection, ds_min_cost, ds_query, ds_reachable, first_hit, local_between
-from .operators.fragmentation import cap_border, design_from_column, disconnection_sets, fragment_stats, fragmented, is_separator, validate
-from .operators.updates import Maintained, apply_batch, apply_updates, classify_batch, side_effects
+from .operators.ds import ds_batch, ds_bill_of_material, ds_central, ds_connection, ds_min_cost, ds_paths, ds_query, ds_reachable, first_hit, local_between
+from .operators.fragmentation import cap_border, check_locality, design_from_column, disconnection_sets, fragment_stats, fragmented, is_separator, validate
+from .operators.updates import Maintained, MaintainedSums, apply_batch, apply_updates, classify_batch, side_effects
 from .plans.chooser import choose_engine, run_chosen
 from .plans.topology import fragmentation_graph
 from .sources import graphs
@@ -168,10 +168,7 @@ def min_cost_pairs(spark, sf):
 def min_cost_with_path(spark, sf):
     """The witness is checked instead of compared: its arcs exist and add up to the cost."""
     e = NET5.df(spark, sf).groupBy("src", "dst").agg(F.min("w").alias("w"))
-    found = cl.min_cost(e, cl.in_nodes(spark, (0, 5)), cl.in_nodes(spark, (1489, 1499)), with_path=True)
-    hops = found.select("src", "dst", "val", F.size("path").alias("n"), F.posexplode(F.arrays_zip(F.slice("path", F.lit(1), F.size("path") - 1).alias("a"), F.slice("path", F.lit(2), F.size("path") - 1).alias("b"))).alias("i", "h"))
-    priced = hops.join(e.select(F.col("src").alias("_a"), F.col("dst").alias("_b"), "w"), (F.col("h.a") == F.col("_a")) & (F.col("h.b") == F.col("_b")))
-    return priced.groupBy("src", "dst", "val", "n").agg(F.sum("w").alias("s"), F.count("*").alias("c")).select("src", "dst", "val", ((F.col("s") == F.col("val")) & (F.col("c") == F.col("n") - 1)).alias("adds_up"))
+    return adds_up(cl.min_cost(e, cl.in_nodes(spark, (0, 5)), cl.in_nodes(spark, (1489, 1499)), with_path=True), e)
 
 
 _WIDE = f"""WITH RECURSIVE e AS (SELECT src, dst, max(w) AS w FROM ({NET5.text()}) v GROUP BY src, dst), b(src, dst, val) USING KEY (src, dst) AS (SELECT src, dst, w FROM e WHERE src = 0
@@ -336,6 +333,10 @@ UNION ALL SELECT f.frag, f.src, e.dst, sum(f.val::HUGEINT * e.w)::DECIMAL(38,0),
 SELECT f.frag, f.src, f.dst, sum(f.val::HUGEINT)::DECIMAL(38,0) AS val FROM f JOIN bn ON bn.frag = f.frag AND bn.node = f.dst GROUP BY f.frag, f.src, f.dst"""
 
 
+_MORE = graphs.View(f"SELECT frag, src, dst, w FROM ({PARTS.text()}) base UNION ALL SELECT 2, max(src), min(dst), 2 FROM ({PARTS.text()}) m WHERE frag = 2", ())
+_EXC_ADDED = _EXC.replace(PARTS.text(), _MORE.text())
+
+
 @query("excursions_bom", _EXC)
 def excursions_bom(spark, sf):
     return excursions(fragmented(PARTS.df(spark, sf))).select("frag", "src", "dst", "val")
@@ -468,6 +469,40 @@ def first_hit_amounts(spark, sf):
     return first_hit(fg, 3, side, fg.border.where("fi = 2 and fj = 3").select("node"))
 
 
+@query("ds_min_cost_paths", costs_of(NET5, "src IN (0, 5)", "SELECT src, dst, val, TRUE AS adds_up FROM b WHERE dst IN (1489, 1499)"))
+def ds_min_cost_paths(spark, sf):
+    """Witness paths over fragments, with complementary hops unfolded; checked arc by arc."""
+    fg, a, b = net(spark, sf, "net5b")
+    e = fg.edges.groupBy("src", "dst").agg(F.min("w").alias("w"))
+    return adds_up(ds_paths(fg, a, b), e)
+
+
+def adds_up(found: DataFrame, e: DataFrame) -> DataFrame:
+    """(src, dst, val, adds_up): do a path's arcs exist and cost what it says?"""
+    hops = found.select("src", "dst", "val", F.size("path").alias("n"), F.posexplode(F.arrays_zip(F.slice("path", F.lit(1), F.size("path") - 1).alias("a"), F.slice("path", F.lit(2), F.size("path") - 1).alias("b"))).alias("i", "h"))
+    priced = hops.join(e.select(F.col("src").alias("_a"), F.col("dst").alias("_b"), "w"), (F.col("h.a") == F.col("_a")) & (F.col("h.b") == F.col("_b")))
+    return priced.groupBy("src", "dst", "val", "n").agg(F.sum("w").alias("s"), F.count("*").alias("c")).select("src", "dst", "val", ((F.col("s") == F.col("val")) & (F.col("c") == F.col("n") - 1)).alias("adds_up"))
+
+
+@query("locality_of_chain", "SELECT 0::BIGINT AS missed")
+def locality_of_chain(spark, sf):
+    return check_locality(net(spark, sf, "net5b")[0], MINCOST).agg(F.count("*").alias("missed"))
+
+
+@query("locality_of_ring")
+def locality_of_ring(spark, sf):
+    return check_locality(fragmented(RING.df(spark, sf)), MINCOST).agg(F.count("*").alias("missed"))
+
+
+@query("insert_amounts", _EXC_ADDED)
+def insert_amounts(spark, sf):
+    """Excursions after an arc within the middle range of parts, by products of what leads to it and from it."""
+    m = MaintainedSums(fragmented(PARTS.df(spark, sf)))
+    low = PARTS.df(spark, sf).where("frag = 2").agg(F.min("dst").alias("d"), F.max("src").alias("s")).first()
+    m.insert(2, low.s, low.d, 2)
+    return m.excursions.select("frag", "src", "dst", "val")
+
+
 @query("accuracy_ds_against_whole", "SELECT 0::BIGINT AS extra, 0::BIGINT AS missing")
 def accuracy_ds_against_whole(spark, sf):
     fg, a, b = net(spark, sf, "net8")
@@ -643,25 +678,7 @@ def doc_components(spark, sf):
     l = C.lines(load(spark, sf, "documents", ["doc_id", "text"]), "text", 40).select("doc_id", "line").distinct()  # noqa: E741
     many = l.groupBy("line").agg(F.min("doc_id").alias("head"), F.count("*").alias("n")).where("n > 1")
     arcs = l.join(many, "line").where("doc_id <> head").select(F.col("doc_id").alias("src"), F.col("head").alias("dst")).distinct()
-    return lowest_reachable(to_directed(arcs)).select(F.col("node").alias("doc_id"), "component")
-
-
-def lowest_reachable(edges: DataFrame) -> DataFrame:
-    """(node, component): the smallest node connected to each; labels fall round by round, hubs only through min."""
-    from .store import Rounds
-
-    state = Rounds(edges.sparkSession)
-    state.put("arcs", edges.select("src", "dst").distinct())
-    n = state.put("label", state.all("arcs").select(F.col("src").alias("node")).distinct().withColumn("component", F.col("node")))
-    n = 1
-    while n:
-        came = state.all("arcs").join(state.all("label").withColumnRenamed("node", "src"), "src").groupBy(F.col("dst").alias("node")).agg(F.min("component").alias("new"))
-        new = state.all("label").join(came, "node", "left").select("node", F.least("component", "new").alias("component"))
-        jump = new.join(state.all("label").select(F.col("node").alias("component"), F.col("component").alias("far")), "component", "left").select("node", F.least("component", "far").alias("component"))
-        state.put("next", jump)
-        n = state.all("next").join(state.all("label").withColumnRenamed("component", "old"), "node").where("component < old").count()
-        state.parts["label"] = state.parts["next"]
-    return state.all("label")
+    return cl.components(arcs).select(F.col("node").alias("doc_id"), "component")
 
 
 @query("pages_bipartite", "SELECT page_id, href, count(*) AS n FROM (SELECT page_id, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS href FROM pages) x GROUP BY page_id, href")

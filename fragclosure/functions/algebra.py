@@ -45,6 +45,20 @@ BOTTLENECK = Algebra("bottleneck", "long", 2**62, lambda a, b: F.least(a, b), la
 BOM = Algebra("bill_of_material", DECIMAL, 1, lambda a, b: (a * b).cast(DECIMAL), lambda v: F.sum(v).cast(DECIMAL), False)
 
 
+def grouped(fn, returns: str):
+    """A combine from a Python function over a series of labels, for algebras without a built-in aggregate.
+
+    Slower than a built-in one, and groups are gathered: for border-sized closures.
+    """
+    import pandas as pd
+
+    def combine(v: pd.Series) -> object:
+        return fn(v)
+
+    combine.__annotations__ = {"v": pd.Series, "return": {"long": int, "double": float, "string": str}.get(returns, object)}
+    return F.pandas_udf(combine, returns, F.PandasUDFType.GROUPED_AGG)
+
+
 def check_algebra(a: Algebra, spark, samples=(1, 2, 3, 5)) -> bool:
     """Combine is commutative and associative and extend distributes over it, on a sample of labels."""
     if a.type == "boolean":

@@ -437,3 +437,22 @@ def in_nodes(spark, nodes) -> DataFrame:
 def bound(column: Column, best: Column) -> Column:
     """Keep candidates that can still beat a known best."""
     return best.isNull() | (column < best)
+
+
+def components(edges: DataFrame) -> DataFrame:
+    """(node, component): the smallest node connected to each, arcs taken both ways.
+
+    Labels fall round by round and jump to their label's label; hubs only take part in aggregates.
+    """
+    state = Rounds(edges.sparkSession)
+    both = edges.select("src", "dst").union(edges.select(F.col("dst").alias("src"), F.col("src").alias("dst")))
+    state.put("arcs", both.distinct())
+    n = state.put("label", state.all("arcs").select(F.col("src").alias("node")).distinct().withColumn("component", F.col("node")))
+    while n:
+        came = state.all("arcs").join(state.all("label").withColumnRenamed("node", "src"), "src").groupBy(F.col("dst").alias("node")).agg(F.min("component").alias("new"))
+        low = state.all("label").join(came, "node", "left").select("node", F.least("component", "new").alias("component"))
+        far = state.all("label").select(F.col("node").alias("component"), F.col("component").alias("far"))
+        state.put("next", low.join(far, "component", "left").select("node", F.least("component", "far").alias("component")))
+        n = state.all("next").join(state.all("label").withColumnRenamed("component", "old"), "node").where("component < old").count()
+        state.parts["label"] = state.parts["next"]
+    return state.all("label")

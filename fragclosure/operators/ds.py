@@ -213,3 +213,29 @@ def ds_reachable(fg, sources: DataFrame, algebra: Algebra = BOOLEAN, engine: str
     all_ = first.select(F.col("src").alias("s"), F.col("dst").alias("d"), F.col("val").alias("v")).unionByName(reached).unionByName(_step(reached, into, algebra))
     out = all_.groupBy(F.col("s").alias("src"), F.col("d").alias("dst")).agg(algebra.combine(F.col("v")).alias("val")).where("src <> dst")
     return out.select("src", "dst") if algebra is BOOLEAN else out
+
+
+def ds_paths(fg, sources: DataFrame, targets: DataFrame) -> DataFrame:
+    """(src, dst, val, path): cheapest paths over the routes' fragments, then unfolded.
+
+    A first pass finds paths in which a complementary pair is one hop; a second one asks for the ways of only those
+    hops that the answers use, which are few.
+    """
+    from .closure import _paths
+
+    plan = plan_routes(fg, locate(fg, sources), locate(fg, targets))
+    if not plan.routes:
+        return fg.spark.createDataFrame([], "src long, dst long, val long, path array<long>")
+    frags = sorted({k[0] for k in plan.asked})
+    real = labelled(fg, MINCOST).where(F.col("q").isin(frags)).select("src", "dst", F.col("val").alias("w"), F.lit(0).alias("hop"))
+    told = by_fragment(fg, MINCOST).where(F.col("q").isin(frags)).select("src", "dst", F.col("val").alias("w"), F.lit(1).alias("hop"))
+    arcs = stored(real.unionByName(told).groupBy("src", "dst").agg(F.min(F.struct("w", "hop")).alias("a")).select("src", "dst", "a.w", "a.hop"))
+    found = stored(_paths(arcs, sources, targets).where("src <> dst"))
+    steps = found.select("src", "dst", "val", F.posexplode(F.arrays_zip(F.slice("path", F.lit(1), F.size("path") - 1).alias("a"), F.slice("path", F.lit(2), F.size("path") - 1).alias("b"))).alias("i", "h"))
+    steps = stored(steps.select("src", "dst", "val", "i", F.col("h.a").alias("a"), F.col("h.b").alias("b")).join(arcs.select(F.col("src").alias("a"), F.col("dst").alias("b"), "hop"), ["a", "b"]))
+    hops = steps.where("hop = 1").select("a", "b").distinct()
+    whole = fg.edges.groupBy("src", "dst").agg(F.min("w").alias("w"))
+    ways = _paths(whole, hops.select(F.col("a").alias("node")), hops.select(F.col("b").alias("node"))).select(F.col("src").alias("a"), F.col("dst").alias("b"), F.col("path").alias("way"))
+    full = steps.join(ways, ["a", "b"], "left").withColumn("way", F.when(F.col("hop") == 1, F.col("way")).otherwise(F.array("a", "b")))
+    rest = F.transform(F.array_sort(F.collect_list(F.struct("i", "way"))), lambda x: F.slice(x["way"], F.lit(2), F.size(x["way"])))
+    return full.groupBy("src", "dst", "val").agg(rest.alias("_r")).select("src", "dst", "val", F.concat(F.array("src"), F.flatten("_r")).alias("path"))

@@ -143,3 +143,23 @@ def cap_border(fg: FragmentedGraph, most: int) -> FragmentedGraph:
     into = Topology(fg.topology.fragments, large).components()
     table = fg.spark.createDataFrame(list(into.items()), "frag int, into int")
     return cap_border(fragmented(fg.edges.join(F.broadcast(table), "frag").select(F.col("into").alias("frag"), "src", "dst", "w"), fg.scope), most)
+
+
+def check_locality(fg: FragmentedGraph, algebra: Algebra, samples: int = 200) -> DataFrame:
+    """Border pairs whose label over the whole graph the narrow scope would miss: none if paths are local.
+
+    Compares, for up to ``samples`` border nodes of each fragment, what a fragment and its borders' pairs say with
+    what all pairs of its border nodes say. On an acyclic fragmentation graph the two agree.
+    """
+    from .complement import border_nodes, by_fragment, complement, labelled
+    from .local import local
+
+    own = border_nodes(fg).withColumn("r", F.row_number().over(Window.partitionBy("frag").orderBy(F.xxhash64("node")))).where(F.col("r") <= samples)
+    ends = own.select(F.col("frag").alias("q"), "node")
+    narrow = FragmentedGraph(fg.edges, fg.border, fg.topology, scope="same_ds")
+    arcs = labelled(fg, algebra).unionByName(by_fragment(narrow, algebra)).groupBy("q", "src", "dst").agg(algebra.combine(F.col("val")).alias("val"))
+    label = lambda d: d if "val" in d.columns else d.withColumn("val", F.lit(True))
+    said = label(local(stored(arcs), ends, ends, algebra)).withColumnRenamed("val", "narrow")
+    wide = label(complement(fg, algebra, "fragment_border")).where("src <> dst").select(F.col("fi").alias("q"), "src", "dst", F.col("val").alias("whole"))
+    both = wide.join(ends.select("q", F.col("node").alias("src")), ["q", "src"], "left_semi").join(ends.select("q", F.col("node").alias("dst")), ["q", "dst"], "left_semi")
+    return both.join(said, ["q", "src", "dst"], "left").where("narrow is null or narrow <> whole").select(F.col("q").alias("frag"), "src", "dst", "narrow", "whole")
