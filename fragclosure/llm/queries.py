@@ -14,7 +14,7 @@ WORD_BPE, SPACED_BPE = "word_bpe_49k.json", "byte_bpe_multi_50k.tiktoken"
 #: The rules of hosts and paths.
 RULES = {"net/": "block", "example.net/en/": "allow", "example.com/de/": "block", "org/fr/": "allow"}
 #: Sites that the method blocks where no rule fits.
-BLOCKED = ("spam-farm.example.com", "spam-farm.example.net", "spam-farm.example.org", "casino-win.example.com", "casino-win.example.net", "casino-win.example.org")
+BLOCKED = tuple(f"{name}.example.{end}" for name in ("ads-track", "adult-x", "casino-win", "cheap-pills", "free-bets", "spam-farm") for end in ("com", "net", "org"))
 
 
 def vocabulary(name: str = WORD_BPE) -> str:
