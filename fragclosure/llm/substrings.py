@@ -314,9 +314,10 @@ def dedup(docs: DataFrame, window: int = WINDOW, id_col: str = "doc_id", text_co
     distinct = distinct.join(fresh(load), "route").withColumn("share", F.pmod(F.hash("key"), F.col("shares")))
     reference = reference.join(fresh(load), "route").withColumn("share", F.explode(F.sequence(F.lit(0), F.col("shares") - 1)))
     found = fresh(reference).groupBy("route", "share").cogroup(fresh(distinct).groupBy("route", "share")).applyInArrow(_match(window), "key binary, runs binary")
-    found = found.where(F.length("runs") > 8).groupBy("key").agg(F.collect_set("runs").alias("all"))
-    # a content goes to one route only, unless spans of two owners read alike; then every mark counts
-    marks = queries.select("doc", "row", "at", F.unhex("key").alias("key")).join(found, "key").select("doc", "row", "at", F.explode("all").alias("runs"))
+    # no grouping by content before this join, so that Spark can split a content that very many documents hold; one
+    # that went to several routes comes once for each, and every mark counts
+    found = found.where(F.length("runs") > 8).select("key", "runs")
+    marks = queries.select("doc", "row", "at", F.unhex("key").alias("key")).join(found, "key").select("doc", "row", "at", "runs")
     waiting = parts.where("kind = 1").select("doc", "row", "n_words", "text").withColumn("grp", grp)
     types = "doc long, row long, n_words long, n_removed long, kept_sha256 string, kept string"
     removed = fresh(waiting).groupBy("grp").cogroup(fresh(marks.withColumn("grp", grp)).groupBy("grp")).applyInArrow(_remove, types)
