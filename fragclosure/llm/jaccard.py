@@ -211,7 +211,8 @@ def join(docs: DataFrame, threshold: float = THRESHOLD, size: int = SHINGLE, id_
     described = base.mapInArrow(_describe(size, depth), "doc long, set binary, paths array<long>, sketch binary")
     table = written(described)
     ids = table.groupBy("doc").agg(F.min("set").alias("set"))  # a repeated id counts once
-    classes = ids.groupBy("set").agg(F.min("doc").alias("cls"), F.count("*").alias("size"))
+    # written, so that the join below deals its own rows and Spark can split a set that very many documents share
+    classes = written(ids.groupBy("set").agg(F.min("doc").alias("cls"), F.count("*").alias("size")))
     members = ids.join(classes, "set").select("doc", "cls", "size")
     heads = written(table.join(classes.select(F.col("cls").alias("doc"), "set", "size"), ["doc", "set"]).dropDuplicates(["doc"]))
     # prefixes that several classes share
