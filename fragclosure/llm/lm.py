@@ -33,9 +33,9 @@ from . import bpe
 from .common import mix64, pack, ranges, unpack, written
 
 WINDOW, OVERLAP, WIDTH, CLASSES, SLOTS = 32, 6, 12, 64, 2048
-SAMPLE_DOCS, SAMPLE_IDS, STEPS, BATCH = 384, 400_000, 600, 64
+SAMPLE_DOCS, SAMPLE_IDS, STEPS, BATCH = 512, 600_000, 600, 64
 HOLD = 10
-TOP_WORDS, SLOT_BITS = 1024, 20
+TOP_WORDS, SLOT_BITS = 2048, 21
 PREFIX, LAST = np.uint64(0x51ED270B9F2D1A35), np.uint64(0xA0761D6478BD642F)
 
 
@@ -173,19 +173,25 @@ class Level:
     """What comes next after a context: discounted shares, and what is left for the level below."""
 
     def __init__(self, context: np.ndarray, following: np.ndarray, weight: np.ndarray, discount: float):
-        pair, first, back = np.unique(mix64(context + following * LAST), return_index=True, return_inverse=True)
-        n = np.bincount(back.ravel(), weight, len(pair))
-        ctx = context[first]
+        key = mix64(context + following * LAST)
+        order = np.argsort(key)
+        key = key[order]
+        first = np.flatnonzero(np.concatenate(([True], key[1:] != key[:-1])))
+        n = np.add.reduceat(weight[order], first)
+        pair, ctx = key[first], context[order[first]]
+        del key, order, first
         kept = Slots(pair, n)
         self.pairs, pair, n, ctx = kept, pair[kept.kept], n[kept.kept], ctx[kept.kept]
         names, back = np.unique(ctx, return_inverse=True)
         back = back.ravel()
+        del ctx
         # what collided counts as left over; a context's total is over what can be found
         total = np.bincount(back, n, len(names))
         share = np.maximum(n - discount, 0) / total[back]
         self.pairs.put(pair, share)
         self.contexts = Slots(names, total)
         self.contexts.put(names[self.contexts.kept], (1 - np.bincount(back, share, len(names)))[self.contexts.kept])
+        del self.pairs.kept, self.contexts.kept  # only for building
 
     def look(self, context: np.ndarray, following: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         there, left = self.contexts.get(context)
@@ -216,9 +222,13 @@ class WordTables:
     """Mixture weights inside words: p(next) = a + b * attention's p(next)."""
 
     def __init__(self, lengths: np.ndarray, ids: np.ndarray, uses: np.ndarray):
-        so_far, last, following = contexts_of(lengths, ids)
-        weight = np.repeat(uses.astype(float), lengths)
-        self.levels = [Level(so_far, following, weight, 0.7), Level(last, following, np.log1p(weight), 0.4)] if len(ids) else []
+        self.levels = []
+        if len(ids):
+            so_far, last, following = contexts_of(lengths, ids)
+            weight = np.repeat(uses, lengths).astype(np.float32)
+            self.levels.append(Level(so_far, following, weight, 0.7))
+            del so_far
+            self.levels.append(Level(last, following, np.log1p(weight), 0.4))
 
     def mix(self, lengths: np.ndarray, ids: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
         """(a, b) of each id given those before it in its word, and of each word's end; first ids have (0, 1)."""
@@ -243,8 +253,10 @@ def cluster_ids(ids: np.ndarray, vocabulary: int, counts: np.ndarray, begins: np
     r = np.random.default_rng(3)
     sign = r.standard_normal((vocabulary, 24)).astype(np.float32)
     near = np.zeros((vocabulary, 48), np.float32)
-    np.add.at(near[:, :24], ids[1:], sign[ids[:-1]])
-    np.add.at(near[:, 24:], ids[:-1], sign[ids[1:]])
+    for at in range(0, len(ids) - 1, 50_000):
+        a, b = ids[at : at + 50_000], ids[at + 1 : at + 50_001]
+        np.add.at(near[:, :24], b, sign[a[: len(b)]])
+        np.add.at(near[:, 24:], a[: len(b)], sign[b])
     seen = np.bincount(ids, minlength=vocabulary)
     x = near / (np.sqrt((near * near).sum(1, keepdims=True)) + 1e-6)
     out, half = np.zeros(vocabulary, np.int64), classes // 2
