@@ -110,7 +110,7 @@ def table1_by_tuples(spark, sf):
 def engine_work(spark, sf):
     """Rounds, derived, duplicate and moved rows of every engine on one relation."""
     e = random_relation(25, 2).df(spark, sf)
-    return measures.round_table(spark, {n: f(e) for n, f in cl.ENGINES.items()})
+    return measures.round_table(spark, {n: f(e, count_work=True) for n, f in cl.ENGINES.items()})
 
 
 _FROM = inlist((0, 1, 2, 3, 4))

@@ -19,14 +19,18 @@ MAX_ROUNDS = 100_000
 
 
 class Closure:
-    """Rows of a closure and what its loop did."""
+    """Rows of a closure and what its loop did.
+
+    Derived, duplicate and moved rows are counted only by engines run with ``count_work``, as counting runs each
+    round's join once more; rounds and new rows always are.
+    """
 
     def __init__(self, df: DataFrame, engine: str, rounds: list[dict]):
         self.df, self.engine, self.rounds = df, engine, rounds
 
     def metrics(self) -> dict:
         total = lambda k: sum(r.get(k, 0) for r in self.rounds)
-        return {"engine": self.engine, "rounds": len(self.rounds), "derived": total("derived"), "new": total("new"), "duplicates": total("derived") - total("new"), "transferred": total("transferred")}
+        return {"engine": self.engine, "rounds": len(self.rounds), "derived": total("derived"), "new": total("new"), "duplicates": max(0, total("derived") - total("new")), "transferred": total("transferred")}
 
 
 def _arcs(edges: DataFrame, algebra: Algebra, tags: tuple[str, ...]) -> DataFrame:
@@ -46,6 +50,7 @@ def closure(
     max_hops: int | None = None,
     identity: bool = False,
     max_rounds: int = MAX_ROUNDS,
+    count_work: bool = False,
 ) -> Closure:
     """Semi-naive generalised closure, extended only from the newest rows.
 
@@ -89,8 +94,9 @@ def closure(
             else:
                 known = known.groupBy(*keys).agg(algebra.combine(F.col("_old")).alias("_old"))
                 counted = counted.join(known, keys, "left").where(F.col("_old").isNull() | algebra.better(F.col("val"), F.col("_old")))
+        derived = made.count() if count_work else 0
         n = state.add("new", counted.select(*keys, "val"))
-        rounds.append({"derived": n, "new": n})
+        rounds.append({"derived": derived, "new": n})
     if n and max_hops is None:
         raise RuntimeError(f"no end after {limit} rounds")
     out = state.all("new")
@@ -182,13 +188,13 @@ def closure_sql(spark, view: str, k: int) -> DataFrame:
     return spark.sql(f"WITH RECURSIVE reach(src, dst, hops) AS (SELECT src, dst, 1 FROM {view} UNION ALL SELECT r.src, e.dst, hops + 1 FROM reach r JOIN {view} e ON r.dst = e.src WHERE hops < {int(k)}) SELECT DISTINCT src, dst FROM reach")
 
 
-def naive_closure(edges: DataFrame) -> Closure:
+def naive_closure(edges: DataFrame, count_work: bool = False) -> Closure:
     """Join all that is known with the arcs again until nothing is new."""
     arcs, state, rounds = edges.select("src", "dst").distinct(), Rounds(edges.sparkSession), []
     n = state.put("all", arcs)
     while True:
         made = _compose(state.all("all"), arcs)
-        derived = made.count()
+        derived = made.count() if count_work else 0
         now = state.put("all", state.all("all").union(made).distinct())
         rounds.append({"derived": derived, "new": now - n})
         if now == n:
@@ -196,17 +202,17 @@ def naive_closure(edges: DataFrame) -> Closure:
         n = now
 
 
-def seminaive_closure(edges: DataFrame, include_cycles: bool = True) -> Closure:
-    return closure(edges, BOOLEAN, include_cycles=include_cycles)
+def seminaive_closure(edges: DataFrame, include_cycles: bool = True, count_work: bool = False) -> Closure:
+    return closure(edges, BOOLEAN, include_cycles=include_cycles, count_work=count_work)
 
 
-def smart_closure(edges: DataFrame) -> Closure:
+def smart_closure(edges: DataFrame, count_work: bool = False) -> Closure:
     """Square everything known each round: few rounds, many repeats."""
     state, rounds = Rounds(edges.sparkSession), []
     n = state.put("all", edges.select("src", "dst").distinct())
     while True:
         made = _compose(state.all("all"), state.all("all"))
-        derived = made.count()
+        derived = made.count() if count_work else 0
         now = state.put("all", state.all("all").union(made).distinct())
         rounds.append({"derived": derived, "new": now - n})
         if now == n:
@@ -214,7 +220,7 @@ def smart_closure(edges: DataFrame) -> Closure:
         n = now
 
 
-def smart_delta_closure(edges: DataFrame) -> Closure:
+def smart_delta_closure(edges: DataFrame, count_work: bool = False) -> Closure:
     """Squaring that only squares what is new.
 
     ``near`` holds pairs at a distance below 2^k and ``far`` those at exactly 2^k. Pairs below 2^(k+1) are near, far,
@@ -230,10 +236,10 @@ def smart_delta_closure(edges: DataFrame) -> Closure:
         near = state.all("near").union(far) if total else far
         if longer is not None:
             near = near.union(longer)
-        derived = longer.count() if longer is not None else 0
+        derived = longer.count() if count_work and longer is not None else 0
         total_was, total = total, state.put("next", near.distinct())
         squared = _compose(far, far)
-        derived += squared.count()
+        derived += squared.count() if count_work else 0
         state.parts["near"], state.schema["near"] = state.parts["next"], state.schema["next"]
         n = state.put("far", squared.distinct().join(state.all("near"), ["src", "dst"], "left_anti"))
         rounds.append({"derived": derived, "new": total - total_was})
@@ -242,7 +248,7 @@ def smart_delta_closure(edges: DataFrame) -> Closure:
     return Closure(state.all("near"), "smart_delta", rounds)
 
 
-def power_splitting(edges: DataFrame, lanes: int = 2, delta: bool = False) -> Closure:
+def power_splitting(edges: DataFrame, lanes: int = 2, delta: bool = False, count_work: bool = False) -> Closure:
     """Lane j starts from the j-th power and goes on by the ``lanes``-th; lanes meet only in the final union."""
     spark = edges.sparkSession
     arcs = edges.select("src", "dst").distinct()
@@ -259,7 +265,7 @@ def power_splitting(edges: DataFrame, lanes: int = 2, delta: bool = False) -> Cl
     rounds.append({"derived": n, "new": n, "transferred": n})
     while True:
         made = _compose(state.all("front") if delta else state.all("all"), step, ("lane",))
-        derived = made.count()
+        derived = made.count() if count_work else 0
         if delta:
             fresh = made.distinct().join(state.all("all"), ["lane", "src", "dst"], "left_anti")
             new = state.put("front", fresh.select("src", "dst", "lane"))
@@ -276,7 +282,7 @@ def power_splitting(edges: DataFrame, lanes: int = 2, delta: bool = False) -> Cl
     return Closure(final, f"power_splitting_{lanes}", rounds)
 
 
-def filtered_powers(edges: DataFrame, holders: int = 4, filters: int = 3) -> Closure:
+def filtered_powers(edges: DataFrame, holders: int = 4, filters: int = 3, count_work: bool = False) -> Closure:
     """Holder lanes own powers by their number, filter lanes own pairs by their hash.
 
     A round composes the survivors of the last one, ships them to the filters, drops what a filter has seen, and
@@ -291,13 +297,13 @@ def filtered_powers(edges: DataFrame, holders: int = 4, filters: int = 3) -> Clo
     while n:
         power_ += 1
         made = _compose(state.last("seen").select("src", "dst"), arcs).withColumn("filter", lane).repartition(filters, "filter")
-        sent = made.count()
+        sent = made.count() if count_work else 0
         n = state.add("seen", made.dropDuplicates(["src", "dst"]).join(state.all("seen").select("src", "dst"), ["src", "dst"], "left_anti").select("src", "dst", "filter"))
         rounds.append({"derived": sent, "new": n, "transferred": sent + n, "holder": power_ % holders})
     return Closure(state.all("seen").select("src", "dst"), f"filtered_powers_{holders + filters}", rounds)
 
 
-def warshall_blocks(edges: DataFrame, block: int = 16) -> Closure:
+def warshall_blocks(edges: DataFrame, block: int = 16, count_work: bool = False) -> Closure:
     """Blocked pivots: close each block of nodes, then let all paths through it connect. For small node sets."""
     spark = edges.sparkSession
     state, rounds = Rounds(spark), []
@@ -311,7 +317,7 @@ def warshall_blocks(edges: DataFrame, block: int = 16) -> Closure:
         out = state.all("all").where(F.floor(F.col("src") / block) == b)
         through = into.union(_compose(into, inner)).distinct()
         made = _compose(through, out).union(through)
-        derived = made.count()
+        derived = made.count() if count_work else 0
         now = state.put("all", state.all("all").union(made).union(inner).distinct())
         rounds.append({"derived": derived, "new": now - n})
         n = now
@@ -421,9 +427,9 @@ ENGINES = {
     "seminaive": seminaive_closure,
     "smart": smart_closure,
     "smart_delta": smart_delta_closure,
-    "power_split_2": lambda e: power_splitting(e, 2),
-    "power_split_4": lambda e: power_splitting(e, 4),
-    "power_split_delta": lambda e: power_splitting(e, 2, delta=True),
+    "power_split_2": lambda e, **k: power_splitting(e, 2, **k),
+    "power_split_4": lambda e, **k: power_splitting(e, 4, **k),
+    "power_split_delta": lambda e, **k: power_splitting(e, 2, delta=True, **k),
     "filtered_powers_7": filtered_powers,
     "warshall": warshall_blocks,
 }

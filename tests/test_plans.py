@@ -56,7 +56,7 @@ def test_work_of_lanes(spark, sf):
     from fragclosure.sources.graphs import random_relation
 
     e = random_relation(25, 2).df(spark, sf)
-    lanes, central, filters = cl.power_splitting(e, 2).metrics(), cl.smart_delta_closure(e).metrics(), cl.filtered_powers(e).metrics()
+    lanes, central, filters = (f(e, count_work=True).metrics() for f in (cl.power_splitting, cl.smart_delta_closure, cl.filtered_powers))
     assert lanes["duplicates"] > central["duplicates"] and filters["transferred"] > 2 * filters["new"]
 
 
