@@ -173,9 +173,11 @@ class Level:
     """What comes next after a context: discounted shares, and what is left for the level below."""
 
     def __init__(self, context: np.ndarray, following: np.ndarray, weight: np.ndarray, discount: float):
-        key = mix64(context + following * LAST)
+        key = following * LAST
+        key += context
+        key = mix64(key)
         order = np.argsort(key)
-        key = key[order]
+        key.sort()
         first = np.flatnonzero(np.concatenate(([True], key[1:] != key[:-1])))
         n = np.add.reduceat(weight[order], first)
         pair, ctx = key[first], context[order[first]]
@@ -202,7 +204,8 @@ class Level:
 def contexts_of(lengths: np.ndarray, ids: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """After each id of each word: a hash of the word so far, one of the id, and what follows (0 for the word's end)."""
     starts = np.cumsum(lengths) - lengths
-    plain = ids.astype(np.uint64) + np.uint64(1)
+    plain = ids.astype(np.uint64)
+    plain += np.uint64(1)
     so_far = np.zeros(len(ids), np.uint64)
     words, k = np.flatnonzero(lengths > 0), 0
     run = np.zeros(len(lengths), np.uint64)
@@ -325,9 +328,11 @@ def score(docs: DataFrame, vocabulary_file: str, id_col: str = "doc_id", text_co
     for r in answers.where("block = -1").select("uses", "lengths", "ids").toLocalIterator():  # one row a bucket
         own = unpack(r.uses, np.int64)
         sums += own[: vocabulary + 2]
-        top.append((unpack(r.lengths, np.int64), unpack(r.ids, np.int64), own[vocabulary + 2 :]))
-    words = WordTables(*(np.concatenate([t[k] for t in top]) if top else np.empty(0, np.int64) for k in range(3)))
+        top.append((unpack(r.lengths, np.int64).astype(np.int32), unpack(r.ids, np.int64).astype(np.uint16), own[vocabulary + 2 :].astype(np.float32)))
+    used = [np.concatenate([t[k] for t in top]) if top else np.empty(0, np.int64) for k in range(3)]
     del top
+    words = WordTables(used[0].astype(np.int64), used[1], used[2])
+    del used
     distinct, n, counts = int(sums[0]) + (n_docs > 0), int(sums[1]) + n_docs, sums[2:]
     counts[end] = n_docs
     sample = [bytes(r.t).lower() for r in train.where("t is not null").orderBy(F.xxhash64("d", F.lit(9)), "d").limit(SAMPLE_DOCS).select(F.col("t").cast("binary").alias("t")).collect()]
