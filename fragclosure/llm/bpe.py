@@ -159,10 +159,14 @@ def _encode_bucket(tokenizer_json: str):
 _encode_cache: dict = {}
 
 
+def _floats(raw: bytes) -> np.ndarray:
+    return np.ascontiguousarray(np.frombuffer(raw, np.uint8).reshape(4, -1).T).view(np.float32).reshape(2, -1)
+
+
 def place(finish: Callable[..., pa.Table], schema: pa.Schema, enrich: Callable | None = None):
     """Put ids in each position's place and call ``finish``; where answers carry ``uses``, with each word's too.
 
-    ``enrich(lengths, starts, ids)`` sees a block's distinct words once; its arrays, some for ids and some for words,
+    ``enrich(lengths, starts, ids)`` sees a block's distinct words once, and their ``mix`` where answers carry it; its arrays, some for ids and some for words,
     go to their positions in the same way.
     """
 
@@ -184,7 +188,11 @@ def place(finish: Callable[..., pa.Table], schema: pa.Schema, enrich: Callable |
                 for bucket, own in zip(right.column("bucket").to_pylist(), right.column("uses"), strict=True):
                     uses[order[slice(*np.searchsorted(bounds, [bucket, bucket + 1]))]] = unplaned(unpack(own.as_py()))
             pool = np.concatenate(parts) if parts else np.empty(0, np.uint32)
-            of_ids, of_words = enrich(lengths, starts, pool) if enrich else ((), ())
+            more = ()
+            if "mix" in right.column_names:  # two floats for each id
+                own = [_floats(unpack(m.as_py())) for m in right.column("mix")]
+                more = (np.concatenate(own, axis=1) if own else np.empty((2, 0), np.float32),)
+            of_ids, of_words = enrich(lengths, starts, pool, *more) if enrich else ((), ())
             docs, counts, codes = unpack(row["docs"], np.int64), unpack(row["counts"], np.int64), unplaned(unpack(row["body"]))
             ends = np.concatenate(([0], np.cumsum(counts)))
             first = 0

@@ -3,13 +3,14 @@
 Model. A document is its words' subword ids and an end mark. One head of causal self-attention over a window of
 ``WINDOW`` ids predicts the class of the next id, and an id has its smoothed share of its class. Windows overlap by
 ``OVERLAP`` ids, which only give context, so each id is scored once. Attention runs over many windows at once, with
-a mask for what comes later. Inside a word the prediction is mixed, by interpolated discounting, with what frequent
-words do after the same last id and after the same beginning; whatever they leave goes to the attention's
+a mask for what comes later. Inside a word the prediction is mixed, by interpolated discounting, with what all
+training words do after the same last id and after the same beginning; whatever they leave goes to the attention's
 prediction. All probabilities at a place add up to one.
 
 Learning. Documents whose crc32 of the id as text leaves 0 by 10 are held out. Counts of words and of subword ids
 come from all other documents, through the distinct-word table: a word's count is summed where its ids are made.
-The word tables come from each bucket's ``TOP_WORDS`` most used words. Classes are clusters of ids by their
+What follows inside words is counted over all training words: a bucket's pairs of a context and what follows go to
+the context's shard, which answers each bucket. Classes are clusters of ids by their
 neighbours, and the attention's weights are fitted by Adam in numpy, on at most ``SAMPLE_DOCS`` training documents
 chosen by a hash (a documented bound on the classifier of classes).
 
@@ -30,12 +31,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import bpe
-from .common import mix64, pack, ranges, unpack, written
+from .common import fresh, mix64, pack, ranges, shards_for, unpack, written
 
 WINDOW, OVERLAP, WIDTH, CLASSES, SLOTS = 32, 6, 12, 64, 2048
 SAMPLE_DOCS, SAMPLE_IDS, STEPS, BATCH = 512, 600_000, 600, 64
 HOLD = 10
-TOP_WORDS, SLOT_BITS = 2048, 21
+DISCOUNTS = (0.7, 0.4)  # after the same beginning, after the same last id
+SHARD_BYTES = 4 << 20  # compressed bytes of blocks' words, for each shard of contexts
 PREFIX, LAST = np.uint64(0x51ED270B9F2D1A35), np.uint64(0xA0761D6478BD642F)
 
 
@@ -145,60 +147,26 @@ def windows_of(sizes: np.ndarray, ids: np.ndarray, end: int) -> tuple[np.ndarray
     return inputs, padded[at], at, live, doc
 
 
-class Slots:
-    """Values by 64-bit keys in a fixed table; of keys that meet in a slot the weightiest stays."""
-
-    def __init__(self, keys: np.ndarray, weights: np.ndarray, bits: int = SLOT_BITS):
-        order = np.argsort(-weights, kind="stable")
-        slot = (keys[order] >> np.uint64(64 - bits)).astype(np.int64)
-        _, first = np.unique(slot, return_index=True)
-        self.kept, self.bits = order[first], bits
-        self.mark, self.value = np.zeros(1 << bits, np.uint32), np.zeros(1 << bits, np.float32)
-        self.mark[slot[first]] = self._mark(keys[self.kept])
-
-    @staticmethod
-    def _mark(keys: np.ndarray) -> np.ndarray:
-        return (keys & np.uint64(0xFFFFFFFF)).astype(np.uint32) | np.uint32(1)
-
-    def put(self, keys: np.ndarray, values: np.ndarray) -> None:
-        self.value[(keys >> np.uint64(64 - self.bits)).astype(np.int64)] = values
-
-    def get(self, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Which keys are there, and their values."""
-        slot = (keys >> np.uint64(64 - self.bits)).astype(np.int64)
-        return self.mark[slot] == self._mark(keys), self.value[slot]
-
-
-class Level:
-    """What comes next after a context: discounted shares, and what is left for the level below."""
-
-    def __init__(self, context: np.ndarray, following: np.ndarray, weight: np.ndarray, discount: float):
-        key = following * LAST
-        key += context
-        key = mix64(key)
-        order = np.argsort(key)
-        key.sort()
-        first = np.flatnonzero(np.concatenate(([True], key[1:] != key[:-1])))
-        n = np.add.reduceat(weight[order], first)
-        pair, ctx = key[first], context[order[first]]
-        del key, order, first
-        kept = Slots(pair, n)
-        self.pairs, pair, n, ctx = kept, pair[kept.kept], n[kept.kept], ctx[kept.kept]
-        names, back = np.unique(ctx, return_inverse=True)
-        back = back.ravel()
-        del ctx
-        # what collided counts as left over; a context's total is over what can be found
-        total = np.bincount(back, n, len(names))
-        share = np.maximum(n - discount, 0) / total[back]
-        self.pairs.put(pair, share)
-        self.contexts = Slots(names, total)
-        self.contexts.put(names[self.contexts.kept], (1 - np.bincount(back, share, len(names)))[self.contexts.kept])
-        del self.pairs.kept, self.contexts.kept  # only for building
-
-    def look(self, context: np.ndarray, following: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        there, left = self.contexts.get(context)
-        found, share = self.pairs.get(mix64(context + following * LAST))
-        return np.where(there & found, share, 0), np.where(there, left, 1)
+def distinct_pairs(context: np.ndarray, following: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The distinct pairs, sorted by context, and each entry's place among them."""
+    order = np.lexsort((following, context))
+    c, f = context[order], following[order]
+    new = np.ones(len(c), bool)
+    new[1:] = (c[1:] != c[:-1]) | (f[1:] != f[:-1])
+    back = np.empty(len(c), np.int64)
+    back[order] = np.cumsum(new) - 1
+    return c[new], f[new], back
+
+
+def shares(context: np.ndarray, following: np.ndarray, weight: np.ndarray, discount: float) -> tuple[np.ndarray, np.ndarray]:
+    """For each entry its pair's discounted share of the context, and what the context leaves for the level below."""
+    c, _, back = distinct_pairs(context, following)
+    n = np.bincount(back, weight, len(c))
+    of = np.cumsum(np.concatenate(([True], c[1:] != c[:-1]))[: len(c)]) - 1
+    total = np.bincount(of, n) if len(of) else np.empty(0)
+    share = np.maximum(n - discount, 0) / np.maximum(total[of], 1e-30)  # without training uses nothing is shared
+    left = 1 - np.bincount(of, share) if len(of) else total
+    return share[back].astype(np.float32), left[of][back].astype(np.float32)
 
 
 def contexts_of(lengths: np.ndarray, ids: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -221,34 +189,41 @@ def contexts_of(lengths: np.ndarray, ids: np.ndarray) -> tuple[np.ndarray, np.nd
     return so_far, mix64(plain * LAST), following
 
 
+def weights_of(lengths: np.ndarray, uses: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """What each id of each word weighs in the table by beginnings and in the table by last ids."""
+    weight = np.repeat(uses, lengths).astype(float)
+    return weight, np.log1p(weight)
+
+
+def mixed(upper: tuple[np.ndarray, np.ndarray], lower: tuple[np.ndarray, np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    """(a, b) of what follows each id, from (share, left) of both tables."""
+    return upper[0] + upper[1] * lower[0], upper[1] * lower[1]
+
+
+def placed_mix(lengths: np.ndarray, starts: np.ndarray, a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(a, b) of each id given those before it in its word, and of each word's end; first ids have (0, 1)."""
+    own_a, own_b = np.zeros(len(a), np.float32), np.ones(len(a), np.float32)
+    if not len(a):
+        return own_a, own_b, np.ones(len(lengths), np.float32), np.zeros(len(lengths), np.float32)
+    own_a[1:], own_b[1:] = a[:-1], b[:-1]  # a place after an id predicts the next one
+    own_a[starts[lengths > 0]], own_b[starts[lengths > 0]] = 0, 1
+    end = np.clip(starts + lengths - 1, 0, len(a) - 1)
+    return own_a, own_b, np.where(lengths > 0, a[end], 1).astype(np.float32), np.where(lengths > 0, b[end], 0).astype(np.float32)
+
+
 class WordTables:
-    """Mixture weights inside words: p(next) = a + b * attention's p(next)."""
+    """Mixture weights inside words, on one machine: p(next) = a + b * attention's p(next)."""
 
     def __init__(self, lengths: np.ndarray, ids: np.ndarray, uses: np.ndarray):
-        self.levels = []
-        if len(ids):
-            so_far, last, following = contexts_of(lengths, ids)
-            weight = np.repeat(uses, lengths).astype(np.float32)
-            self.levels.append(Level(so_far, following, weight, 0.7))
-            del so_far
-            self.levels.append(Level(last, following, np.log1p(weight), 0.4))
+        self.lengths, self.ids, self.uses = lengths, ids, uses
 
     def mix(self, lengths: np.ndarray, ids: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
         """(a, b) of each id given those before it in its word, and of each word's end; first ids have (0, 1)."""
-        so_far, last, following = contexts_of(lengths, ids)
-        a, b = np.zeros(len(ids), np.float32), np.ones(len(ids), np.float32)
-        for level, context in zip(self.levels, (so_far, last), strict=False):
-            share, left = level.look(context, following)
-            a += (b * share).astype(np.float32)
-            b *= left.astype(np.float32)
-        starts = np.cumsum(lengths) - lengths
-        end = np.maximum(starts + lengths - 1, 0)
-        own_a, own_b = np.zeros(len(ids), np.float32), np.ones(len(ids), np.float32)
-        if len(ids):
-            own_a[1:], own_b[1:] = a[:-1], b[:-1]  # a place after an id predicts the next one
-            own_a[starts[lengths > 0]], own_b[starts[lengths > 0]] = 0, 1
-            return own_a, own_b, np.where(lengths > 0, a[end], 1), np.where(lengths > 0, b[end], 0)
-        return own_a, own_b, np.ones(len(lengths), np.float32), np.zeros(len(lengths), np.float32)
+        every = np.concatenate((self.lengths, lengths))
+        *contexts, following = contexts_of(every, np.concatenate((self.ids, ids)))
+        weights = weights_of(every, np.concatenate((self.uses, np.zeros(len(lengths)))))
+        levels = [[x[len(self.ids) :] for x in shares(c, following, w, d)] for c, w, d in zip(contexts, weights, DISCOUNTS, strict=True)]
+        return placed_mix(lengths, np.cumsum(lengths) - lengths, *mixed(*levels))
 
 
 def cluster_ids(ids: np.ndarray, vocabulary: int, counts: np.ndarray, begins: np.ndarray, classes: int = CLASSES) -> np.ndarray:
@@ -284,30 +259,88 @@ def cluster_ids(ids: np.ndarray, vocabulary: int, counts: np.ndarray, begins: np
     return out
 
 
-def _bucket(vocabulary_file: str, vocabulary: int):
-    """Each distinct word's ids and training count, back to the blocks; and the bucket's sums, as block -1."""
+def _bucket(vocabulary_file: bytes, vocabulary: int, shards: int):
+    """A bucket's distinct words with training counts (kind 1), their numbers in each block (0), and sums (3).
+
+    Kind 2 are the pairs of a context and what follows it, for each level and each shard of contexts.
+    """
 
     def run(table: pa.Table) -> pa.Table:
-        words, rows = bpe.Numbers(), []
+        words, numbers = bpe.Numbers(), []
         for body in table.column("body"):
             w = unpack(body.as_py()).split(b"\n")
-            rows.append(np.fromiter(map(words.__getitem__, w), np.int64, len(w)))
+            numbers.append(np.fromiter(map(words.__getitem__, w), np.int64, len(w)))
         uses = np.zeros(len(words), np.int64)
-        for r, c in zip(rows, table.column("counts"), strict=True):
+        for r, c in zip(numbers, table.column("counts"), strict=True):
             uses[r] += bpe.unplaned(unpack(c.as_py()))
         lengths, ids = bpe.encode_spaced(vocabulary_file, list(words))
-        starts = np.cumsum(lengths) - lengths
+        bucket = table.column("bucket")[0].as_py()
+        plain = lambda x: pack(bpe.planes(x, int(x.max(initial=0))))
+        rows = [(0, b, bucket, -1, plain(r), None, None) for b, r in zip(table.column("block").to_pylist(), numbers, strict=True)]
+        rows.append((1, -1, bucket, -1, plain(lengths), pack(ids.astype(np.uint16)), plain(uses)))
+        *contexts, following = contexts_of(lengths, ids)
+        for level, (context, weight) in enumerate(zip(contexts, weights_of(lengths, uses), strict=True)):
+            c, f, back = distinct_pairs(context, following)
+            n = np.bincount(back, weight, len(c))
+            cuts = np.searchsorted(_shard(c, shards), np.arange(shards + 1))
+            for k in np.flatnonzero(np.diff(cuts)).tolist():
+                own = slice(cuts[k], cuts[k + 1])
+                rows.append((2, -1, bucket, level * shards + k, pack(np.diff(c[own], prepend=np.uint64(0))), pack(f[own].astype(np.uint32)), pack(n[own])))
         sums = np.bincount(ids, np.repeat(uses, lengths).astype(float), vocabulary).astype(np.int64)
-        total = np.concatenate(([int((uses > 0).sum()), int(uses.sum())], sums))
-        top = np.argsort(-uses, kind="stable")[:TOP_WORDS]
-        top = top[uses[top] > 0]
-        return pa.table({
-            "block": pa.array([*table.column("block").to_pylist(), -1], pa.int64()),
-            "bucket": pa.array([*table.column("bucket").to_pylist(), -1], pa.int32()),
-            "lengths": pa.array([*(pack(bpe.planes(lengths[r], int(lengths[r].max(initial=0)))) for r in rows), pack(lengths[top])], pa.binary()),
-            "ids": pa.array([*(pack(b"\x02" + ids[ranges(starts[r], lengths[r])].astype(np.uint16).tobytes()) for r in rows), pack(ids[ranges(starts[top], lengths[top])])], pa.binary()),
-            "uses": pa.array([*(pack(bpe.planes(uses[r], int(uses[r].max(initial=0)))) for r in rows), pack(np.concatenate((total, uses[top])))], pa.binary()),
-        })
+        rows.append((3, -1, bucket, -1, None, None, pack(np.concatenate(([int((uses > 0).sum()), int(uses.sum())], sums)))))
+        return pa.table([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), _BUCKET.types, strict=True)], schema=_BUCKET)
+
+    return run
+
+
+_BUCKET = pa.schema([("kind", pa.int32()), ("block", pa.int64()), ("bucket", pa.int32()), ("shard", pa.int32()), ("x", pa.binary()), ("y", pa.binary()), ("z", pa.binary())])
+
+
+def _shard(context: np.ndarray, shards: int) -> np.ndarray:
+    return (context >> np.uint64(64 - (shards - 1).bit_length())).astype(np.int64) if shards > 1 else np.zeros(len(context), np.int64)
+
+
+def _shares(shards: int):
+    """One shard of a level's contexts: to each bucket (share, left) of its pairs, over the words of all buckets."""
+    schema = pa.schema([("bucket", pa.int32()), ("shard", pa.int32()), ("share", pa.binary()), ("left", pa.binary())])
+
+    def run(table: pa.Table) -> pa.Table:
+        table = table.sort_by("bucket")
+        c = [np.cumsum(unpack(x.as_py(), np.uint64), dtype=np.uint64) for x in table.column("x")]
+        ends = np.cumsum([len(x) for x in c])[:-1]
+        f, n = (np.concatenate([unpack(x.as_py(), t) for x in table.column(name)]) for name, t in (("y", np.uint32), ("z", np.float64)))
+        shard = table.column("shard")[0].as_py()
+        both = [np.split(x, ends) for x in shares(np.concatenate(c), f, n, DISCOUNTS[shard // shards])]
+        return pa.table([table.column("bucket"), table.column("shard"), *(pa.array(map(pack, x), pa.binary()) for x in both)], schema=schema)
+
+    return run
+
+
+def _mixtures(shards: int):
+    """A bucket's words back to their blocks, with (a, b) of what follows each id."""
+    schema = pa.schema([("block", pa.int64()), ("bucket", pa.int32()), *((x, pa.binary()) for x in ("lengths", "ids", "uses", "mix"))])
+
+    def run(words: pa.Table, answers: pa.Table) -> pa.Table:
+        kinds = words.column("kind").to_pylist()
+        x, y, z = (words.column(k)[kinds.index(1)].as_py() for k in "xyz")
+        lengths, ids, uses = bpe.unplaned(unpack(x)), unpack(y, np.uint16), bpe.unplaned(unpack(z))
+        *contexts, following = contexts_of(lengths, ids.astype(np.int64))
+        answers, levels = answers.sort_by("shard"), []
+        of = np.array(answers.column("shard").to_pylist(), np.int64) // shards
+        for level, context in enumerate(contexts):
+            back = distinct_pairs(context, following)[2]
+            at = np.flatnonzero(of == level).tolist()
+            levels.append([np.concatenate([np.empty(0, np.float32), *(unpack(answers.column(k)[i].as_py(), np.float32) for i in at)])[back] for k in ("share", "left")])
+        mix = np.stack(mixed(*levels))
+        starts = np.cumsum(lengths) - lengths
+        rows = []
+        plain = lambda v: pack(bpe.planes(v, int(v.max(initial=0))))
+        for kind, block, bucket, numbers in zip(kinds, *(words.column(k).to_pylist() for k in ("block", "bucket", "x")), strict=True):
+            if kind == 0:
+                r = bpe.unplaned(unpack(numbers))
+                at = ranges(starts[r], lengths[r])
+                rows.append((block, bucket, plain(lengths[r]), pack(b"\x02" + ids[at].tobytes()), plain(uses[r]), pack(mix[:, at].reshape(-1).view(np.uint8).reshape(-1, 4).T)))
+        return pa.table([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), schema.types, strict=True)], schema=schema)
 
     return run
 
@@ -323,35 +356,30 @@ def score(docs: DataFrame, vocabulary_file: str, id_col: str = "doc_id", text_co
     with open(vocabulary_file, "rb") as f:
         shared = spark.sparkContext.broadcast(f.read())
     table = bpe.blocks_table(cols, lower=True, counted=lambda d: not held_out(d))
-    answers = written(table.where("kind = 1").select("bucket", "block", "counts", "body").groupBy("bucket").applyInArrow(_bucket_of(shared, vocabulary), "block long, bucket int, lengths binary, ids binary, uses binary"))
-    sums, top = np.zeros(vocabulary + 2, np.int64), []
-    for r in answers.where("block = -1").select("uses", "lengths", "ids").toLocalIterator():  # one row a bucket
-        own = unpack(r.uses, np.int64)
-        sums += own[: vocabulary + 2]
-        top.append((unpack(r.lengths, np.int64).astype(np.int32), unpack(r.ids, np.int64).astype(np.uint16), own[vocabulary + 2 :].astype(np.float32)))
-    used = [np.concatenate([t[k] for t in top]) if top else np.empty(0, np.int64) for k in range(3)]
-    del top
-    words = WordTables(used[0].astype(np.int64), used[1], used[2])
-    del used
+    own = table.where("kind = 1").select("bucket", "block", "counts", "body")
+    shards = shards_for(own.agg(F.sum(F.length("body"))).first()[0] or 0, SHARD_BYTES)
+    words = written(own.groupBy("bucket").applyInArrow(_bucket_of(shared, vocabulary, shards), "kind int, block long, bucket int, shard int, x binary, y binary, z binary"), ("kind",))
+    following = words.where("kind = 2").select("bucket", "shard", "x", "y", "z").groupBy("shard").applyInArrow(_shares(shards), "bucket int, shard int, share binary, left binary")
+    sides = fresh(words.where("kind in (0, 1)").select("kind", "block", "bucket", "x", "y", "z")).groupBy("bucket").cogroup(fresh(following).groupBy("bucket"))
+    answers = sides.applyInArrow(_mixtures(shards), "block long, bucket int, lengths binary, ids binary, uses binary, mix binary")
+    sums = np.zeros(vocabulary + 2, np.int64)
+    for r in words.where("kind = 3").select("z").toLocalIterator():  # one row a bucket
+        sums += unpack(r.z, np.int64)
     distinct, n, counts = int(sums[0]) + (n_docs > 0), int(sums[1]) + n_docs, sums[2:]
     counts[end] = n_docs
     sample = [bytes(r.t).lower() for r in train.where("t is not null").orderBy(F.xxhash64("d", F.lit(9)), "d").limit(SAMPLE_DOCS).select(F.col("t").cast("binary").alias("t")).collect()]
     model, inner = learn(sample, vocabulary_file, vocabulary, counts)
-    parts = spark.sparkContext.broadcast((model, inner, words))
+    parts = spark.sparkContext.broadcast((model, inner))
     below = np.log10(n + 0.1 * (distinct + 1)) if n or distinct else -1.0
     schema = pa.schema([(id_col, pa.int64()), ("held_out", pa.bool_()), ("n_tokens", pa.int64()), ("n_known", pa.int64()), ("train_tokens", pa.int64()), ("base_score", pa.float64()), ("score", pa.float64())])
 
-    def enrich(lengths, starts, ids):
+    def enrich(lengths, starts, ids, mix):
         """Mixture weights of a block's distinct words, whose ids lie in any order."""
-        order = np.argsort(starts, kind="stable")
-        a, b, last_a, last_b = parts.value[2].mix(lengths[order], ids[ranges(starts[order], lengths[order])].astype(np.int64))
-        back_a, back_b, word_a, word_b = np.zeros(len(ids), np.float32), np.ones(len(ids), np.float32), np.empty(len(order), np.float32), np.empty(len(order), np.float32)
-        at = ranges(starts[order], lengths[order])
-        back_a[at], back_b[at], word_a[order], word_b[order] = a, b, last_a, last_b
-        return (back_a, back_b), (word_a, word_b, lengths)
+        a, b, last_a, last_b = placed_mix(lengths, starts, *mix)
+        return (a, b), (last_a, last_b, lengths)
 
     def finish(d, ends, ids, word_ends, uses, pieces, per_word):
-        attention, shares, _ = parts.value
+        attention, inner_shares = parts.value
         (a, b), (last_a, last_b, lengths) = pieces, per_word
         sizes = np.diff(ends) + 1
         stop = np.cumsum(sizes) - 1  # places of the end marks once they are put in
@@ -376,7 +404,7 @@ def score(docs: DataFrame, vocabulary_file: str, id_col: str = "doc_id", text_co
         for k in range(0, len(inputs), 1024):
             i, t, w, on, o = (x[k : k + 1024] for x in (inputs, targets, where, live, owner))
             own, start = attention.log_probabilities(i, t)
-            own += shares[t]
+            own += inner_shares[t]
             wa, wb = mix_a[w], mix_b[w]
             p = np.where(begins[w], np.log(wa * np.exp(-start) + wb + 1e-30) + own, np.log(wa + wb * np.exp(own) + 1e-30))
             total += np.bincount(o, np.where(on, p, 0).sum(1), len(d))
@@ -386,14 +414,14 @@ def score(docs: DataFrame, vocabulary_file: str, id_col: str = "doc_id", text_co
         base = np.diff(sums) + (np.log10(n_docs + 0.1) - below)
         return pa.table([pa.array(d), pa.array([held_out(x) for x in d.tolist()]), pa.array(np.diff(word_ends) + 1), pa.array(np.diff(known) + int(n_docs > 0)), pa.array(np.full(len(d), n)), pa.array(base), pa.array(total / np.log(10))], schema=schema)
 
-    placed = table.where("kind = 0").select("block", "docs", "counts", "body", "dealt").groupBy("block").cogroup(answers.where("block >= 0").groupBy("block"))
+    placed = table.where("kind = 0").select("block", "docs", "counts", "body", "dealt").groupBy("block").cogroup(answers.groupBy("block"))
     fields = f"`{id_col}` long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
     return placed.applyInArrow(bpe.place(finish, schema, enrich), fields)
 
 
-def _bucket_of(shared, vocabulary: int):
+def _bucket_of(shared, vocabulary: int, shards: int):
     def run(table: pa.Table) -> pa.Table:
-        return _bucket(shared.value, vocabulary)(table)
+        return _bucket(shared.value, vocabulary, shards)(table)
 
     return run
 

@@ -138,3 +138,32 @@ def test_spaced_ids_spell_the_words():
     n, ids = bpe.encode_spaced(data, words)
     back = {i: w for w, i in bpe._ranks(data).items()}
     assert b"".join(back[i] for i in ids.tolist()) == b" " + b" ".join(words) and n.sum() == len(ids)
+
+
+def test_word_tables_keep_every_word():
+    """Buckets' and shards' answers are those of one table over all words, however many a bucket holds."""
+    import pyarrow as pa
+
+    with open(vocabulary(SPACED_BPE), "rb") as f:
+        data = f.read()
+    words = [b"w%d" % (i * 7919) for i in range(7000)]
+    used = np.arange(len(words)) % 5  # some only in held-out documents
+    held, shards = (slice(0, 3500), slice(3500, 7000)), 4
+    bodies = [pa.table({"bucket": pa.array([k], pa.int32()), "block": pa.array([k], pa.int64()), "counts": [lm.pack(bpe.planes(used[h], 4))], "body": [lm.pack(b"\n".join(words[h]))]}) for k, h in enumerate(held)]
+    buckets = [lm._bucket(data, bpe.spaced_size(vocabulary(SPACED_BPE)) + 1, shards)(b) for b in bodies]
+    every = pa.concat_tables(buckets).to_pandas()
+    asked = every[every.kind == 2]
+    answers = pa.concat_tables([lm._shares(shards)(pa.Table.from_pandas(g, preserve_index=False)) for _, g in asked.groupby("shard")])
+    n, ids = bpe.encode_spaced(data, words)
+    starts = np.cumsum(n) - n
+    want = lm.WordTables(n, ids, used).mix(n, ids)
+    for k, h in enumerate(held):
+        mine = buckets[k].filter(pa.compute.less(buckets[k].column("kind"), 2))
+        out = lm._mixtures(shards)(mine, answers.filter(pa.compute.equal(answers.column("bucket"), k))).to_pylist()[0]
+        mix = bpe._floats(lm.unpack(out["mix"]))
+        got = lm.placed_mix(n[h], starts[h] - starts[h][0], *mix)
+        at = slice(starts[h][0], starts[h][-1] + n[h][-1])
+        for g, w, s in zip(got, want, (at, at, h, h), strict=True):
+            assert np.allclose(g, w[s], atol=1e-6)
+    seen = used > 1
+    assert (want[2][seen] > 0).all()  # no training word used twice or more lost its end
