@@ -118,9 +118,16 @@ def covered(statistics, window: int = WINDOW) -> np.ndarray:
     return np.cumsum(marks)[:-1] > 0
 
 
+def _split(h: np.ndarray, shards: int) -> tuple[np.ndarray, np.ndarray]:
+    """Each hash's shard and all its other bits, so that both together tell apart what the hash does."""
+    bits = 64 - (shards - 1).bit_length()
+    if bits == 64:
+        return np.zeros(len(h), np.int64), h
+    return (h >> np.uint64(bits)).astype(np.int64), h & np.uint64((1 << bits) - 1)
+
+
 def _window_blocks(shards: int, groups: int, window: int):
     """(shard, docs, nth, low): the distinct windows of a block's documents by shard, sorted by hash."""
-    bits = np.uint64(64 - (shards - 1).bit_length()) if shards > 1 else np.uint64(63)
     schema = pa.schema([("shard", pa.int32()), ("docs", pa.binary()), ("nth", pa.binary()), ("low", pa.binary())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -134,14 +141,13 @@ def _window_blocks(shards: int, groups: int, window: int):
             new = np.ones(len(h), bool)
             new[1:] = (h[1:] != h[:-1]) | (nth[1:] != nth[:-1])
             h, nth = h[new], nth[new]
-            shard = (h >> bits).astype(np.int64) if shards > 1 else np.zeros(len(h), np.int64)
+            shard, low = _split(h, shards)
             cuts = np.searchsorted(shard, np.arange(shards + 1))
             rows = []
             for s in np.flatnonzero(np.diff(cuts)).tolist():
                 part = slice(cuts[s], cuts[s + 1])
-                low = ((h[part] << np.uint64(64 - int(bits))) >> np.uint64(32)).astype(np.uint32)
-                step = np.diff(low, prepend=np.uint32(0)).astype(np.uint32)  # sorted, so steps are small
-                rows.append((s, pack(np.array(docs, np.int64)), pack(nth[part].astype(np.uint32).view(np.uint8).reshape(-1, 4).T), pack(step.view(np.uint8).reshape(-1, 4).T)))
+                step = np.diff(low[part], prepend=np.uint64(0))  # sorted, so steps are small
+                rows.append((s, pack(np.diff(np.array(docs, np.int64), prepend=0)), pack(nth[part].astype(np.uint32).view(np.uint8).reshape(-1, 4).T), pack(step.view(np.uint8).reshape(-1, 8).T)))
             return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), schema.types, strict=True)], schema=schema)
 
         for b in batches:
@@ -161,8 +167,8 @@ def _window_blocks(shards: int, groups: int, window: int):
     return run
 
 
-def _planes(raw: bytes) -> np.ndarray:
-    return np.ascontiguousarray(np.frombuffer(raw, np.uint8).reshape(4, -1).T).view(np.uint32).ravel()
+def _planes(raw: bytes, kind=np.uint32) -> np.ndarray:
+    return np.ascontiguousarray(np.frombuffer(raw, np.uint8).reshape(np.dtype(kind).itemsize, -1).T).view(kind).ravel()
 
 
 def _owners(groups: int, routes: int):
@@ -175,8 +181,8 @@ def _owners(groups: int, routes: int):
     def run(table: pa.Table) -> pa.Table:
         docs, lows = [], []
         for d, n, low in zip(table.column("docs"), table.column("nth"), table.column("low"), strict=True):
-            docs.append(unpack(d.as_py(), np.int64)[_planes(unpack(n.as_py()))])
-            lows.append(np.cumsum(_planes(unpack(low.as_py())), dtype=np.uint32))
+            docs.append(np.cumsum(unpack(d.as_py(), np.int64))[_planes(unpack(n.as_py()))])
+            lows.append(np.cumsum(_planes(unpack(low.as_py()), np.uint64), dtype=np.uint64))
         doc, low = np.concatenate(docs), np.concatenate(lows)
         order = np.lexsort((doc, low))
         doc, low = doc[order], low[order]
@@ -200,7 +206,7 @@ def _owners(groups: int, routes: int):
 
 def _spans(shards: int, routes: int, window: int):
     """A group's documents with their shared windows: results that are final, texts that wait, and spans."""
-    bits = 64 - (shards - 1).bit_length() if shards > 1 else 63
+    bits = np.uint64((64 - (shards - 1).bit_length()) % 64)  # a single shard is number 0
     names = ["kind", "doc", "row", "n_words", "sha", "text", "route", "content", "at"]
     schema = pa.schema(list(zip(names, [pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.binary(), pa.int32(), pa.binary(), pa.int64()], strict=True)))
 
@@ -208,7 +214,7 @@ def _spans(shards: int, routes: int, window: int):
         docs, keys, to_routes = [], [], []
         for shard, d, low, route in zip(answers.column("shard").to_pylist(), *(answers.column(c) for c in ("docs", "low", "route")), strict=True):
             docs.append(np.cumsum(unpack(d.as_py(), np.int64)))
-            keys.append((np.uint64(shard) << np.uint64(32)) | unpack(low.as_py(), np.uint32).astype(np.uint64))
+            keys.append((np.uint64(shard) << bits) | unpack(low.as_py(), np.uint64))
             to_routes.append(unpack(route.as_py(), np.int32))
         doc, key, route = (np.concatenate(x) if x else np.empty(0, t) for x, t in ((docs, np.int64), (keys, np.uint64), (to_routes, np.int32)))
         order = np.lexsort((key, doc))
@@ -220,9 +226,7 @@ def _spans(shards: int, routes: int, window: int):
             a, z = np.searchsorted(doc, [d, d + 1])
             to = np.full(max(0, len(words) - window + 1), -2, np.int64)
             if z > a and len(to):
-                h = gram_hashes(known.of(words), window)
-                own = ((h >> np.uint64(bits)) if shards > 1 else np.zeros(len(h), np.uint64)) << np.uint64(32)
-                own |= (h << np.uint64(64 - bits)) >> np.uint64(32)
+                own = gram_hashes(known.of(words), window)
                 at = np.minimum(np.searchsorted(key[a:z], own), z - a - 1)
                 to = np.where(key[a:z][at] == own, route[a:z][at], -2)
             joined = b" ".join(words)

@@ -3,6 +3,7 @@ import re
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
@@ -81,3 +82,18 @@ def test_kept_text(spark):
     df = spark.createDataFrame([(1, "a b c d"), (2, "x a b c y"), (3, "q")], "doc_id long, text string")
     got = {r.doc_id: r.kept for r in sub.dedup(df, window=3, with_text=True).collect()}
     assert got == {1: None, 2: "x y", 3: None}
+
+
+def test_windows_that_agree_in_half_a_hash(spark, monkeypatch):
+    """Windows whose hashes share their upper 38 bits keep owners of their own."""
+    plain = sub.gram_hashes
+    monkeypatch.setattr(sub, "gram_hashes", lambda words, k: plain(words, k) >> np.uint64(38))
+    texts = [(2, "f g h"), (5, "a b c"), (9, "x a b c y")]
+    blocks = list(sub._window_blocks(64, 4, 3)(iter([pa.RecordBatch.from_pydict({"doc": [d for d, _ in texts], "t": [t for _, t in texts]})])))
+    answers = sub._owners(4, 64)(pa.Table.from_batches(blocks))
+    assert {b["shard"] for x in blocks for b in x.to_pylist()} == {0}
+    held = [(int(d), r) for a in answers.to_pylist() for d, r in zip(np.cumsum(sub.unpack(a["docs"], np.int64)), sub.unpack(a["route"], np.int32), strict=True)]
+    assert sorted(d for d, _ in held) == [5, 9] and dict(held)[5] == -1 and dict(held)[9] == sub._route(np.array([5]), 64)[0]
+    table = pa.table({"doc": [5, 9], "row": [1, 2], "t": ["a b c", "x a b c y"]})
+    rows = sub._spans(64, 64, 3)(table, answers).to_pylist()
+    assert [(r["kind"], r["doc"]) for r in rows if r["kind"] > 1] == [(2, 5), (3, 9)]
