@@ -239,7 +239,7 @@ def fragment_sizes(spark, sf):
 
 @query("fragment_diameters")
 def fragment_diameters(spark, sf):
-    return fragment_stats(net(spark, sf, "net8")[0], seeds=2)
+    return fragment_stats(net(spark, sf, "net8")[0], seeds=None)
 
 
 @query("disconnection_sets", borders_of(NET8))
@@ -593,10 +593,9 @@ def update_stream_final(spark, sf):
 
 @query("update_batch_complement")
 def update_batch_complement(spark, sf):
-    """Complement after the first day's updates, from changed fragments only; a test compares it with a rebuild."""
+    """Complement after all updates, from changed fragments only; a test compares it with a rebuild."""
     fg, _, _ = net(spark, sf, "net5b")
-    day = _feed(spark, sf).where(F.col("ts") < F.lit("2024-01-02").cast("timestamp"))
-    out, _ = apply_batch(fg, day, lambda c: C.home(c, 5), BOOLEAN)
+    out, _ = apply_batch(fg, _feed(spark, sf), lambda c: C.home(c, 5), BOOLEAN)
     return out.complement(BOOLEAN)
 
 
@@ -727,7 +726,7 @@ def connection_averages(spark, sf):
 
 @query("engine_choice")
 def engine_choice(spark, sf):
-    rows = fragment_stats(net(spark, sf, "net8")[0], seeds=2).collect()
+    rows = fragment_stats(net(spark, sf, "net8")[0], seeds=None).collect()
     return spark.createDataFrame([(r.frag, choose_engine(r.arcs, r.nodes, r.average, r.diameter)) for r in rows], "frag int, engine string")
 
 

@@ -88,18 +88,21 @@ def validate(fg: FragmentedGraph, max_ratio: float = 0.1) -> DataFrame:
     return rows.select("fi", "fj", "nodes", F.least("n_fi", "n_fj").alias("smaller"), ratio.alias("ratio"), "shared_elsewhere", ((ratio <= max_ratio) & (F.col("shared_elsewhere") == 0)).alias("fits"))
 
 
-def fragment_stats(fg: FragmentedGraph, seeds: int = 0) -> DataFrame:
+def fragment_stats(fg: FragmentedGraph, seeds: int | None = 0) -> DataFrame:
     """(frag, arcs, nodes, average, balance[, diameter]): sizes, connection average and share of the mean size.
 
-    ``diameter`` is a lower bound: the most hops from the ``seeds`` smallest nodes of each fragment.
+    ``diameter`` is the most hops of a shortest path inside a fragment with ``seeds=None``; with a number, a lower
+    bound: the most hops from the ``seeds`` smallest nodes of each fragment.
     """
     arcs = fg.edges.groupBy("frag").agg(F.count("*").alias("arcs"))
     nodes = fg.nodes().groupBy("frag").agg(F.count("*").alias("nodes"))
     mean = arcs.agg(F.avg("arcs")).first()[0] or 1.0
     out = arcs.join(nodes, "frag").select("frag", "arcs", "nodes", (F.col("arcs") / F.col("nodes")).alias("average"), (F.col("arcs") / F.lit(mean)).alias("balance"))
-    if not seeds:
+    if seeds == 0:
         return out
-    first = fg.nodes().withColumn("r", F.row_number().over(Window.partitionBy("frag").orderBy("node"))).where(F.col("r") <= seeds).select("frag", "node")
+    first = fg.nodes()
+    if seeds:
+        first = first.withColumn("r", F.row_number().over(Window.partitionBy("frag").orderBy("node"))).where(F.col("r") <= seeds).select("frag", "node")
     from ..functions.algebra import MINCOST
 
     hops = closure(fg.edges.withColumn("w", F.lit(1).cast("long")), MINCOST, sources=first, tags=("frag",), include_cycles=False).df

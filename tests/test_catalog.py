@@ -5,6 +5,9 @@ import os
 import pytest
 
 from fragclosure import catalog
+from fragclosure.functions.algebra import BOOLEAN
+from fragclosure.operators.complement import complement
+from fragclosure.operators.fragmentation import fragmented
 
 from .util import duck_rows, spark_rows
 
@@ -24,3 +27,23 @@ def test_query_equals_statement(spark, duck, sf, name):
 @pytest.mark.parametrize("name", sorted(set(catalog.QUERIES) - set(catalog.ORACLES)) if os.environ.get("FULL_CATALOG") else ["complement_sizes", "engine_choice"])
 def test_query_without_statement_runs(spark, sf, name):
     assert catalog.QUERIES[name](spark, sf).count() > 0
+
+
+def test_diameters_are_those_of_all_nodes(spark, sf):
+    out = {}
+    for r in catalog.NET8.df(spark, sf).collect():
+        out.setdefault(r.frag, {}).setdefault(r.src, set()).add(r.dst)
+    want = {}
+    for frag, arcs in out.items():
+        for start in arcs:
+            seen, front, hops = {start}, {start}, 0
+            while front := {d for n in front for d in arcs.get(n, ())} - seen:
+                seen, hops = seen | front, hops + 1
+            want[frag] = max(want.get(frag, 0), hops)
+    assert {r.frag: r.diameter for r in catalog.QUERIES["fragment_diameters"](spark, sf).collect()} == want
+
+
+def test_batch_complement_covers_every_event(spark, sf):
+    after = fragmented(catalog.QUERIES["update_stream_final"](spark, sf))
+    want = spark_rows(complement(after, BOOLEAN))
+    assert spark_rows(catalog.QUERIES["update_batch_complement"](spark, sf).select(*want[0])) == want
