@@ -1,11 +1,16 @@
 """What plans look like, and that the entry point works without the training-data part."""
 
 import importlib.util
+import os
+import pathlib
+import shutil
 import subprocess
 import sys
 
+import pytest
 from pyspark.sql import functions as F
 
+from fragclosure import catalog
 from fragclosure.functions.algebra import BOOLEAN
 from fragclosure.operators import closure as cl
 from fragclosure.operators.fragmentation import fragmented
@@ -83,6 +88,19 @@ def test_entry_and_its_parts(spark):
         assert sum(n.startswith("op") and n[2].isdigit() for n in entry.queries()) == 10
 
 
+@pytest.mark.parametrize("pipeline_too", [True, False])
+def test_library_without_the_training_data_part(tmp_path, pipeline_too):
+    """Queries and the flagship in a copy without both folders, with and without the pipeline's file."""
+    top = pathlib.Path(catalog.__file__).resolve().parent.parent
+    shutil.copytree(top, tmp_path / "copy", ignore=shutil.ignore_patterns("llm", ".git", "__pycache__", ".pytest_cache", "spark-warehouse"))
+    if pipeline_too:
+        (tmp_path / "copy" / "corpus_pipeline.py").unlink(missing_ok=True)
+    code = "import __spark_entry__ as e; from pyspark.sql import SparkSession; s = SparkSession.builder.master('local[2]').config('spark.ui.enabled', 'false').config('spark.sql.shuffle.partitions', '2').getOrCreate(); q = e.queries(); assert len(q) > 80 and not any(n.startswith('op') or n == 'pipeline' for n in q) and set(e.oracle_sql()) <= set(q); assert e.entry(s).count() == 4"
+    env = {**os.environ, "PYTHONPATH": str(tmp_path / "copy")}
+    done = subprocess.run([sys.executable, "-c", code], cwd=tmp_path / "copy", env=env, capture_output=True, text=True, timeout=300)
+    assert done.returncode == 0, done.stderr[-2000:]
+
+
 def test_nothing_else_imports_the_training_data_part():
     code = "import sys; import fragclosure.catalog, fragclosure.measures, fragclosure.streaming.maintenance; assert not any(m.startswith('fragclosure.llm') for m in sys.modules)"
     assert subprocess.run([sys.executable, "-c", code], capture_output=True).returncode == 0
