@@ -5,18 +5,24 @@ vocabulary files spans white space, so the ids of a text are the ids of its word
 
 1. One pass splits texts into blocks of about ``BLOCK_WORDS`` distinct words. A block keeps, for each document,
    the positions' word numbers, and deals its distinct words to hash buckets.
-2. A bucket sees every block's share of its words, so each distinct word of the corpus is encoded once.
+2. A bucket sees every block's share of its words, so each distinct word of the corpus is encoded once. Shares are
+   streamed: a task holds the bucket's distinct words, never all its rows.
 3. Ids go back to the blocks, and a co-grouped pass puts them in each position's place.
 
 What is shuffled are blocks of numbers and words, never a row for each occurrence; no word, however frequent, has
 more than one row a block. Memory is bounded by a block, a bucket or the longest document.
 
-Null texts count as empty and have no ids. Repeated rows are encoded each on its own. Other columns are ignored.
-An empty table gives an empty result. Ids must be integers.
+Decoding joins ids to pieces. ``decode`` does it with rows in Spark; ``digests``, which needs no rows of ids, joins
+each batch's distinct ids to the table of pieces and puts the pieces in their places.
+
+Null texts count as empty and have no ids. Repeated rows are encoded each on its own. Rows without a document id
+give no row. Other columns are ignored. An empty table gives an empty result. Ids must be integers.
 """
 
 from __future__ import annotations
 
+import functools
+import itertools
 import os
 from collections.abc import Callable, Iterator
 
@@ -25,10 +31,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import pack, ranges, unpack, written
+from .common import pack, ranges, shards_for, text_bytes, unpack, written
 
 BLOCK_WORDS = 260_000
-BUCKETS = 256
+BUCKETS, MOST_BUCKETS, BUCKET_BYTES = 256, 1 << 14, 64 << 20  # at least, at most, and the text for each
+KNOWN_WORDS = 4_000_000  # distinct words that a task holds before it starts anew
 CHUNK = 1000
 AT_ONCE = 300_000  # words
 
@@ -129,34 +136,67 @@ def encode_words(tokenizer, words: list[bytes]) -> tuple[np.ndarray, np.ndarray]
     return lengths, np.concatenate(ids) if ids else np.empty(0, np.int64)
 
 
-def _encode_bucket(tokenizer_json: str):
-    def run(table: pa.Table) -> pa.Table:
-        from tokenizers import Tokenizer
-
-        os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        if _encode_cache.get("json") != hash(tokenizer_json):
-            t = Tokenizer.from_str(tokenizer_json)
-            t.no_truncation()
-            t.no_padding()
-            _encode_cache.update(json=hash(tokenizer_json), tok=t)
-        words, rows = Numbers(), []
-        for body in table.column("body"):
-            w = unpack(body.as_py()).split(b"\n")
-            rows.append(np.fromiter(map(words.__getitem__, w), np.int64, len(w)))
-        lengths, ids = encode_words(_encode_cache["tok"], list(words))
-        starts = np.cumsum(lengths) - lengths
-        small = np.uint16 if not len(ids) or ids.max() < 65536 else np.uint32
-        return pa.table({
-            "block": table.column("block"),
-            "bucket": table.column("bucket"),
-            "lengths": pa.array([pack(planes(lengths[r], int(lengths[r].max(initial=0)))) for r in rows], pa.binary()),
-            "ids": pa.array([pack(np.dtype(small).itemsize.to_bytes(1, "little") + ids[ranges(starts[r], lengths[r])].astype(small).tobytes()) for r in rows], pa.binary()),
-        })
+def buckets_for(docs: DataFrame, text: str) -> int:
+    return min(MOST_BUCKETS, shards_for(text_bytes(docs, text), BUCKET_BYTES, BUCKETS))
 
-    return run
 
+class Encoded:
+    """Words met so far with their ids; new ones are encoded once, a share at a time."""
+
+    def __init__(self, tokenizer):
+        self.tokenizer, self.words = tokenizer, Numbers()
+        self.lengths, self.starts, self.ids, self.held = np.zeros(1024, np.int64), np.zeros(1024, np.int64), np.zeros(4096, np.uint32), 0
 
-_encode_cache: dict = {}
+    def numbers(self, words: list[bytes]) -> np.ndarray:
+        first = len(self.words)
+        out = np.fromiter(map(self.words.__getitem__, words), np.int64, len(words))
+        if len(self.words) > first:
+            new = list(itertools.islice(self.words, first, None)) if first else list(self.words)
+            lengths, ids = encode_words(self.tokenizer, new)
+            n, m = len(self.words), self.held + len(ids)
+            while len(self.lengths) < n:
+                self.lengths, self.starts = (np.concatenate((x, np.zeros(len(x), np.int64))) for x in (self.lengths, self.starts))
+            while len(self.ids) < m:
+                self.ids = np.concatenate((self.ids, np.zeros(len(self.ids), np.uint32)))
+            self.lengths[first:n], self.starts[first:n] = lengths, self.held + np.cumsum(lengths) - lengths
+            self.ids[self.held : m] = ids
+            self.held = m
+        return out
+
+
+@functools.lru_cache(maxsize=2)
+def _parsed(tokenizer_json: str):
+    """A worker parses a vocabulary once, not once a task."""
+    os.environ["TOKENIZERS_PARALLELISM"] = "false"
+    from tokenizers import Tokenizer
+
+    t = Tokenizer.from_str(tokenizer_json)
+    t.no_truncation()
+    t.no_padding()
+    return t
+
+
+def _encode_buckets(shared):
+    """Streams (bucket, block, body) sorted by bucket; each share's lengths and ids go out before the next comes."""
+    schema = pa.schema([("block", pa.int64()), ("bucket", pa.int32()), ("lengths", pa.binary()), ("ids", pa.binary())])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        tokenizer = _parsed(shared.value)
+        bucket, known = None, None
+        for b in batches:
+            rows = []
+            for own, block, body in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2), strict=True):
+                if own != bucket or len(known.words) > KNOWN_WORDS:
+                    bucket, known = own, Encoded(tokenizer)
+                r = known.numbers(unpack(body.as_py()).split(b"\n"))
+                lengths = known.lengths[r]
+                ids = known.ids[ranges(known.starts[r], lengths)]
+                small = np.uint16 if not len(ids) or ids.max() < 65536 else np.uint32
+                rows.append((block, bucket, pack(planes(lengths, int(lengths.max(initial=0)))), pack(np.dtype(small).itemsize.to_bytes(1, "little") + ids.astype(small).tobytes())))
+            if rows:
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), schema.types, strict=True)], schema=schema)
+
+    return run
 
 
 def _floats(raw: bytes) -> np.ndarray:
@@ -213,9 +253,10 @@ def place(finish: Callable[..., pa.Table], schema: pa.Schema, enrich: Callable |
     return run
 
 
-def blocks_table(cols: DataFrame, buckets: int = BUCKETS, block_words: int = BLOCK_WORDS, lower: bool = False, counted=None) -> DataFrame:
+def blocks_table(cols: DataFrame, buckets: int | None = None, block_words: int = BLOCK_WORDS, lower: bool = False, counted=None) -> DataFrame:
     """Blocks (kind 0) and their words by bucket (kind 1) of (id, text) rows, stored so that blocks lie together."""
     fields = "block long, bucket int, docs binary, counts binary, body binary, dealt binary"
+    buckets = buckets or buckets_for(cols, "t")
     return written(cols.mapInArrow(_blocks(buckets, block_words, lower, counted), f"kind int, {fields}"), ("kind",), bucketed="block")
 
 
@@ -253,16 +294,22 @@ def encode_spaced(data: bytes, words: list[bytes]) -> tuple[np.ndarray, np.ndarr
     return lengths, np.fromiter((i for x in own for i in x), np.int64, int(lengths.sum()))
 
 
-def encode_documents(docs: DataFrame, tokenizer_path: str, finish, schema: str, arrow_schema: pa.Schema, id_col: str = "doc_id", text_col: str = "text", buckets: int = BUCKETS, block_words: int = BLOCK_WORDS) -> DataFrame:
+def identified(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """(d, t) of the rows that have an id."""
+    return docs.where(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long").alias("d"), F.col(text_col).cast("string").alias("t"))
+
+
+def encode_documents(docs: DataFrame, tokenizer_path: str, finish, schema: str, arrow_schema: pa.Schema, id_col: str = "doc_id", text_col: str = "text", buckets: int | None = None, block_words: int = BLOCK_WORDS) -> DataFrame:
     """Encode every text and apply ``finish(doc ids, bounds, token ids)`` to each block.
 
     ``bounds[i]:bounds[i+1]`` are the ids of document ``i`` of the block. ``finish`` returns an Arrow table.
     """
     with open(tokenizer_path, encoding="utf-8") as f:
         vocabulary = f.read()
-    cols = docs.select(F.col(id_col).cast("long").alias("d"), F.col(text_col).cast("string").alias("t"))
-    table = blocks_table(cols, buckets, block_words)
-    ids = table.where("kind = 1").select("bucket", "block", "body").groupBy("bucket").applyInArrow(_encode_bucket(vocabulary), "block long, bucket int, lengths binary, ids binary")
+    shared = docs.sparkSession.sparkContext.broadcast(vocabulary)  # of the tokenizer's size
+    table = blocks_table(identified(docs, id_col, text_col), buckets, block_words)
+    words = table.where("kind = 1").select("bucket", "block", "body").repartition("bucket").sortWithinPartitions("bucket")
+    ids = words.mapInArrow(_encode_buckets(shared), "block long, bucket int, lengths binary, ids binary")
     placed = table.where("kind = 0").select("block", "docs", "counts", "body", "dealt").groupBy("block").cogroup(ids.groupBy("block"))
     return placed.applyInArrow(place(finish, arrow_schema), schema)
 
@@ -296,28 +343,37 @@ def decode(encoded: DataFrame, tokenizer_path: str, id_col: str = "doc_id", ids_
     return joined.groupBy("_row", id_col).agg(text.alias("decoded")).drop("_row")
 
 
+def join_pieces(ids: np.ndarray, vocabulary: pa.Table) -> pa.Array:
+    """Each id's piece and a space: the distinct ids are joined to ``vocabulary`` (id, piece) once, then dealt out."""
+    some, place = np.unique(ids, return_inverse=True)
+    joined = pa.table({"id": pa.array(some, pa.int64())}).join(vocabulary, "id", join_type="left outer", use_threads=False).sort_by("id")
+    return joined.column("piece").combine_chunks().take(pa.array(place))
+
+
 def digests(docs: DataFrame, tokenizer_path: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(id, n_tokens, ids_sha256, decoded_sha256) of every text; ids meet their pieces by an indexed join in the worker."""
+    """(id, n_tokens, ids_sha256, decoded_sha256) of every text."""
     import hashlib
 
     t = load_tokenizer(tokenizer_path)
-    by_id = {i: w for w, i in t.get_vocab(with_added_tokens=True).items()}
-    table = docs.sparkSession.sparkContext.broadcast([(by_id.get(i, "") + " ").encode() for i in range(max(by_id) + 1)])
+    rows = sorted((i, (w + " ").encode()) for w, i in t.get_vocab(with_added_tokens=True).items())
+    shared = docs.sparkSession.sparkContext.broadcast(pa.table({"id": pa.array([i for i, _ in rows], pa.int64()), "piece": pa.array([w for _, w in rows], pa.large_binary())}))
     schema = pa.schema([(id_col, pa.int64()), ("n_tokens", pa.int64()), ("ids_sha256", pa.string()), ("decoded_sha256", pa.string())])
-    cache = {}
 
     def finish(d, ends, ids):
-        if "p" not in cache:
-            cache["p"] = pa.array(table.value, pa.large_binary())
         first, second = [], []
-        for s, e in zip(ends[:-1], ends[1:], strict=True):
+        spelled = {}
+        for s, e in zip(ends[:-1].tolist(), ends[1:].tolist(), strict=True):
             own = np.ascontiguousarray(ids[s:e], "<u4")
             first.append(hashlib.sha256(own.tobytes()).hexdigest())
             h = hashlib.sha256()
-            for at in range(0, len(own), 1 << 20):
-                part = cache["p"].take(pa.array(own[at : at + (1 << 20)]))
-                data = memoryview(part.buffers()[2])[: int(np.frombuffer(part.buffers()[1], np.int64)[len(part)])]
-                h.update(data[:-1] if at + (1 << 20) >= len(own) else data)
+            for at in range(s, e, 1 << 20):  # a very long text goes in parts
+                to = min(e, at + (1 << 20))
+                if not spelled or to > spelled["to"]:
+                    spelled = {"from": at, "to": max(to, min(len(ids), at + (1 << 20)))}
+                    pieces = join_pieces(ids[at : spelled["to"]], shared.value)
+                    spelled["bounds"], spelled["bytes"] = np.frombuffer(pieces.buffers()[1], np.int64), memoryview(pieces.buffers()[2])
+                a, z = spelled["bounds"][at - spelled["from"]], spelled["bounds"][to - spelled["from"]]
+                h.update(spelled["bytes"][a : z - 1 if to == e else z])
             second.append(h.hexdigest())
         return pa.table([pa.array(d), pa.array(np.diff(ends)), pa.array(first), pa.array(second)], schema=schema)
 

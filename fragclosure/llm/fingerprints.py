@@ -20,11 +20,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import mix64, text_bytes
+from .common import mix64, text_bytes, written
 
 KMER, FUNCTIONS, PICKED = 8, 32, 2
 CHUNK = 2048
-PART_BYTES = 16 << 20
+PART_BYTES, MOST_PARTS = 16 << 20, 20_000  # a range is streamed, so more text than that only makes it longer
 _rng = np.random.default_rng(20240607)
 MULTIPLIERS = (_rng.integers(0, 1 << 63, FUNCTIONS, dtype=np.uint64) << np.uint64(1)) | np.uint64(1)
 _BASE = [np.uint64(pow(0x9E3779B97F4A7C15, j, 1 << 64)) for j in range(64)]
@@ -95,52 +95,70 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     return rows.mapInArrow(run, f"`{id_col}` {rows.schema[0].dataType.simpleString()}, n_chars long, fingerprint string")
 
 
+_RESULT = [("d", pa.int64()), ("n_chars", pa.int64()), ("edited_sha256", pa.string()), ("fingerprint", pa.string()), ("edited_fingerprint", pa.string()), ("near_edited", pa.float64()), ("near_next", pa.float64())]
+_RESULT_TYPE = "d long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double"
+
+
+def compared(doc: int, text: str, own: np.ndarray, following: str, next_sketch: np.ndarray) -> tuple:
+    """One document's row: its fingerprint against that of its edited text and of the document after it."""
+    cut = len(text) // 3
+    edited = text[: len(text) - cut] + following[:cut]
+    new = sketch(edited)
+    return doc, len(text), hashlib.sha256(edited.encode()).hexdigest(), spelled(own), spelled(new), likeness(own, new), likeness(own, next_sketch)
+
+
 def _walk(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Rows (part, extra, id, text) in order: pair each with the next of its part. The last one of a part is extra."""
-    before, out = None, []
+    """Rows (id, text) of a part in order: a row for each that has its next one here (edge 0), and the part's first
+    (edge 1) and last (edge 2) texts for the parts before and after it."""
+    from pyspark import TaskContext
+
+    part, before, out = TaskContext.get().partitionId(), None, []
+    schema = pa.schema([("part", pa.int32()), ("edge", pa.int32()), ("t", pa.string()), *_RESULT])
 
     def flush():
-        nonlocal out
-        done, out = out, []
-        return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*done, strict=True), (pa.int64(), pa.int64(), pa.string(), pa.string(), pa.string(), pa.float64(), pa.float64()), strict=True)], ["d", "n_chars", "edited_sha256", "fingerprint", "edited_fingerprint", "near_edited", "near_next"])
+        done, out[:] = list(out), []
+        return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*done, strict=True), schema.types, strict=True)], schema=schema)
 
     for b in batches:
-        for part, extra, doc, text in zip(*(b.column(i) for i in range(4)), strict=True):
-            part, extra, doc, text = part.as_py(), extra.as_py(), doc.as_py(), text.as_py() or ""
+        for doc, text in zip(b.column(0), b.column(1), strict=True):
+            doc, text = doc.as_py(), text.as_py() or ""
             own = sketch(text)
-            if before and before[0] == part:
-                _, old_doc, old, old_sketch = before
-                cut = len(old) // 3
-                edited = old[: len(old) - cut] + text[:cut]
-                new = sketch(edited)
-                out.append((old_doc, len(old), hashlib.sha256(edited.encode()).hexdigest(), spelled(old_sketch), spelled(new), likeness(old_sketch, new), likeness(old_sketch, own)))
-                if len(out) >= 2000:
-                    yield flush()
-            before = None if extra else (part, doc, text, own)
-    if out:
+            if before is None:
+                out.append((part, 1, text, doc, *[None] * 6))
+            else:
+                out.append((part, 0, None, *compared(*before, text, own)))
+            before = doc, text, own
+            if len(out) >= 2000:
+                yield flush()
+    if before is not None:
+        out.append((part, 2, before[1], before[0], *[None] * 6))
         yield flush()
 
 
+def _meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rows (id, text, next text) at the parts' edges."""
+    for b in batches:
+        if b.num_rows:
+            rows = [compared(d, t or "", sketch(t or ""), n or "", sketch(n or "")) for d, t, n in zip(*(b.column(i).to_pylist() for i in range(3)), strict=True)]
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, (_, t) in zip(zip(*rows, strict=True), _RESULT, strict=True)], [n for n, _ in _RESULT])
+
+
 def edit_study(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Fingerprints of each text and of its edited form, with likenesses to that form and to the next document.
 
-    Documents go down by id, the first follows the last. They are dealt to ranges of ids; the head of each range
-    is also sent to the range before it, so each text moves once and no range needs another.
+    Documents go down by id, the first follows the last. Spark deals them to sorted ranges and each task walks its
+    own; only the first and last text of a range go on to its neighbours, in a join of as many rows as ranges.
+    Rows without an id have no place in the order and give no row.
     """
-    rows = docs.select(F.col(id_col).cast("long").alias("d"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("t"))
+    rows = docs.where(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long").alias("d"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("t"))
     spark = docs.sparkSession
-    parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), text_bytes(rows, "t") // PART_BYTES + 1)
-    shares = [i / parts for i in range(1, parts)]
-    cuts = sorted(set(rows.agg(F.percentile_approx("d", shares, 20 * parts)).first()[0] or [])) if shares else []
-    # ids above the last cut come first; a binary search in the worker-free plan: how many cuts an id is above
-    part = F.lit(len(cuts)) - F.size(F.filter(F.array(*[F.lit(c).cast("long") for c in cuts]), lambda c: F.col("d") > c)) if cuts else F.lit(0)
-    dealt = rows.withColumn("part", part.cast("int"))
-    heads = {r.part: r.head for r in dealt.groupBy("part").agg(F.max("d").alias("head")).collect()}  # as many rows as ranges
-    order = sorted(heads)
-    sent = [(heads[p], order[i - 1]) for i, p in enumerate(order)]  # the first range's head goes to the last one
-    extra = spark.createDataFrame(sent, "d long, part int") if sent else spark.createDataFrame([], "d long, part int")
-    head_rows = rows.where(F.col("d").isin([h for h, _ in sent])).groupBy("d").agg(F.min("t").alias("t")).join(F.broadcast(extra), "d")
-    both = dealt.select("part", F.lit(False).alias("extra"), "d", "t").unionByName(head_rows.select("part", F.lit(True).alias("extra"), "d", "t"))
-    placed = both.repartition(parts, "part").sortWithinPartitions("part", "extra", F.col("d").desc(), "t")
-    out = placed.mapInArrow(_walk, "d long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double")
-    return out.withColumnRenamed("d", id_col)
+    parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), min(MOST_PARTS, text_bytes(rows, "t") // PART_BYTES + 1))
+    placed = rows.repartitionByRange(parts, F.col("d").desc()).sortWithinPartitions(F.col("d").desc(), "t")
+    walked = written(placed.mapInArrow(_walk, f"part int, edge int, t string, {_RESULT_TYPE}"))
+    done = walked.where("edge = 0").select(*[n for n, _ in _RESULT])
+    held = sorted(r.part for r in walked.where("edge = 1").select("part").collect())  # as many rows as ranges
+    after = spark.createDataFrame(list(zip(held, held[1:] + held[:1], strict=True)), "part int, after int")
+    last = walked.where("edge = 2").select("part", "d", "t").join(F.broadcast(after), "part")
+    first = walked.where("edge = 1").select(F.col("part").alias("after"), F.col("t").alias("n"))
+    met = last.join(first, "after").select("d", "t", "n").mapInArrow(_meet, _RESULT_TYPE)
+    return done.unionByName(met).withColumnRenamed("d", id_col)
