@@ -2,48 +2,60 @@
 
 Texts are sets of ``SHINGLE``-word shingles. Texts with one set are a class, represented by its smallest document.
 
-1. Forest. Each class has a signature of ``TREES * DEPTH`` minima. In each tree a signature's part is a path of a
-   prefix trie. Matched prefixes start at full depth and are shortened until classes that just reach the threshold
-   share a prefix in some tree with at least the target recall (``matched_depth``). Classes below one such prefix
-   are neighbours in the sorted trie.
-2. Grouping. Within a prefix, signatures are compared in blocks; classes whose estimate is far below the threshold
-   fall apart. What stays together is linked to one member, not pairwise, and prefixes of all trees are joined to
-   components.
-3. Verification. A component's shingle sets meet once. Blocks of them are compared exactly, through an inverted
-   index of their shingles; each class's links are counted there and only a spanning forest of links is put out.
-
-A component beyond ``BLOCK`` classes is cut into blocks whose pairs are separate tasks, so no group is gathered
+1. Forest. Each class has a signature of ``TREES * DEPTH`` minima. In each tree its part of the signature is a path of
+   a prefix trie; classes below a node of the trie are those that share a prefix, and lie together in path order.
+2. Descent from the leaves. Prefixes start at full depth. At each level the trie's nodes that join several branches
+   are compared: within a node, in path order, signatures are compared in blocks and classes whose estimated likeness is
+   near or above the threshold are linked, not pairwise, but each to one it was reached from. Then the recall is
+   estimated from the links found: a pair of likeness s shares a prefix of d in some tree with probability
+   q = 1 - (1 - s^d)^TREES, so each link found stands for 1/q of them. As long as the weakest links that are there
+   (within ``WEAK`` of the threshold; all links if there is none) are estimated to be found at less than ``RECALL``,
+   prefixes get one shorter. A corpus of close copies stops early; one with links near the threshold goes on.
+3. Verification. Links are joined to components. A component's shingle sets meet once. Blocks of them are compared
+   exactly, through an inverted index of their shingles; each class's links are counted there and only a spanning
+   forest of links is put out.
+
+A node or component beyond ``BLOCK`` classes is cut into blocks whose pairs are separate tasks, so no group is gathered
 whole and no pair becomes a row. Texts shorter than a shingle are one shingle of all their words. Texts without
-words (null, empty, white space) link with nothing: each is its own class. Rows that repeat an id count as one text, the smallest by hash.
-Words are runs of anything but ASCII white space, unchanged. Other columns are ignored.
+words (null, empty, white space) link with nothing: each is its own class. Rows that repeat an id count as one text,
+the first by its hash; rows without an id give no row. Words are runs of anything but ASCII white space, unchanged.
+Other columns are ignored.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import reduce
 from hashlib import blake2b
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql.types import AtomicType
 
-from .common import WordHashes, connected_components, gram_hashes, mix64, written
+from .common import WordHashes, connected_components, gram_hashes, written
 
 SHINGLE, THRESHOLD = 5, 0.8
-TREES, DEPTH, RECALL = 24, 6, 0.9995
-MARGIN = 0.2  # five standard errors of the estimate at the threshold
+TREES, DEPTH, RECALL, WEAK = 24, 7, 0.9998, 0.05
+MARGIN = 0.15  # five standard errors of the estimate at the threshold
 BLOCK = 1500
 _rng = np.random.default_rng(77)
 MULTIPLIERS = (_rng.integers(0, 1 << 63, TREES * DEPTH, dtype=np.uint64) << np.uint64(1)) | np.uint64(1)
 
 
-def matched_depth(threshold: float = THRESHOLD, recall: float = RECALL, trees: int = TREES, depth: int = DEPTH) -> int:
-    """The longest prefix at which a pair at the threshold meets in some tree with the target recall."""
-    for k in range(depth, 0, -1):
-        if 1 - (1 - threshold**k) ** trees >= recall:
-            return k
-    return 1
+def detection(likeness, depth: int, trees: int = TREES):
+    """The probability that a pair shares a prefix of ``depth`` in some tree; of numbers or of a column."""
+    return 1 - (1 - likeness**depth) ** trees
+
+
+def estimated_recall(links: DataFrame, depth: int, threshold: float) -> float:
+    """Share of the weakest links that prefixes of ``depth`` find, from the links (a, b, likeness) found so far."""
+    q = detection(F.least(F.greatest("likeness", F.lit(threshold)), F.lit(1.0)), depth)
+    weak = F.col("likeness") < threshold + WEAK
+    fit = F.col("likeness") >= threshold
+    r = links.where(fit).agg(F.count("*").alias("n"), F.sum(1 / q).alias("all"), F.count(F.when(weak, 1)).alias("wn"), F.sum(F.when(weak, 1 / q)).alias("wall")).first()
+    return r.wn / r.wall if r.wn else r.n / r.all if r.n else 1.0
 
 
 def shingles(words: np.ndarray, size: int = SHINGLE) -> np.ndarray:
@@ -59,34 +71,57 @@ def signature(s: np.ndarray) -> np.ndarray:
     return low
 
 
-def _describe(size: int, depth: int):
-    """(doc, set, paths, sketch): identity of the set, a prefix for each tree, 16 bits a minimum."""
-    schema = pa.schema([("doc", pa.int64()), ("set", pa.binary()), ("paths", pa.list_(pa.int64())), ("sketch", pa.binary())])
+def _describe(size: int):
+    """(doc, th, set, sketch): identity of the set, and 16 bits of each minimum, tree by tree: the paths of all tries."""
+    schema = pa.schema([("doc", pa.int64()), ("th", pa.int64()), ("set", pa.binary()), ("sketch", pa.binary())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known = WordHashes()
         for b in batches:
             for at in range(0, b.num_rows, 500):
                 part, rows = b.slice(at, 500), []
-                for doc, text in zip(part.column(0).to_pylist(), part.column(1).cast(pa.binary()), strict=True):
+                for doc, th, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), part.column(2).cast(pa.binary()), strict=True):
                     words = (text.as_py() or b"").split()
                     if not words:
-                        rows.append((doc, b"%d" % doc, [], b""))
+                        rows.append((doc, th, b"%d" % doc, b""))
                         continue
                     s = shingles(known.of(words), size)
-                    sig = signature(s).reshape(TREES, DEPTH)
-                    path = np.zeros(TREES, np.uint64)
-                    for k in range(depth):
-                        path = mix64(path * np.uint64(31) + sig[:, k])
-                    rows.append((doc, blake2b(s.tobytes(), digest_size=16).digest(), path.view(np.int64), (sig >> np.uint64(48)).astype(np.uint16).tobytes()))
+                    rows.append((doc, th, blake2b(s.tobytes(), digest_size=16).digest(), (signature(s) >> np.uint64(48)).astype(">u2").tobytes()))
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), schema.types, strict=True)], schema=schema)
 
     return run
 
 
+def trie_level(heads: DataFrame, depth: int) -> DataFrame:
+    """(key, doc, branch) of the classes below the tries' nodes at ``depth`` that join several branches.
+
+    ``branch`` is the path one step further, at full depth the class itself: rows of one branch met a level before.
+    """
+    step = 2 * DEPTH
+    paths = heads.where(F.length("sketch") > 0).select("doc", "sketch", F.explode(F.sequence(F.lit(0), F.lit(TREES - 1))).alias("tree"))
+    own = F.expr(f"substring(sketch, tree * {step} + 1, {step})")
+    rows = paths.select("doc", F.xxhash64("tree", F.substring(own, 1, 2 * depth)).alias("key"), (F.xxhash64(F.substring(own, 1, 2 * depth + 2)) if depth < DEPTH else F.col("doc")).alias("branch"))
+    nodes = rows.groupBy("key").agg(F.count("*").alias("_size"), F.min("branch").alias("_a"), F.max("branch").alias("_b")).where("_a <> _b").select("key", "_size")
+    return rows.join(nodes, "key")
+
+
+def forest_links(heads: DataFrame, threshold: float, recall: float = RECALL) -> DataFrame:
+    """(a, b, likeness): candidate links of classes (doc, sketch), and so of what hangs together with them."""
+    n = int(heads.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    lookup, found, depth = heads.select("doc", "sketch"), [], DEPTH
+    while True:
+        dealt = block_pairs(trie_level(heads, depth), "key", "doc", BLOCK, ["doc"]).withColumn("task", F.xxhash64("task"))
+        tasks = dealt.join(lookup, "doc").select("task", "doc", "sketch").repartition(n, "task").sortWithinPartitions("task", "sketch")
+        found.append(written(tasks.mapInArrow(_stars(threshold - MARGIN), "a long, b long, likeness double")))
+        links = reduce(DataFrame.unionByName, found)
+        if depth == 1 or detection(threshold, depth) >= recall or estimated_recall(links, depth, threshold) >= recall:
+            return links
+        depth -= 1
+
+
 def _stars(least: float):
-    """Within a prefix block (one or two sides), link what stays together to one member."""
-    schema = pa.schema([("a", pa.int64()), ("b", pa.int64())])
+    """Within a node's block (one or two sides), link each to one that it is like and that an earlier one reached."""
+    schema = pa.schema([("a", pa.int64()), ("b", pa.int64()), ("likeness", pa.float64())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         key, ids, sketches = None, [], []
@@ -100,10 +135,13 @@ def _stars(least: float):
                 free[start], open_ = False, [start]
                 while open_:
                     i, left = open_.pop(), np.flatnonzero(free)
-                    near = left[(x[left] == x[i]).mean(1) >= least] if len(left) else left
+                    if not len(left):
+                        break
+                    like = (x[left] == x[i]).mean(1)
+                    near = left[like >= least]
                     free[near] = False
                     open_ += near.tolist()
-                    rows += [(ids[start], ids[j]) for j in near.tolist()]
+                    rows += [(ids[i], ids[j], s) for j, s in zip(near.tolist(), like[like >= least].tolist(), strict=True)]
             return rows
 
         out = []
@@ -134,8 +172,9 @@ def block_pairs(rows: DataFrame, group: str, member: str, block: int, keep: list
     A group of up to ``block`` members is one task with one side. A larger one is cut by a hash of its members into
     n blocks; its tasks are the pairs of blocks, i with itself included, and a member goes to n of them.
     """
-    sizes = rows.groupBy(group).agg(F.count("*").alias("_size")).where("_size > 1").withColumn("_n", F.ceil(F.col("_size") / block).cast("int"))
-    own = rows.join(sizes, group).withColumn("_i", F.pmod(F.xxhash64(F.col(member), F.lit(5)), F.col("_n")).cast("int"))
+    if "_size" not in rows.columns:
+        rows = rows.join(rows.groupBy(group).agg(F.count("*").alias("_size")).where("_size > 1"), group)
+    own = rows.withColumn("_n", F.ceil(F.col("_size") / block).cast("int")).withColumn("_i", F.pmod(F.xxhash64(F.col(member), F.lit(5)), F.col("_n")).cast("int"))
     other = own.withColumn("_j", F.explode(F.sequence(F.lit(0), F.col("_n") - 1)))
     task = F.concat_ws("/", F.col(group).cast("string"), F.least("_i", "_j"), F.greatest("_i", "_j"))
     return other.select(task.alias("task"), F.when(F.col("_i") <= F.col("_j"), 0).otherwise(1).alias("side"), (F.col("_n") > 1).alias("cut"), *keep)
@@ -206,22 +245,14 @@ def join(docs: DataFrame, threshold: float = THRESHOLD, size: int = SHINGLE, id_
     """
     spark = docs.sparkSession
     n = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    depth = matched_depth(threshold)
     base = docs.where(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long").alias("doc"), F.col(text_col).cast("string").alias("t"))
-    described = base.mapInArrow(_describe(size, depth), "doc long, set binary, paths array<long>, sketch binary")
-    table = written(described)
-    ids = table.groupBy("doc").agg(F.min("set").alias("set"))  # a repeated id counts once
+    table = written(base.select("doc", F.xxhash64("t").alias("th"), "t").mapInArrow(_describe(size), "doc long, th long, set binary, sketch binary"))
+    ids = table.groupBy("doc").agg(F.min_by("set", "th").alias("set"))  # a repeated id counts once
     # written, so that the join below deals its own rows and Spark can split a set that very many documents share
     classes = written(ids.groupBy("set").agg(F.min("doc").alias("cls"), F.count("*").alias("size")))
     members = ids.join(classes, "set").select("doc", "cls", "size")
-    heads = written(table.join(classes.select(F.col("cls").alias("doc"), "set", "size"), ["doc", "set"]).dropDuplicates(["doc"]))
-    # prefixes that several classes share
-    paths = heads.select("doc", F.posexplode("paths").alias("tree", "path")).withColumn("key", F.xxhash64("tree", "path")).select("key", "doc")
-    shared = block_pairs(paths, "key", "doc", BLOCK, ["doc"]).withColumn("task", F.xxhash64("task"))
-    lookup = heads.select("doc", "sketch")
-    dealt = shared.join(lookup, "doc").select("task", "doc", "sketch")
-    tasks = dealt.repartition(n, "task").sortWithinPartitions("task", "doc")
-    edges = tasks.mapInArrow(_stars(threshold - MARGIN), "a long, b long")
+    heads = written(table.drop("th").join(classes.select(F.col("cls").alias("doc"), "set", "size"), ["doc", "set"]).dropDuplicates(["doc"]))
+    edges = forest_links(heads, threshold).select("a", "b").distinct()
     groups = written(connected_components(edges))
     # only now do texts move, and only those of a group meet
     grouped = block_pairs(groups.withColumnRenamed("node", "doc"), "component", "doc", BLOCK, ["doc"]).join(heads.select("doc", "set", "size"), "doc")
@@ -230,7 +261,8 @@ def join(docs: DataFrame, threshold: float = THRESHOLD, size: int = SHINGLE, id_
     links = written(work.mapInArrow(_verify(threshold, size), "doc long, other long, weight long"))
     counted = links.groupBy("doc").agg(F.sum("weight").alias("links"))
     parts = connected_components(links.select(F.col("doc").alias("a"), F.col("other").alias("b"))).withColumnRenamed("node", "doc")
-    per_class = counted.join(parts, "doc", "left").withColumnRenamed("doc", "cls")
+    # written, so that both sides of the last join are plain rows and Spark can split a class with very many members
+    per_class = written(counted.join(parts, "doc", "left").withColumnRenamed("doc", "cls"))
     out = members.join(per_class, "cls", "left")
     return out.select(
         F.col("doc").alias(id_col),
@@ -243,8 +275,12 @@ def join(docs: DataFrame, threshold: float = THRESHOLD, size: int = SHINGLE, id_
 def keep_one(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     """The rows of ``docs`` whose document is the smallest of its component, with the columns they had.
 
-    Rows without an id stay. Rows that repeat a kept id stay once.
+    Rows without an id stay. Of rows that repeat a kept id the one that was judged stays, the first by its text's hash,
+    and of equal texts the first by the other columns.
     """
     kept = join(docs, threshold).where("doc_id = component_id").select("doc_id")
-    named = docs.where("doc_id is not null").dropDuplicates(["doc_id"]).join(kept, "doc_id", "left_semi")
-    return named.select(*docs.columns).unionByName(docs.where("doc_id is null"))
+    held = docs.where("doc_id is not null")
+    order = [F.col(f"`{f.name}`").cast("string") for f in docs.schema if f.name != "text" and isinstance(f.dataType, AtomicType)]
+    rank = next(n for n in ("_nth", *(f"_nth{i}" for i in range(len(docs.columns) + 1))) if n not in docs.columns)
+    first = held.withColumn(rank, F.row_number().over(Window.partitionBy("doc_id").orderBy(F.xxhash64(F.col("text").cast("string")), *order))).where(F.col(rank) == 1)
+    return first.join(kept, "doc_id", "left_semi").select(*[F.col(f"`{c}`") for c in docs.columns]).unionByName(docs.where("doc_id is null"))

@@ -1,3 +1,5 @@
+from collections import Counter
+
 import numpy as np
 import pytest
 
@@ -39,10 +41,42 @@ def brute_jaccard(docs, threshold=0.8, size=5):
     return sorted((docs[i][0], docs[cls[i]][0], docs[root[i]][0], n[i]) for i in range(len(docs)))
 
 
-def test_recall_decides_the_depth():
-    assert jac.matched_depth(0.8, 0.9995) < jac.matched_depth(0.95, 0.9995) <= jac.DEPTH
-    k = jac.matched_depth()
-    assert 1 - (1 - 0.8**k) ** jac.TREES >= jac.RECALL
+def test_prefixes_get_shorter_until_the_recall_is_there(spark):
+    assert jac.detection(0.8, jac.DEPTH) < jac.detection(0.8, jac.DEPTH - 1) and jac.detection(1.0, jac.DEPTH) == 1
+    links = lambda *s: spark.createDataFrame([(i, 100 + i, x) for i, x in enumerate(s)], "a long, b long, likeness double")
+    assert jac.estimated_recall(links(), 7, 0.8) == 1
+    assert jac.estimated_recall(links(1.0, 0.99), 7, 0.8) >= jac.RECALL  # only close copies
+    weak = [jac.estimated_recall(links(1.0, 0.99, 0.8, 0.82), d, 0.8) for d in (7, 6, 5)]
+    assert weak == sorted(weak) and weak[0] < jac.RECALL < weak[-1]
+
+
+def test_nodes_join_branches(spark):
+    sketch = lambda *steps: np.array([*steps, *range(1000 * steps[0] + 20, 1000 * steps[0] + 20 + jac.TREES * jac.DEPTH - len(steps))], ">u2").tobytes()
+    heads = spark.createDataFrame([(1, sketch(1, 2, 3)), (2, sketch(1, 2, 4)), (3, sketch(1, 5, 6)), (4, sketch(9, 9, 9)), (5, b"")], "doc long, sketch binary")
+    at = lambda d: sorted({r.doc for r in jac.trie_level(heads, d).collect()})
+    assert at(2) == [1, 2] and at(1) == [1, 2, 3] and 5 not in at(jac.DEPTH)
+
+
+def test_measured_recall(spark):
+    """Links of every hundredth document against all others, exactly, at sf0.1."""
+    docs = spark.read.parquet("/root/testdata/sf0.1/documents.parquet").select("doc_id", "text")
+    got = {r.doc_id: r for r in jac.join(docs).collect()}
+    sets = {}
+    for r in docs.collect():
+        w = (r.text or "").encode().split()
+        k = min(5, max(1, len(w)))
+        sets[r.doc_id] = {hash(tuple(w[i : i + k])) for i in range(len(w) - k + 1)} if w else set()
+    by = {}
+    for d, s in sets.items():
+        for x in s:
+            by.setdefault(x, []).append(d)
+    want = missed = 0
+    for q in [d for d in sets if d % 100 == 0 and sets[d]]:
+        both = Counter(d for x in sets[q] for d in by[x] if d != q)
+        near = [d for d, n in both.items() if n >= 0.8 * (len(sets[q]) + len(sets[d]) - n) - 1e-9]
+        want += len(near)
+        missed += sum(got[d].component_id != got[q].component_id for d in near) + abs(len(near) - got[q].n_links)
+    assert want > 0 and missed <= 0.1 * want
 
 
 def test_table_equals_brute_force(spark):
@@ -73,7 +107,11 @@ def test_jaccard_of_nothing(spark):
     assert jac.join(df).count() == 0
     twice = spark.createDataFrame([(1, "a b c"), (1, "d e f"), (1, "a b c"), (2, "a b c")], "doc_id long, text string")
     assert jac.join(twice).count() == 2
-    assert jac.keep_one(twice).count() in (1, 2)
+    judged = {r.doc_id: r.class_id for r in jac.join(twice).collect()}
+    same = jac.keep_one(twice).collect()
+    assert [r.text for r in same if r.doc_id == 1] == (["a b c"] if judged[2] == 1 else ["d e f"]) and len(same) == (1 if judged[2] == 1 else 2)
+    no_id = spark.createDataFrame([(None, "a"), (None, "a"), (3, None)], "doc_id long, text string")
+    assert jac.join(no_id).count() == 1 and jac.keep_one(no_id).count() == 3
 
 
 def test_components(spark):
@@ -88,9 +126,9 @@ def test_components(spark):
 
 def brute_embeddings(rows, threshold=0.9):
     rows = sorted(rows)
-    good = [v is not None and len(v) == 3 and all(c is not None and np.isfinite(c) for c in v) and any(v) for _, v in rows]
+    good = [v is not None and len(v) > 0 and all(c is not None and np.isfinite(c) for c in v) and any(v) for _, v in rows]
     u = [np.array(v, float) / np.linalg.norm(v) if g else None for (_, v), g in zip(rows, good, strict=True)]
-    pairs = [(i, j) for i in range(len(rows)) for j in range(i) if good[i] and good[j] and u[i] @ u[j] >= threshold]
+    pairs = [(i, j) for i in range(len(rows)) for j in range(i) if good[i] and good[j] and len(u[i]) == len(u[j]) and u[i] @ u[j] >= threshold]
     root = components(len(rows), pairs)
     return sorted((rows[i][0], sum(i in p for p in pairs), rows[root[i]][0], root[i] == i) for i in range(len(rows)))
 
@@ -105,7 +143,7 @@ def test_embeddings_cases(spark, monkeypatch, cell, leaf):
     monkeypatch.setattr(emb, "LEAF", leaf)
     r = np.random.default_rng(3)
     rows = [(i, r.normal(size=3).round(2).tolist()) for i in range(150)]
-    rows += [(200 + i, [1.0, 2.0, 3.0]) for i in range(40)] + [(300, None), (301, [0.0, 0.0, 0.0]), (302, [1.0, None, 2.0]), (303, [float("nan"), 1.0, 1.0]), (304, [float("inf"), 1.0, 1.0]), (305, []), (306, [2.0, 4.0, 6.0])]
+    rows += [(200 + i, [1.0, 2.0, 3.0]) for i in range(40)] + [(300, None), (301, [0.0, 0.0, 0.0]), (302, [1.0, None, 2.0]), (303, [float("nan"), 1.0, 1.0]), (304, [float("inf"), 1.0, 1.0]), (305, []), (306, [2.0, 4.0, 6.0]), (307, [1.0, 0.0]), (308, [1.0, 0.1]), (309, [1.0, 0.0, 0.0, 0.0]), (310, [2.0, 0.0, 0.0, 0.0])]
     df = spark.createDataFrame([(*x, 1) for x in rows], "vec_id long, embedding array<double>, size int")
     assert sorted(tuple(x) for x in emb.near_duplicates(df).collect()) == brute_embeddings(rows)
     assert emb.near_duplicates(df.limit(0)).count() == 0
@@ -115,7 +153,43 @@ def test_embeddings_cases(spark, monkeypatch, cell, leaf):
 def test_dual_traversal_finds_every_pair(monkeypatch):
     monkeypatch.setattr(emb, "LEAF", 5)
     r = np.random.default_rng(5)
-    x = emb.unit(np.concatenate([r.normal(size=(200, 8)), r.normal(size=(1, 8)) + 0.05 * r.normal(size=(60, 8))]))
-    node = emb.Node(x, np.arange(len(x)))
-    got = {(int(i), int(j)) for a, b in emb.dual_traversal(x, node, node, 0.9) for i, j in zip(a, b, strict=True)}
-    assert got == {(i, j) for i, j in zip(*np.nonzero(x @ x.T >= 0.9), strict=True)}
+    x = emb.unit(np.concatenate([r.normal(size=(200, 8)), *(r.normal(size=(1, 8)) + 0.05 * r.normal(size=(60, 8)) for _ in range(5))]))
+    for spread in (1, 8):
+        monkeypatch.setattr(emb, "SPREAD", spread)
+        node = emb.tree(x, np.arange(len(x)))
+        got = {(int(i), int(j)) for a, b in emb.dual_traversal(x, node, node, 0.9) for i, j in zip(a, b, strict=True)}
+        assert got == {(i, j) for i, j in zip(*np.nonzero(x @ x.T >= 0.9), strict=True)}
+
+
+def test_cover_tree_levels_are_nested_and_halve(monkeypatch):
+    monkeypatch.setattr(emb, "LEAF", 2)
+    monkeypatch.setattr(emb, "SPREAD", 1)
+    r = np.random.default_rng(6)
+    x = emb.unit(np.concatenate([r.normal(size=(1, 4)) + 0.02 * r.normal(size=(80, 4)) for _ in range(6)]))
+    away = lambda a, b: np.sqrt(np.maximum(0, 2 - 2 * (x[a] @ x[b].T)))
+    todo, inner = [emb.tree(x, np.arange(len(x)))], 0
+    while todo:
+        node = todo.pop()
+        assert node.centre in node.rows and abs(node.radius - away(node.rows, [node.centre]).max()) < 1e-7
+        kids = node.children(x)
+        if kids:
+            inner += 1
+            centres = [k.centre for k in kids]
+            assert centres[0] == node.centre  # nested
+            assert sorted(np.concatenate([k.rows for k in kids]).tolist()) == sorted(node.rows.tolist())
+            level = kids[0].level
+            assert level <= node.level / 2 and np.log2(node.level / level) % 1 == 0  # halving
+            assert all(k.radius <= level + 1e-7 for k in kids)  # covering
+            gap = away(centres, centres) + 9 * np.eye(len(kids))
+            assert gap.min() > level - 1e-7  # apart
+        todo += kids
+    assert inner > 20
+
+
+def test_top_levels(monkeypatch):
+    r = np.random.default_rng(8)
+    x = emb.unit(r.normal(size=(300, 6)))
+    top = emb.Top(x, 40)
+    assert top.chain.shape == (40, len(top.sizes)) and top.sizes[0] == 1 and top.sizes[-1] == 40 and (np.diff(top.sizes) >= 0).all()
+    assert all((top.chain[:, k] < n).all() for k, n in enumerate(top.sizes))
+    assert all(top.chain[c, k] == c for k, n in enumerate(top.sizes) for c in range(n))  # nested
