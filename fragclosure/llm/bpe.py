@@ -22,7 +22,6 @@ give no row. Other columns are ignored. An empty table gives an empty result. Id
 from __future__ import annotations
 
 import functools
-import itertools
 import os
 from collections.abc import Callable, Iterator
 
@@ -51,8 +50,15 @@ def load_tokenizer(path: str):
 
 
 class Numbers(dict):
+    """Words to their numbers by first use; ``order`` lists them."""
+
+    def __init__(self):
+        super().__init__()
+        self.order: list[bytes] = []
+
     def __missing__(self, word: bytes) -> int:
-        n = self[word] = len(self)
+        n = self[word] = len(self.order)
+        self.order.append(word)
         return n
 
 
@@ -84,7 +90,7 @@ def _blocks(buckets: int, block_words: int, lower: bool = False, counted: Callab
             by_use = np.argsort(-np.bincount(all_, minlength=len(words)), kind="stable")  # frequent words get small numbers
             rank = np.empty(len(words), np.int64)
             rank[by_use] = np.arange(len(words))
-            w = list(words)
+            w = words.order
             w = [w[i] for i in by_use.tolist()]
             at = (np.fromiter(map(xxhash.xxh3_64_intdigest, w), np.uint64, len(w)) % np.uint64(buckets)).astype(np.int32)
             order = np.argsort(at, kind="stable")
@@ -151,8 +157,7 @@ class Encoded:
         first = len(self.words)
         out = np.fromiter(map(self.words.__getitem__, words), np.int64, len(words))
         if len(self.words) > first:
-            new = list(itertools.islice(self.words, first, None)) if first else list(self.words)
-            lengths, ids = encode_words(self.tokenizer, new)
+            lengths, ids = encode_words(self.tokenizer, self.words.order[first:])
             n, m = len(self.words), self.held + len(ids)
             while len(self.lengths) < n:
                 self.lengths, self.starts = (np.concatenate((x, np.zeros(len(x), np.int64))) for x in (self.lengths, self.starts))
@@ -203,11 +208,12 @@ def _floats(raw: bytes) -> np.ndarray:
     return np.ascontiguousarray(np.frombuffer(raw, np.uint8).reshape(4, -1).T).view(np.float32).reshape(2, -1)
 
 
-def place(finish: Callable[..., pa.Table], schema: pa.Schema, enrich: Callable | None = None):
+def place(finish: Callable[..., pa.Table], schema: pa.Schema, enrich: Callable | None = None, whole: Callable | None = None):
     """Put ids in each position's place and call ``finish``; where answers carry ``uses``, with each word's too.
 
     ``enrich(lengths, starts, ids)`` sees a block's distinct words once, and their ``mix`` where answers carry it; its arrays, some for ids and some for words,
-    go to their positions in the same way.
+    go to their positions in the same way. With ``whole``, a block's results are passed to it in order, and it makes the
+    table.
     """
 
     def run(left: pa.Table, right: pa.Table) -> pa.Table:
@@ -248,6 +254,8 @@ def place(finish: Callable[..., pa.Table], schema: pa.Schema, enrich: Callable |
                     more += ([v[places] for v in of_ids], [v[c] for v in of_words])
                 out.append(finish(docs[first:last], bounds_, ids, *more))
                 first = last
+        if whole:
+            return whole(out)
         return pa.concat_tables(out).cast(schema) if out else schema.empty_table()
 
     return run

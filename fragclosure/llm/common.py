@@ -91,6 +91,28 @@ def unpack(blob: bytes, dtype=None):
     return raw if dtype is None else np.frombuffer(raw, dtype)
 
 
+def summed(rows: DataFrame, dtype: str, at_most: int = 16) -> np.ndarray | None:
+    """The sum of a column of packed arrays of one length: by task, then by fewer tasks, and ``at_most`` of them here."""
+
+    def add(batches):
+        total = None
+        for b in batches:
+            for x in b.column(0):
+                own = unpack(x.as_py(), dtype)
+                total = own.copy() if total is None else np.add(total, own, out=total)
+        if total is not None:
+            yield pa.RecordBatch.from_arrays([pa.array([pack(total)], pa.binary())], ["packed"])
+
+    out = rows.mapInArrow(add, "packed binary")
+    for n in (max(at_most, int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))), at_most):
+        out = out.repartition(n).mapInArrow(add, "packed binary")
+    total = None
+    for r in out.toLocalIterator():
+        own = unpack(r.packed, dtype)
+        total = own.copy() if total is None else total + own
+    return total
+
+
 def mix64(x: np.ndarray) -> np.ndarray:
     """A bijective scrambling of unsigned 64-bit integers."""
     x = x.astype(np.uint64, copy=True)

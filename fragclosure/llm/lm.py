@@ -7,22 +7,25 @@ a mask for what comes later. Inside a word the prediction is mixed, by interpola
 training words do after the same last id and after the same beginning; whatever they leave goes to the attention's
 prediction. All probabilities at a place add up to one.
 
-Learning. Documents whose crc32 of the id as text leaves 0 by 10 are held out. Counts of words and of subword ids
-come from all other documents, through the distinct-word table: a word's count is summed where its ids are made.
-What follows inside words is counted over all training words: a bucket's pairs of a context and what follows go to
-the context's shard, which answers each bucket. Classes are clusters of ids by their
-neighbours, and the attention's weights are fitted by Adam in numpy, on at most ``SAMPLE_DOCS`` training documents
-chosen by a hash (a documented bound on the classifier of classes).
+Learning. Documents whose crc32 of the id as text leaves 0 by 10 are held out. Everything else is learned from all
+other documents, whole. Counts of words and of subword ids come through the distinct-word table: a word's count is
+summed where its ids are made. What follows inside words is counted over all training words: a bucket's pairs of a
+context and what follows go to the context's shard, which answers each bucket. Classes are clusters of ids by their
+neighbours, summed over all training ids. The attention's weights start from a short fit on ``START_DOCS`` documents;
+then every block of documents fits them further on all its training windows, each once, and the mean of the blocks'
+weights, by windows, is the model (local gradient descent, averaged). Sums go through a tree of tasks.
 
 Base. The sum over words and the end of log10((c + 0.1) / (N + 0.1 (V + 1))).
 
 Words are runs of anything but ASCII white space with A-Z lower-cased. Null texts are empty: one end, nothing else.
 Without training documents all counts are 0 and the model knows nothing, but scores are finite. Repeated rows are
-scored each on its own; other columns are ignored; an empty table gives an empty result.
+scored each on its own; rows without an id give no row; other columns are ignored; an empty table gives an empty
+result.
 """
 
 from __future__ import annotations
 
+import copy
 import zlib
 
 import numpy as np
@@ -31,10 +34,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import bpe
-from .common import fresh, mix64, pack, ranges, shards_for, unpack, written
+from .common import fresh, mix64, pack, ranges, shards_for, summed, unpack, written
 
 WINDOW, OVERLAP, WIDTH, CLASSES, SLOTS = 32, 6, 12, 64, 2048
-SAMPLE_DOCS, SAMPLE_IDS, STEPS, BATCH = 512, 600_000, 600, 64
+START_DOCS, STEPS, BATCH, LOCAL_BATCH, LOCAL_RATE = 512, 400, 64, 128, 0.004
+NEIGHBOURS = 8  # numbers that stand for an id on either side of another
 HOLD = 10
 DISCOUNTS = (0.7, 0.4)  # after the same beginning, after the same last id
 SHARD_BYTES = 4 << 20  # compressed bytes of blocks' words, for each shard of contexts
@@ -58,21 +62,35 @@ class Attention:
             "embed": draw(n, d), "place": draw(WINDOW, d), "query": draw(d, d, scale=d**-0.5), "key": draw(d, d, scale=d**-0.5), "value": draw(d, d, scale=d**-0.5),
             "out": draw(d, classes), "bias": np.zeros((classes, classes), np.float32),
         }
+        self.both = np.stack((np.ones(classes), self.starts), 1).astype(np.float32)
+        self.eye = np.eye(classes, dtype=np.float32)
         self.mask = np.where(np.tril(np.ones((WINDOW, WINDOW), bool)), 0, -60).astype(np.float32)
 
+    def flat(self) -> np.ndarray:
+        """All weights in a row."""
+        return np.concatenate([w.ravel() for w in self.p.values()]).astype(np.float64)
+
+    def unflat(self, x: np.ndarray) -> None:
+        at = 0
+        for k, w in self.p.items():
+            self.p[k] = x[at : at + w.size].reshape(w.shape).astype(np.float32)
+            at += w.size
+
     def forward(self, ids: np.ndarray) -> tuple:
-        """Logits of the next class at each place of windows (n, WINDOW)."""
-        p = self.p
-        slot, group = self.slot[ids], self.group[ids]
-        x = p["embed"][slot] + p["place"]
-        q, k, v = x @ p["query"], x @ p["key"], x @ p["value"]
-        s = q @ k.transpose(0, 2, 1)
-        s *= WIDTH**-0.5
+        """Logits of the next class at each place of windows (n, WINDOW); a row for each place."""
+        p, n = self.p, len(ids)
+        slot, group = self.slot[ids].ravel(), self.group[ids].ravel()
+        x = p["embed"][slot]
+        x.reshape(n, WINDOW, WIDTH)[...] += p["place"]
+        q, k, v = (y.reshape(n, WINDOW, WIDTH) for y in np.split(x @ np.concatenate((p["query"] * np.float32(WIDTH**-0.5), p["key"], p["value"]), 1), 3, axis=1))
+        s = np.matmul(q, k.transpose(0, 2, 1))
         np.clip(s, -30, 30, out=s)
         s += self.mask
         np.exp(s, out=s)
         s /= s.sum(2, keepdims=True)
-        h = np.tanh(x + s @ v)
+        h = np.matmul(s, v).reshape(-1, WIDTH)
+        h += x
+        np.tanh(h, out=h)
         logits = h @ p["out"]
         logits += p["bias"][group]
         return logits, (slot, group, x, q, k, v, s, h)
@@ -81,44 +99,59 @@ class Attention:
         """ln P(class of target) and ln P(any class that begins a word) at each place."""
         logits, _ = self.forward(ids)
         np.clip(logits, -60, 60, out=logits)
-        picked = np.take_along_axis(logits, self.group[targets][..., None], 2)[..., 0]
+        want = self.group[targets].ravel()
+        picked = logits[np.arange(len(want)), want]
         np.exp(logits, out=logits)
-        total = np.log(logits.sum(2))
-        return picked - total, np.log(logits @ self.starts.astype(np.float32)) - total
-
-    def gradients(self, ids: np.ndarray, targets: np.ndarray, live: np.ndarray) -> tuple[float, dict]:
-        """Mean loss over live places and its gradients."""
-        p = self.p
-        logits, (slot, group, x, q, k, v, s, h) = self.forward(ids)
-        logits -= logits.max(2, keepdims=True)
-        prob = np.exp(logits)
-        prob /= prob.sum(2, keepdims=True)
-        want = self.group[targets][..., None]
-        n = max(1, int(live.sum()))
-        loss = -np.log(np.maximum(np.take_along_axis(prob, want, 2)[..., 0], 1e-12))[live].sum() / n
-        np.put_along_axis(prob, want, np.take_along_axis(prob, want, 2) - 1, 2)
-        g = prob * (live[..., None] / np.float32(n))
-        flat = lambda a: a.reshape(-1, a.shape[-1])
-        out = {"out": flat(h).T @ flat(g), "bias": np.zeros_like(p["bias"])}
-        np.add.at(out["bias"], group.ravel(), flat(g))
-        gh = (g @ p["out"].T) * (1 - h * h)
-        gs = gh @ v.transpose(0, 2, 1)
-        gs = s * (gs - (gs * s).sum(2, keepdims=True)) * np.float32(WIDTH**-0.5)
-        gq, gk, gv = gs @ k, gs.transpose(0, 2, 1) @ q, s.transpose(0, 2, 1) @ gh
+        total, start = np.log(logits @ self.both).T
+        return (picked - total).reshape(ids.shape), (start - total).reshape(ids.shape)
+
+    def gradients(self, ids: np.ndarray, targets: np.ndarray, live: np.ndarray, loss: bool = True) -> tuple[float, dict]:
+        """Mean loss over live places (if asked for) and its gradients."""
+        p, n_windows = self.p, len(ids)
+        g, (slot, group, x, q, k, v, s, h) = self.forward(ids)
+        np.clip(g, -60, 60, out=g)
+        np.exp(g, out=g)
+        on = live.ravel()
+        want, rows, n = self.group[targets].ravel(), np.arange(len(on)), max(1, int(on.sum()))
+        total = g.sum(1)
+        value = float(np.log(total[on] / g[rows, want][on]).sum() / n) if loss else 0.0
+        g *= (on / (n * total)).astype(np.float32)[:, None]  # now the gradient by the logits
+        g[rows, want] -= on / np.float32(n)
+        out = {"out": h.T @ g, "bias": self.eye[group].T @ g}
+        gh = g @ p["out"].T
+        gh *= 1 - h * h
+        gh3 = gh.reshape(n_windows, WINDOW, WIDTH)
+        gs = np.matmul(gh3, v.transpose(0, 2, 1))
+        gs -= (gs * s).sum(2, keepdims=True)
+        gs *= s
+        scale = np.float32(WIDTH**-0.5)
+        gq, gk, gv = np.matmul(gs, k).reshape(-1, WIDTH), np.matmul(gs.transpose(0, 2, 1), q).reshape(-1, WIDTH), np.matmul(s.transpose(0, 2, 1), gh3).reshape(-1, WIDTH)
+        gq *= scale  # q came out scaled, so the gradient by k is already
         for name, d in (("query", gq), ("key", gk), ("value", gv)):
-            out[name] = flat(x).T @ flat(d)
+            out[name] = x.T @ d
         gx = gh + gq @ p["query"].T + gk @ p["key"].T + gv @ p["value"].T
-        out["place"], out["embed"] = gx.sum(0), np.zeros_like(p["embed"])
-        np.add.at(out["embed"], slot.ravel(), flat(gx))
-        return float(loss), out
+        out["place"] = gx.reshape(n_windows, WINDOW, WIDTH).sum(0)
+        some, back = np.unique(slot, return_inverse=True)
+        sums = np.bincount((back[:, None] * WIDTH + np.arange(WIDTH)).ravel(), gx.ravel(), len(some) * WIDTH)
+        out["embed"] = np.zeros_like(p["embed"])
+        out["embed"][some] = sums.reshape(-1, WIDTH)
+        return value, out
 
     def fit(self, windows: tuple[np.ndarray, np.ndarray, np.ndarray], steps: int = STEPS, rate: float = 0.02) -> list[float]:
-        """Adam over shuffled batches of windows; returns the losses."""
-        r, losses = np.random.default_rng(11), []
+        """Adam over batches of windows drawn at random; returns the losses."""
+        r = np.random.default_rng(11)
+        return self._adam(windows, [r.integers(0, len(windows[0]), BATCH) for _ in range(steps)], rate, True)
+
+    def fit_once(self, windows: tuple[np.ndarray, np.ndarray, np.ndarray], seed: int, rate: float = LOCAL_RATE) -> None:
+        """Adam over all windows, each once, in random order."""
+        order = np.random.default_rng(seed).permutation(len(windows[0]))
+        self._adam(windows, [order[at : at + LOCAL_BATCH] for at in range(0, len(order), LOCAL_BATCH)], rate, False)
+
+    def _adam(self, windows: tuple, batches: list[np.ndarray], rate: float, watch: bool) -> list[float]:
+        losses, steps = [], len(batches)
         m = {k: (np.zeros_like(w), np.zeros_like(w)) for k, w in self.p.items()}
-        for step in range(1, steps + 1):
-            at = r.integers(0, len(windows[0]), BATCH)
-            loss, grad = self.gradients(*(w[at] for w in windows))
+        for step, at in enumerate(batches, 1):
+            loss, grad = self.gradients(*(w[at] for w in windows), loss=watch)
             losses.append(loss)
             now = rate * min(1, step / 20) * (1 - step / (steps + 1))
             for k, g in grad.items():
@@ -129,12 +162,12 @@ class Attention:
         return losses
 
 
-def windows_of(sizes: np.ndarray, ids: np.ndarray, end: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+def windows_of(sizes: np.ndarray, ids: np.ndarray, end: int, overlap: int = OVERLAP) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """Windows over documents of ``sizes`` ids each, end marks included, that lie one after another in ``ids``.
 
     Inputs, targets, targets' places in ``ids``, live places and each window's document. Each id is live once.
     """
-    step = WINDOW - OVERLAP
+    step = WINDOW - overlap
     count = 1 + np.maximum(0, -(-(sizes - WINDOW) // step))
     doc = np.repeat(np.arange(len(sizes)), count)
     first = ranges(np.zeros(len(sizes), np.int64), count) * step
@@ -143,7 +176,7 @@ def windows_of(sizes: np.ndarray, ids: np.ndarray, end: int) -> tuple[np.ndarray
     at = np.where(place < size, begin + place, 0)
     padded = ids if len(ids) else np.array([end])
     inputs = np.where((place > 0) & (place < size), padded[np.maximum(at - 1, 0)], end)
-    live = (place < size) & ((first[:, None] == 0) | (np.arange(WINDOW) >= OVERLAP))
+    live = (place < size) & ((first[:, None] == 0) | (np.arange(WINDOW) >= overlap))
     return inputs, padded[at], at, live, doc
 
 
@@ -226,26 +259,33 @@ class WordTables:
         return placed_mix(lengths, np.cumsum(lengths) - lengths, *mixed(*levels))
 
 
-def cluster_ids(ids: np.ndarray, vocabulary: int, counts: np.ndarray, begins: np.ndarray, classes: int = CLASSES) -> np.ndarray:
-    """A class for each id, from the ids before and after it in a sample; half the classes for ids that begin words."""
-    r = np.random.default_rng(3)
-    sign = r.standard_normal((vocabulary, 24)).astype(np.float32)
-    near = np.zeros((vocabulary, 48), np.float32)
-    for at in range(0, len(ids) - 1, 50_000):
-        a, b = ids[at : at + 50_000], ids[at + 1 : at + 50_001]
-        np.add.at(near[:, :24], b, sign[a[: len(b)]])
-        np.add.at(near[:, 24:], a[: len(b)], sign[b])
-    seen = np.bincount(ids, minlength=vocabulary)
-    x = near / (np.sqrt((near * near).sum(1, keepdims=True)) + 1e-6)
-    out, half = np.zeros(vocabulary, np.int64), classes // 2
+def signs(vocabulary: int) -> np.ndarray:
+    """What stands for each id beside another one."""
+    return np.random.default_rng(3).standard_normal((vocabulary, NEIGHBOURS)).astype(np.float32)
+
+
+def neighbours(ids: np.ndarray, sign: np.ndarray) -> np.ndarray:
+    """For each id of the vocabulary the sums of what stands before and after it in ``ids``: (ids, 2 NEIGHBOURS)."""
+    a, b, n = ids[:-1], ids[1:], len(sign)
+    before = [np.bincount(b, sign[a, k], n) for k in range(NEIGHBOURS)]
+    after = [np.bincount(a, sign[b, k], n) for k in range(NEIGHBOURS)]
+    return np.stack(before + after, 1)
+
+
+def cluster_ids(near: np.ndarray, counts: np.ndarray, begins: np.ndarray, classes: int = CLASSES) -> np.ndarray:
+    """A class for each id, from its neighbours' sums; half the classes for ids that begin words."""
+    half = classes // 2
+    x = (near / (np.sqrt((near * near).sum(1, keepdims=True)) + 1e-6)).astype(np.float32)
+    out = np.zeros(len(counts), np.int64)
     for side, base in ((begins, 0), (~begins, half)):
-        often = np.flatnonzero((seen >= 5) & side)
+        often = np.flatnonzero((counts >= 5) & side)
         if len(often) < half:
             own = np.flatnonzero(side)
             out[own] = base + np.argsort(np.argsort(-counts[own], kind="stable"), kind="stable") % half
             continue
-        weight = np.sqrt(seen[often])
-        centres = x[often[np.argsort(-seen[often], kind="stable")[:half]]].copy()
+        often = often[np.argsort(-counts[often], kind="stable")]
+        weight = np.sqrt(counts[often])
+        centres = x[often[:half]].copy()
         for _ in range(12):
             group = (x[often] @ centres.T).argmax(1)
             for c in range(half):
@@ -254,7 +294,7 @@ def cluster_ids(ids: np.ndarray, vocabulary: int, counts: np.ndarray, begins: np
                     mean = (x[often][own] * weight[own, None]).sum(0)
                     centres[c] = mean / (np.sqrt((mean * mean).sum()) + 1e-6)
         own = (x @ centres.T).argmax(1)
-        own[seen < 1] = half - 1
+        own[counts < 1] = half - 1  # no training text holds them
         out[side] = base + own[side]
     return out
 
@@ -273,7 +313,7 @@ def _bucket(vocabulary_file: bytes, vocabulary: int, shards: int):
         uses = np.zeros(len(words), np.int64)
         for r, c in zip(numbers, table.column("counts"), strict=True):
             uses[r] += bpe.unplaned(unpack(c.as_py()))
-        lengths, ids = bpe.encode_spaced(vocabulary_file, list(words))
+        lengths, ids = bpe.encode_spaced(vocabulary_file, words.order)
         bucket = table.column("bucket")[0].as_py()
         plain = lambda x: pack(bpe.planes(x, int(x.max(initial=0))))
         rows = [(0, b, bucket, -1, plain(r), None, None) for b, r in zip(table.column("block").to_pylist(), numbers, strict=True)]
@@ -350,26 +390,33 @@ def score(docs: DataFrame, vocabulary_file: str, id_col: str = "doc_id", text_co
     spark = docs.sparkSession
     vocabulary = bpe.spaced_size(vocabulary_file) + 1  # and the end
     end = vocabulary - 1
-    cols = docs.select(F.col(id_col).cast("long").alias("d"), F.col(text_col).cast("string").alias("t"))
+    cols = bpe.identified(docs, id_col, text_col)
     train = cols.where(F.crc32(F.col("d").cast("string").cast("binary")) % HOLD != 0)
     n_docs = train.count()
     with open(vocabulary_file, "rb") as f:
-        shared = spark.sparkContext.broadcast(f.read())
+        data = f.read()
+    shared = spark.sparkContext.broadcast(data)
     table = bpe.blocks_table(cols, lower=True, counted=lambda d: not held_out(d))
     own = table.where("kind = 1").select("bucket", "block", "counts", "body")
     shards = shards_for(own.agg(F.sum(F.length("body"))).first()[0] or 0, SHARD_BYTES)
     words = written(own.groupBy("bucket").applyInArrow(_bucket_of(shared, vocabulary, shards), "kind int, block long, bucket int, shard int, x binary, y binary, z binary"), ("kind",))
     following = words.where("kind = 2").select("bucket", "shard", "x", "y", "z").groupBy("shard").applyInArrow(_shares(shards), "bucket int, shard int, share binary, left binary")
     sides = fresh(words.where("kind in (0, 1)").select("kind", "block", "bucket", "x", "y", "z")).groupBy("bucket").cogroup(fresh(following).groupBy("bucket"))
-    answers = sides.applyInArrow(_mixtures(shards), "block long, bucket int, lengths binary, ids binary, uses binary, mix binary")
-    sums = np.zeros(vocabulary + 2, np.int64)
-    for r in words.where("kind = 3").select("z").toLocalIterator():  # one row a bucket
-        sums += unpack(r.z, np.int64)
-    distinct, n, counts = int(sums[0]) + (n_docs > 0), int(sums[1]) + n_docs, sums[2:]
+    # read three times, block by block: to find classes, to fit, to score
+    n = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    answers = written(sides.applyInArrow(_mixtures(shards), "block long, bucket int, lengths binary, ids binary, uses binary, mix binary").repartition(n, "block"), bucketed="block")
+    blocks = table.where("kind = 0").select("block", "docs", "counts", "body", "dealt")
+
+    def each_block(finish, schema, fields, columns=("lengths", "ids"), enrich=None, whole=None):
+        both = fresh(blocks).groupBy("block").cogroup(fresh(answers.select("block", "bucket", *columns)).groupBy("block"))
+        return both.applyInArrow(bpe.place(finish, schema, enrich, whole), fields)
+
+    sums = summed(words.where("kind = 3").select("z"), "int64")
+    sums = np.zeros(vocabulary + 2, np.int64) if sums is None else sums
+    distinct, n, counts = int(sums[0]) + (n_docs > 0), int(sums[1]) + n_docs, sums[2:].copy()
     counts[end] = n_docs
-    sample = [bytes(r.t).lower() for r in train.where("t is not null").orderBy(F.xxhash64("d", F.lit(9)), "d").limit(SAMPLE_DOCS).select(F.col("t").cast("binary").alias("t")).collect()]
-    model, inner = learn(sample, vocabulary_file, vocabulary, counts)
-    parts = spark.sparkContext.broadcast((model, inner))
+    model, inner = learn(spark, train, each_block, data, vocabulary, counts, n_docs)
+    parts = spark.sparkContext.broadcast((model, inner))  # of the vocabulary's size
     below = np.log10(n + 0.1 * (distinct + 1)) if n or distinct else -1.0
     schema = pa.schema([(id_col, pa.int64()), ("held_out", pa.bool_()), ("n_tokens", pa.int64()), ("n_known", pa.int64()), ("train_tokens", pa.int64()), ("base_score", pa.float64()), ("score", pa.float64())])
 
@@ -414,9 +461,8 @@ def score(docs: DataFrame, vocabulary_file: str, id_col: str = "doc_id", text_co
         base = np.diff(sums) + (np.log10(n_docs + 0.1) - below)
         return pa.table([pa.array(d), pa.array([held_out(x) for x in d.tolist()]), pa.array(np.diff(word_ends) + 1), pa.array(np.diff(known) + int(n_docs > 0)), pa.array(np.full(len(d), n)), pa.array(base), pa.array(total / np.log(10))], schema=schema)
 
-    placed = table.where("kind = 0").select("block", "docs", "counts", "body", "dealt").groupBy("block").cogroup(answers.groupBy("block"))
     fields = f"`{id_col}` long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
-    return placed.applyInArrow(bpe.place(finish, schema, enrich), fields)
+    return each_block(finish, schema, fields, ("lengths", "ids", "uses", "mix"), enrich)
 
 
 def _bucket_of(shared, vocabulary: int, shards: int):
@@ -426,20 +472,38 @@ def _bucket_of(shared, vocabulary: int, shards: int):
     return run
 
 
-def learn(sample: list[bytes], vocabulary_file: str, vocabulary: int, counts: np.ndarray) -> tuple[Attention, np.ndarray]:
-    """The fitted attention, and ln of each id's share of its class, from all training counts."""
-    end, held, docs = vocabulary - 1, 0, []
-    with open(vocabulary_file, "rb") as f:
-        data = f.read()
+def _training_ids(d: np.ndarray, ends: np.ndarray, ids: np.ndarray, end: int) -> tuple[np.ndarray, np.ndarray]:
+    """Sizes and ids of the training documents among ``d``, each with its end mark."""
+    own = np.array([not held_out(x) for x in d.tolist()], bool)
+    sizes = np.diff(ends)
+    keep = np.repeat(own, sizes)
+    sizes = sizes[own] + 1
+    out = np.full(int(sizes.sum()), end, np.int64)
+    place = np.ones(len(out), bool)
+    place[np.cumsum(sizes) - 1] = False
+    out[place] = ids[keep]
+    return sizes, out
+
+
+_PACKED = pa.schema([("packed", pa.binary())])
+
+
+def learn(spark, train: DataFrame, each_block, data: bytes, vocabulary: int, counts: np.ndarray, n_docs: int) -> tuple[Attention, np.ndarray]:
+    """The attention fitted on all training documents, and ln of each id's share of its class."""
+    end = vocabulary - 1
     begins = bpe.begins_word(data, vocabulary)
-    for text in sample:
-        _, ids = bpe.encode_spaced(data, text.split())
-        docs.append(np.append(ids, end))
-        held += len(ids)
-        if held > SAMPLE_IDS:
-            break
-    joined = np.concatenate(docs).astype(np.int64) if docs else np.array([end])
-    group = cluster_ids(joined, vocabulary, counts, begins)
+
+    def near(d, ends, ids):
+        _, own = _training_ids(d, ends, ids, end)
+        return neighbours(np.concatenate(([end], own)), signs(vocabulary)) if len(own) else None
+
+    def add(found: list) -> pa.Table:
+        found = [x for x in found if x is not None]
+        return pa.table({"packed": pa.array([pack(sum(found).astype(np.float32))], pa.binary())}) if found else _PACKED.empty_table()
+
+    sums = summed(each_block(near, _PACKED, "packed binary", whole=add), "float32") if n_docs else None
+    sums = np.zeros((vocabulary, 2 * NEIGHBOURS)) if sums is None else sums.reshape(vocabulary, -1)
+    group = cluster_ids(sums, counts, begins)
     group[end] = CLASSES  # the end is a class of its own
     rank = np.argsort(np.argsort(-counts, kind="stable"), kind="stable")
     slot = np.where(rank < SLOTS, rank, SLOTS + group)
@@ -447,8 +511,32 @@ def learn(sample: list[bytes], vocabulary_file: str, vocabulary: int, counts: np
     starts = np.arange(CLASSES + 1) < CLASSES // 2
     starts[CLASSES] = True
     model = Attention(slot, group, CLASSES + 1, starts)
-    if docs:
-        inputs, targets, _, live, _ = windows_of(np.array([len(x) for x in docs], np.int64), joined, end)
-        model.fit((inputs, targets, live))
     smooth = counts + 0.1
-    return model, (np.log(smooth) - np.log(np.bincount(group, smooth, CLASSES + 1))[group]).astype(np.float32)
+    inner = (np.log(smooth) - np.log(np.bincount(group, smooth, CLASSES + 1))[group]).astype(np.float32)
+    if not n_docs:
+        return model, inner
+    first = train.where("t is not null").orderBy(F.xxhash64("d", F.lit(9)), "d").limit(START_DOCS).select(F.col("t").cast("binary").alias("t")).collect()
+    texts = [np.append(bpe.encode_spaced(data, bytes(r.t).lower().split())[1], end) for r in first]
+    if texts:
+        inputs, targets, _, live, _ = windows_of(np.array([len(x) for x in texts], np.int64), np.concatenate(texts), end)
+        model.fit((inputs, targets, live))
+    begun = spark.sparkContext.broadcast(model)
+
+    def windows(d, ends, ids):
+        sizes, own = _training_ids(d, ends, ids, end)
+        inputs, targets, _, live, _ = windows_of(sizes, own, end, 0)
+        return inputs.astype(np.uint16 if vocabulary < 65536 else np.int32), targets.astype(np.uint16 if vocabulary < 65536 else np.int32), live
+
+    def further(found: list) -> pa.Table:
+        """A block's weights times its windows, and how many these are."""
+        own = tuple(np.concatenate(x) for x in zip(*found, strict=True)) if found else ([],)
+        if not len(own[0]):
+            return _PACKED.empty_table()
+        local = copy.deepcopy(begun.value)
+        local.fit_once(own, seed=len(own[0]))
+        return pa.table({"packed": pa.array([pack(np.append(local.flat() * len(own[0]), len(own[0])))], pa.binary())})
+
+    total = summed(each_block(windows, _PACKED, "packed binary", whole=further), "float64")
+    if total is not None:
+        model.unflat(total[:-1] / total[-1])
+    return model, inner

@@ -37,7 +37,7 @@ from pyspark.sql import functions as F
 from .bpe import encode_documents
 from .common import written
 
-RANGES = 16  # of sizes, swept side by side
+RANGES = 16  # of a round's sizes, swept side by side
 
 
 def token_pieces(docs: DataFrame, tokenizer_path: str, capacity: int = 2048, end_id: int = 0, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -142,12 +142,12 @@ def _batch(moves, over, gaps, opened) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True) if rows else [[]] * 6, _RUNS.types, strict=True)], schema=_RUNS)
 
 
-def _sweep_ranges(capacity: int, ranges: int):
-    """A task's ranges of sizes, each swept on its own."""
+def _sweep_ranges(capacity: int, high: int, ranges: int):
+    """A task's ranges of sizes, each swept on its own; ``ranges`` of them up to ``high``."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table = _gathered(batches)  # a few runs for each size
-        at = pc.divide(pc.multiply(table.column("size"), ranges), capacity + 1)
+        at = pc.divide(pc.multiply(table.column("size"), ranges), high + 1)
         for r in pc.unique(at).to_pylist():
             own = table.filter(pc.equal(at, r))
             yield _batch(*sweep(_runs(own, DOCUMENTS), _runs(own, GAPS), capacity, None))
@@ -182,8 +182,8 @@ def rounds(documents: DataFrame, capacity: int, ranges: int = RANGES) -> DataFra
     while high:
         low = high // 2
         both = waiting.where((F.col("size") > low) & (F.col("size") <= high)).unionByName(kept.where(F.col("kind") != MOVES))
-        dealt = both.withColumn("range", F.expr(f"size * {ranges} div {capacity + 1}")).repartition(ranges, "range").drop("range")
-        swept = dealt.mapInArrow(_sweep_ranges(capacity, ranges), fields)
+        dealt = both.withColumn("range", F.expr(f"size * {ranges} div {high + 1}")).repartition(ranges, "range").drop("range")
+        swept = dealt.mapInArrow(_sweep_ranges(capacity, high, ranges), fields)
         kept = written(swept.repartition(1).mapInArrow(_resolve(capacity), fields))
         moves.append(kept.where(F.col("kind") == MOVES))
         high = low

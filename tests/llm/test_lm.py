@@ -91,6 +91,7 @@ def test_later_ids_do_not_matter_and_probabilities_add_up():
     changed = ids.copy()
     changed[:, 20:] = 1
     b, _ = m.forward(changed)
+    a, b = (x.reshape(2, lm.WINDOW, -1) for x in (a, b))
     assert np.allclose(a[:, :20], b[:, :20], atol=1e-5)
     first = {int(g): i for i, g in enumerate(m.group)}
     total = sum(np.exp(m.log_probabilities(ids, np.full_like(ids, i))[0]) for i in first.values())
@@ -113,6 +114,72 @@ def test_table(spark):
     assert all(np.isfinite(r.score) and r.score < 0 for r in rows)
 
 
+def plain_score(text, model, inner, tables, data, end):
+    """log10 of a text's probability, place by place, without windows' batches or blocks."""
+    seq, mix, before = [], [], None
+    for w in (text or "").encode().lower().split():
+        n, ids = bpe.encode_spaced(data, [w])
+        a, b, last_a, last_b = tables.mix(n, ids)
+        for k, i in enumerate(ids.tolist()):
+            seq.append(i)
+            mix.append((True, *(before or (1.0, 0.0))) if k == 0 else (False, a[k], b[k]))
+        before = last_a[0], last_b[0]
+    seq.append(end)
+    mix.append((True, *(before or (1.0, 0.0))))
+    p, total, step = model.p, 0.0, lm.WINDOW - lm.OVERLAP
+    for t, (begins, a, b) in enumerate(mix):
+        first = 0 if t < lm.WINDOW else -(-(t - lm.WINDOW + 1) // step) * step
+        seen = [end if k == 0 else seq[k - 1] for k in range(first, t + 1)]
+        x = np.array([p["embed"][model.slot[i]] + p["place"][k] for k, i in enumerate(seen)], np.float64)
+        query = x[-1] @ p["query"]
+        weight = np.exp([query @ (y @ p["key"]) / lm.WIDTH**0.5 for y in x])
+        h = np.tanh(x[-1] + sum(w * (y @ p["value"]) for w, y in zip(weight / weight.sum(), x, strict=True)))
+        logits = h @ p["out"] + p["bias"][model.group[seen[-1]]]
+        prob = np.exp(logits) / np.exp(logits).sum()
+        own = prob[model.group[seq[t]]] * np.exp(inner[seq[t]])
+        total += np.log10((a / prob[model.starts].sum() + b) * own if begins else a + b * own)
+    return total
+
+
+def test_scores_equal_plain_ones(spark, monkeypatch):
+    """Every document's score against a place-by-place version with the learned weights and one table of all words."""
+    kept, learn = {}, lm.learn
+    monkeypatch.setattr(lm, "learn", lambda *a: kept.setdefault("model", learn(*a)))
+    docs = [(r.doc_id, r.text) for r in spark.read.parquet(f"{SF}/documents.parquet").limit(120).collect()] + [(100_000, None), (100_001, "Ünï x " * 30)]
+    got = {r.doc_id: r.score for r in lm.score(spark.createDataFrame(docs, "doc_id long, text string"), vocabulary(SPACED_BPE)).collect()}
+    with open(vocabulary(SPACED_BPE), "rb") as f:
+        data = f.read()
+    used = Counter()
+    for d, t in docs:
+        for w in (t or "").encode().lower().split():
+            used[w] += not lm.held_out(d)
+    n, ids = bpe.encode_spaced(data, list(used))
+    tables = lm.WordTables(n, ids, np.array(list(used.values())))
+    short = [(d, t) for d, t in docs if len(t or "") < 1500][:15]
+    assert len(short) > 5
+    for d, t in short:
+        assert got[d] == pytest.approx(plain_score(t, *kept["model"], tables, data, bpe.spaced_size(vocabulary(SPACED_BPE))), rel=2e-3, abs=1e-3)
+
+
+def test_blocks_go_on_from_the_start():
+    m, r = _model()
+    ids = (np.cumsum(r.integers(1, 3, (300, lm.WINDOW + 1)), 1)) % 29
+    windows = ids[:, :-1], ids[:, 1:], np.ones((300, lm.WINDOW), bool)
+    loss = lambda x: x.gradients(*windows)[0]
+    first = loss(m)
+    m.fit(windows, steps=60)
+    second = loss(m)
+    local = []
+    for k in range(3):
+        other = lm.Attention(m.slot, m.group, m.classes)
+        other.unflat(m.flat())
+        assert loss(other) == pytest.approx(second, rel=1e-4)
+        other.fit_once(tuple(w[k * 100 : k * 100 + 100] for w in windows), k)
+        local.append(other.flat())
+    m.unflat(np.mean(local, 0))
+    assert loss(m) < second < first
+
+
 def test_held_out_documents_score_above_the_base(spark):
     held = [r for r in op8_lm(spark, "/root/testdata/sf0.1").collect() if r.held_out]
     assert len(held) > 500
