@@ -12,14 +12,14 @@ from pyspark.sql import functions as F
 
 from . import measures
 from .functions import columns as C
-from .functions.algebra import BOM, BOOLEAN, BOTTLENECK, MINCOST
+from .functions.algebra import BOOLEAN, BOTTLENECK, MINCOST
 from .operators import closure as cl
 from .operators import relational as rel
 from .operators.complement import border_nodes, complement, complement_bruteforce, complement_size, excursions
-from .operators.ds import ds_batch, ds_bill_of_material, ds_central, ds_connection, ds_min_cost, ds_paths, ds_query, ds_reachable, first_hit, local_between
+from .operators.ds import ds_batch, ds_bill_of_material, ds_central, ds_connection, ds_min_cost, ds_paths, ds_reachable, first_hit, local_between
 from .operators.fragmentation import cap_border, check_locality, design_from_column, disconnection_sets, fragment_stats, fragmented, is_separator, validate
 from .operators.updates import Maintained, MaintainedSums, apply_batch, apply_updates, classify_batch, side_effects
-from .plans.chooser import choose_engine, run_chosen
+from .plans.chooser import choose_engine, chosen_engines, run_chosen
 from .plans.topology import fragmentation_graph
 from .sources import graphs
 from .sources.graphs import NETWORKS, RELATIONS, random_relation
@@ -223,12 +223,13 @@ def closure_index_maintained(spark, sf):
 
 
 # --- fragments -----------------------------------------------------------------------------------------------
-def net(spark, sf, name: str, scope: str = "same_ds"):
+def net(spark, sf, name: str, scope: str | None = None):
     view, starts, ends = NETWORKS[name]
     return fragmented(view.df(spark, sf), scope), cl.in_nodes(spark, starts), cl.in_nodes(spark, ends)
 
 
 NET8, S8, T8 = NETWORKS["net8"]
+_HELD8 = f"SELECT frag, src AS node FROM ({NET8.text()}) x UNION SELECT frag, dst FROM ({NET8.text()}) y"
 REGION, RING = graphs.region_network(), graphs.region_network(cyclic=True)
 
 
@@ -237,7 +238,13 @@ def fragment_sizes(spark, sf):
     return fragment_stats(net(spark, sf, "net8")[0]).select("frag", "arcs", "nodes", "average")
 
 
-@query("fragment_diameters")
+_HOPS8 = f"""WITH RECURSIVE v AS ({NET8.text()}), b(frag, src, dst, val) USING KEY (frag, src, dst) AS (SELECT frag, src, dst, 1 FROM v WHERE src <> dst
+UNION SELECT n.frag, n.src, n.dst, n.val FROM (SELECT b.frag, b.src, v.dst, min(b.val + 1) AS val FROM b JOIN v ON b.frag = v.frag AND b.dst = v.src WHERE b.src <> v.dst GROUP BY b.frag, b.src, v.dst) n
+LEFT JOIN recurring.b o ON o.frag = n.frag AND o.src = n.src AND o.dst = n.dst WHERE o.val IS NULL OR n.val < o.val)"""
+_STATS8 = f"""{_HOPS8}, h AS (SELECT frag, src AS node FROM v UNION SELECT frag, dst FROM v), c AS (SELECT frag, count(*) AS nodes FROM h GROUP BY frag), r AS (SELECT frag, count(*) AS arcs FROM v GROUP BY frag), d AS (SELECT frag, max(val)::BIGINT AS diameter FROM b GROUP BY frag)"""
+
+
+@query("fragment_diameters", f"{_STATS8} SELECT r.frag, arcs, nodes, arcs / nodes::DOUBLE AS average, arcs / (SELECT avg(arcs) FROM r) AS balance, diameter FROM r JOIN c USING (frag) LEFT JOIN d USING (frag)")
 def fragment_diameters(spark, sf):
     return fragment_stats(net(spark, sf, "net8")[0], seeds=None)
 
@@ -267,19 +274,30 @@ def requirements_dense(spark, sf):
     return validate(fg).agg((F.sum("shared_elsewhere") > 0).alias("overlaps"))
 
 
-@query("route_1_8", "SELECT * FROM (VALUES (0, 1), (1, 2), (2, 4), (3, 6), (4, 8)) r(step, frag)")
+def _routes_sql(view: graphs.View, start: int, end: int) -> str:
+    """All simple routes between two fragments, by recursion over the borders that the view's rows have."""
+    return f"""WITH RECURSIVE l AS (SELECT DISTINCT fi, fj FROM ({borders_of(view)}) b), n AS (SELECT fi AS x, fj AS y FROM l UNION SELECT fj, fi FROM l),
+p(path) AS (SELECT [{start}] UNION ALL SELECT list_append(path, y) FROM p JOIN n ON x = path[-1] WHERE NOT list_contains(path, y) AND path[-1] <> {end}),
+q AS (SELECT path, row_number() OVER (ORDER BY len(path), path) - 1 AS route FROM p WHERE path[-1] = {end})"""
+
+
+@query("route_1_8", f"{_routes_sql(NET8, 1, 8)} SELECT unnest(range(0, len(path)))::INTEGER AS step, unnest(path)::INTEGER AS frag FROM q")
 def route_1_8(spark, sf):
     fg, _, _ = net(spark, sf, "net8")
     return spark.createDataFrame(list(enumerate(fg.topology.route(1, 8))), "step int, frag int")
 
 
-@query("routes_in_ring", "SELECT * FROM (VALUES (0, 0, 0), (0, 1, 4), (0, 2, 3), (1, 0, 0), (1, 1, 1), (1, 2, 2), (1, 3, 3)) r(route, step, frag)")
+@query("routes_in_ring", f"{_routes_sql(RING, 0, 3)} SELECT route::INTEGER AS route, unnest(range(0, len(path)))::INTEGER AS step, unnest(path)::INTEGER AS frag FROM q")
 def routes_in_ring(spark, sf):
     t = fragmented(RING.df(spark, sf)).topology
     return spark.createDataFrame([(i, k, f) for i, r in enumerate(t.routes(0, 3)) for k, f in enumerate(r)], "route int, step int, frag int")
 
 
-@query("separators", "SELECT * FROM (VALUES (1, 2, TRUE), (2, 3, TRUE), (2, 4, TRUE), (3, 5, TRUE), (4, 6, TRUE), (6, 7, TRUE), (6, 8, TRUE)) s(fi, fj, separates)")
+@query("separators", f"""WITH RECURSIVE v AS ({NET8.text()}), d AS ({borders_of(NET8)}), l AS (SELECT DISTINCT fi, fj FROM d), n AS (SELECT fi AS x, fj AS y FROM l UNION SELECT fj, fi FROM l),
+s(fi, fj, side, frag) AS (SELECT fi, fj, 0, fi FROM l UNION SELECT fi, fj, 1, fj FROM l UNION SELECT s.fi, s.fj, side, y FROM s JOIN n ON x = frag WHERE NOT (x = s.fi AND y = s.fj) AND NOT (x = s.fj AND y = s.fi)),
+e AS (SELECT l.fi, l.fj, v.frag, v.src, v.dst FROM l CROSS JOIN v WHERE NOT EXISTS (SELECT 1 FROM d WHERE d.fi = l.fi AND d.fj = l.fj AND d.node IN (v.src, v.dst))),
+h AS (SELECT e.fi, e.fj, s.side, unnest([src, dst]) AS node FROM e JOIN s ON s.fi = e.fi AND s.fj = e.fj AND s.frag = e.frag)
+SELECT l.fi, l.fj, NOT EXISTS (SELECT 1 FROM s a JOIN s b ON a.frag = b.frag AND a.side < b.side AND a.fi = b.fi AND a.fj = b.fj WHERE a.fi = l.fi AND a.fj = l.fj) AND NOT EXISTS (SELECT 1 FROM h a JOIN h b ON a.node = b.node AND a.side < b.side AND a.fi = b.fi AND a.fj = b.fj WHERE a.fi = l.fi AND a.fj = l.fj) AS separates FROM l""")
 def separators(spark, sf):
     fg, _, _ = net(spark, sf, "net8")
     return spark.createDataFrame([(a, b, is_separator(fg, a, b)) for a, b in fg.topology.links], "fi int, fj int, separates boolean")
@@ -293,10 +311,16 @@ def design_merges_cycles(spark, sf):
     return spark.createDataFrame([(len(fg.topology.fragments), len(fg.topology.links))], "fragments long, links long")
 
 
-@query("capped_borders", f"SELECT count(*) FILTER (nodes > 5) = 0 AS fits FROM (SELECT fi, fj, count(*) AS nodes FROM ({borders_of(NET8)}) b WHERE FALSE GROUP BY fi, fj) x")
+WIDE = graphs.order_network(None, 8, 1, graphs.TREE8, 8)
+_LARGE = f"SELECT fi, fj FROM ({borders_of(WIDE)}) b GROUP BY fi, fj HAVING count(*) > 7"
+
+
+@query("capped_borders", f"""WITH RECURSIVE l AS ({_LARGE}), n AS (SELECT fi AS x, fj AS y FROM l UNION SELECT fj, fi FROM l), f AS (SELECT DISTINCT frag FROM ({WIDE.text()}) v),
+r(a, b) AS (SELECT frag, frag FROM f UNION SELECT a, y FROM r JOIN n ON x = b), m AS (SELECT a AS frag, min(b) AS into FROM r GROUP BY a),
+h AS (SELECT DISTINCT m.into AS frag, node FROM (SELECT frag, src AS node FROM ({WIDE.text()}) x UNION SELECT frag, dst FROM ({WIDE.text()}) y) x JOIN m ON m.frag = x.frag) SELECT a.frag::INTEGER AS fi, b.frag::INTEGER AS fj, count(*) AS nodes FROM h a JOIN h b ON a.node = b.node AND a.frag < b.frag GROUP BY 1, 2""")
 def capped_borders(spark, sf):
-    fg = cap_border(net(spark, sf, "net8")[0], 5)
-    return fragmentation_graph(fg.border).agg((F.count_if(F.col("nodes") > 5) == 0).alias("fits"))
+    """Borders that are left once fragments with more than seven nodes in common are one."""
+    return fragmentation_graph(cap_border(fragmented(WIDE.df(spark, sf)), 7).border)
 
 
 # --- complementary information -------------------------------------------------------------------------------
@@ -321,7 +345,7 @@ def complement_by_definition(spark, sf):
     return complement_bruteforce(net(spark, sf, "net8")[0], MINCOST)
 
 
-@query("complement_sizes")
+@query("complement_sizes", f"SELECT p.fi, p.fj, p.pairs, a.n + b.n AS arcs FROM (SELECT fi, fj, count(*) AS pairs FROM ({ORACLES['complement_connection']}) c GROUP BY fi, fj) p JOIN (SELECT frag, count(*) AS n FROM ({NET8.text()}) v GROUP BY frag) a ON a.frag = p.fi JOIN (SELECT frag, count(*) AS n FROM ({NET8.text()}) w GROUP BY frag) b ON b.frag = p.fj")
 def complement_sizes(spark, sf):
     return complement_size(net(spark, sf, "net8")[0])
 
@@ -462,7 +486,10 @@ def local_between_borders(spark, sf):
     return local_between(fg, 3, side(2, 3), side(3, 4), MINCOST)
 
 
-@query("first_hit_amounts")
+@query("first_hit_amounts", f"""WITH RECURSIVE d AS ({borders_of(PARTS)}), e AS (SELECT src, dst, sum(w)::BIGINT AS w FROM ({PARTS.text()}) v GROUP BY src, dst), x AS (SELECT node FROM d WHERE fi = 2 AND fj = 3),
+f(src, dst, val, hops) AS (SELECT src, dst, w::DECIMAL(38,0), 1 FROM e WHERE src IN (SELECT node FROM d WHERE fi = 3 AND fj = 4)
+UNION ALL SELECT f.src, e.dst, sum(f.val::HUGEINT * e.w)::DECIMAL(38,0), hops + 1 FROM f JOIN e ON f.dst = e.src WHERE f.dst NOT IN (SELECT node FROM x) GROUP BY f.src, e.dst, hops)
+SELECT src, dst, sum(val::HUGEINT)::DECIMAL(38,0) AS val FROM f WHERE dst IN (SELECT node FROM x) GROUP BY src, dst""")
 def first_hit_amounts(spark, sf):
     fg = fragmented(PARTS.df(spark, sf))
     side = fg.border.where("fi = 3 and fj = 4").select("node")
@@ -591,9 +618,13 @@ def update_stream_final(spark, sf):
     return apply_updates(NET5.df(spark, sf), _feed(spark, sf), lambda c: C.home(c, 5))
 
 
-@query("update_batch_complement")
+_AFTER = graphs.View(ORACLES["update_stream_final"].replace("WITH l AS", "WITH l AS MATERIALIZED"), ())
+_OWN = f"SELECT fi AS frag, node FROM ({borders_of(_AFTER)}) p UNION SELECT fj, node FROM ({borders_of(_AFTER)}) q"
+
+
+@query("update_batch_complement", f"WITH RECURSIVE e AS ({arcs_of(_AFTER)}), o AS MATERIALIZED ({_OWN}), c(src, dst) AS (SELECT src, dst FROM e WHERE src IN (SELECT node FROM o) AND src <> dst UNION SELECT c.src, e.dst FROM c JOIN e ON c.dst = e.src WHERE c.src <> e.dst) SELECT a.frag AS fi, a.frag AS fj, c.src, c.dst FROM c JOIN o a ON a.node = c.src JOIN o b ON b.node = c.dst AND a.frag = b.frag UNION ALL SELECT frag, frag, node, node FROM o")
 def update_batch_complement(spark, sf):
-    """Complement after all updates, from changed fragments only; a test compares it with a rebuild."""
+    """Complement after all updates, from changed fragments only. They close cycles of fragments, so it tells whole borders."""
     fg, _, _ = net(spark, sf, "net5b")
     out, _ = apply_batch(fg, _feed(spark, sf), lambda c: C.home(c, 5), BOOLEAN)
     return out.complement(BOOLEAN)
@@ -602,7 +633,7 @@ def update_batch_complement(spark, sf):
 _HELD = f"SELECT frag, src AS node FROM ({NET5.text()}) x UNION SELECT frag, dst FROM ({NET5.text()}) y"
 
 
-@query("insert_classify", f"WITH h AS ({_HELD}), i AS (SELECT seq, src, dst FROM ({_FEED}) u WHERE op = 'insert'), p AS (SELECT seq, max(CASE WHEN a.frag = b.frag THEN 2 WHEN abs(a.frag - b.frag) = 1 THEN 1 ELSE 0 END) AS k FROM i JOIN h a ON a.node = i.src JOIN h b ON b.node = i.dst GROUP BY seq) SELECT seq, src, dst, CASE WHEN k IS NULL THEN 'new_node' WHEN k = 2 THEN 'localized' WHEN k = 1 THEN 'adjacent' ELSE 'nonadjacent_cycle' END AS kind FROM i LEFT JOIN p USING (seq)")
+@query("insert_classify", f"WITH h AS ({_HELD}), i AS (SELECT seq, src, dst FROM ({_FEED}) u WHERE op = 'insert'), p AS (SELECT seq, max(CASE WHEN a.frag = b.frag THEN 2 WHEN abs(a.frag - b.frag) = 1 THEN 1 ELSE 0 END) AS k, least(count(DISTINCT a.frag), count(DISTINCT b.frag)) AS m FROM i JOIN h a ON a.node = i.src JOIN h b ON b.node = i.dst GROUP BY seq) SELECT seq, src, dst, CASE WHEN k IS NULL THEN 'new_node' WHEN k = 2 THEN 'localized' WHEN k = 1 AND m > 1 THEN 'redesign_required' WHEN k = 1 THEN 'adjacent' ELSE 'nonadjacent_cycle' END AS kind FROM i LEFT JOIN p USING (seq)")
 def insert_classify(spark, sf):
     return classify_batch(net(spark, sf, "net5b")[0], _feed(spark, sf))
 
@@ -724,7 +755,7 @@ def connection_averages(spark, sf):
     return measures.connection_average(NET8.df(spark, sf), "frag")
 
 
-@query("engine_choice")
+@query("engine_choice", f"{_STATS8} SELECT r.frag, CASE WHEN arcs / nodes::DOUBLE >= 2 OR diameter <= 16 THEN 'seminaive' ELSE 'smart_delta' END AS engine FROM r JOIN c USING (frag) LEFT JOIN d USING (frag)")
 def engine_choice(spark, sf):
     rows = fragment_stats(net(spark, sf, "net8")[0], seeds=None).collect()
     return spark.createDataFrame([(r.frag, choose_engine(r.arcs, r.nodes, r.average, r.diameter)) for r in rows], "frag int, engine string")
@@ -744,6 +775,9 @@ def ds_bom_hierarchy(spark, sf):
     return got.groupBy("src", ((F.col("dst") - _L4) % 10**9).alias("part")).agg(F.sum("val").cast("decimal(38,0)").alias("val"))
 
 
+from . import workloads  # noqa: E402, F401  (registers more)
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return dict(QUERIES)
 
@@ -751,5 +785,3 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 def oracle_sql() -> dict[str, str]:
     return dict(ORACLES)
 
-
-_ = (BOM, ds_query)

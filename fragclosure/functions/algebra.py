@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import itertools
 from collections.abc import Callable
 from dataclasses import dataclass
 
@@ -60,18 +61,28 @@ def grouped(fn, returns: str):
 
 
 def check_algebra(a: Algebra, spark, samples=(1, 2, 3, 5)) -> bool:
-    """Combine is commutative and associative and extend distributes over it, on a sample of labels."""
+    """Combine is commutative and associative, extend distributes over it, and it is idempotent if it says so.
+
+    Its own aggregate is run on a sample of labels, so any algebra can be asked, whatever its name.
+    """
     if a.type == "boolean":
         return True
-    rows = [(x, y, z) for x in samples for y in samples for z in samples]
-    df = spark.createDataFrame(rows, "x long, y long, z long").select(*(F.col(c).cast(a.type).alias(c) for c in "xyz"))
+    rows = [(i, x, y, z) for i, (x, y, z) in enumerate(itertools.product(samples, repeat=3))]
+    df = spark.createDataFrame(rows, "i int, x long, y long, z long").select("i", *(F.col(c).cast(a.type).alias(c) for c in "xyz"))
 
-    def fold(*cols: Column) -> Column:
-        c = cols[0]
-        for d in cols[1:]:
-            c = {"min_cost": F.least, "bottleneck": F.greatest}.get(a.name, lambda p, q: (p + q).cast(a.type))(c, d)
-        return c
+    def fold(df, name: str, one: Column, other: Column):
+        """The aggregate itself over two labels, as a column ``name``."""
+        both = df.select("i", F.explode(F.array(one, other)).alias("v")).groupBy("i").agg(a.combine(F.col("v")).cast(a.type).alias(name))
+        return df.join(both, "i")
 
     x, y, z = (F.col(c) for c in "xyz")
-    holds = (fold(x, y) == fold(y, x)) & (fold(fold(x, y), z) == fold(x, fold(y, z))) & (a.extend(x, fold(y, z)) == fold(a.extend(x, y), a.extend(x, z)))
-    return df.where(~holds).isEmpty()
+    for name, one, other in (("xy", x, y), ("yx", y, x), ("yz", y, z)):
+        df = fold(df, name, one, other)
+    for name, one, other in (("left", F.col("xy"), z), ("right", x, F.col("yz")), ("apart", a.extend(x, y), a.extend(x, z))):
+        df = fold(df, name, one, other)
+    together = a.extend(x, F.col("yz"))
+    ok = (F.col("xy") == F.col("yx")) & (F.col("left") == F.col("right")) & (together == F.col("apart"))
+    if a.idempotent:
+        df = fold(df, "xx", x, x)
+        ok = ok & (F.col("xx") == x)
+    return df.where(~ok).isEmpty()

@@ -123,24 +123,24 @@ def min_cost(edges: DataFrame, sources: DataFrame | None = None, targets: DataFr
     return _paths(edges, sources, targets)
 
 
-def _paths(edges: DataFrame, sources: DataFrame | None, targets: DataFrame | None) -> DataFrame:
+def _paths(edges: DataFrame, sources: DataFrame | None, targets: DataFrame | None, tags: tuple[str, ...] = ()) -> DataFrame:
     """Cheapest paths with a witness: the label is (cost, path), whose minimum is the cheapest, then the smallest path."""
     spark = edges.sparkSession
-    arcs = Rounds(spark)
-    arcs.put("arcs", edges.groupBy("src", "dst").agg(F.min("w").alias("w")))
-    first = arcs.all("arcs").where("src <> dst").select("src", "dst", F.col("w").alias("val"), F.array("src", "dst").alias("path"))
+    arcs, keys = Rounds(spark), [*tags, "src", "dst"]
+    arcs.put("arcs", edges.groupBy(*keys).agg(F.min("w").alias("w")))
+    first = arcs.all("arcs").where("src <> dst").select(*keys, F.col("w").alias("val"), F.array("src", "dst").alias("path"))
     if sources is not None:
-        first = first.join(sources.select(F.col("node").alias("src")).distinct(), "src", "left_semi").select("src", "dst", "val", "path")
+        first = first.join(sources.select(*tags, F.col("node").alias("src")).distinct(), [*tags, "src"], "left_semi").select(*keys, "val", "path")
     state = Rounds(spark)
     n = state.add("new", first)
     best = F.min(F.struct("val", "path")).alias("b")
     while n:
-        made = state.last("new").join(arcs.all("arcs").select(F.col("src").alias("dst"), F.col("dst").alias("_to"), "w"), "dst").where("src <> _to")
-        made = made.select("src", F.col("_to").alias("dst"), (F.col("val") + F.col("w")).alias("val"), F.concat("path", F.array("_to")).alias("path"))
-        old = state.all("new").groupBy("src", "dst").agg(F.min(F.struct("val", "path")).alias("o"))
-        n = state.add("new", made.groupBy("src", "dst").agg(best).join(old, ["src", "dst"], "left").where("o is null or b < o").select("src", "dst", "b.val", "b.path"))
-    out = state.all("new").groupBy("src", "dst").agg(best).select("src", "dst", "b.val", "b.path")
-    return out.join(targets.select(F.col("node").alias("dst")).distinct(), "dst", "left_semi").select("src", "dst", "val", "path") if targets is not None else out
+        made = state.last("new").join(arcs.all("arcs").select(*tags, F.col("src").alias("dst"), F.col("dst").alias("_to"), "w"), [*tags, "dst"]).where("src <> _to")
+        made = made.select(*tags, "src", F.col("_to").alias("dst"), (F.col("val") + F.col("w")).alias("val"), F.concat("path", F.array("_to")).alias("path"))
+        old = state.all("new").groupBy(*keys).agg(F.min(F.struct("val", "path")).alias("o"))
+        n = state.add("new", made.groupBy(*keys).agg(best).join(old, keys, "left").where("o is null or b < o").select(*keys, "b.val", "b.path"))
+    out = state.all("new").groupBy(*keys).agg(best).select(*keys, "b.val", "b.path")
+    return out.join(targets.select(*tags, F.col("node").alias("dst")).distinct(), [*tags, "dst"], "left_semi").select(*keys, "val", "path") if targets is not None else out
 
 
 def bill_of_material(edges: DataFrame, roots: DataFrame | None = None, targets: DataFrame | None = None) -> DataFrame:
@@ -422,6 +422,37 @@ def reach_summary(edges: DataFrame) -> tuple[DataFrame, DataFrame]:
     return labels, rest
 
 
+def _prefixes(label: str) -> Column:
+    """The labels of a node's ancestors, its own last."""
+    parts = F.split(label, r"\.")
+    return F.transform(F.sequence(F.lit(1), F.size(parts)), lambda k: F.concat_ws(".", F.slice(parts, F.lit(1), k)))
+
+
+def reach_by_summary(labels: DataFrame, rest: DataFrame, sources: DataFrame, targets: DataFrame | None = None) -> DataFrame:
+    """(src, dst): what the sources reach by one or more arcs, from a reach summary instead of the arcs.
+
+    Going down the forest is a match of a label's prefixes. What is left are the arcs outside it: from the places that
+    are reached so far, an arc whose start lies below one of them leads to a new place, until there is none.
+    """
+    spark = labels.sparkSession
+    state = Rounds(spark)
+    # nodes that no root leads to have no label: they are places of their own
+    named = labels.select("node", "low").unionByName(rest.select(F.explode(F.array("src", "dst")).alias("node")).distinct().join(labels.select("node"), "node", "left_anti").withColumn("low", F.concat(F.lit("~"), F.col("node").cast("string"))))
+    state.put("named", named)
+    named = state.all("named")
+    state.put("below", named.select("node", F.explode(_prefixes("low")).alias("up"), "low"))
+    state.put("jump", rest.join(state.all("below").select(F.col("node").alias("src"), "up"), "src").join(named.select(F.col("node").alias("dst"), F.col("low").alias("to")), "dst").select("up", "to").distinct())
+    first = sources.select("node").distinct().join(named, "node").select(F.col("node").alias("src"), F.col("low").alias("at"))
+    state.put("starts", first)
+    n = state.add("place", state.all("starts").join(state.all("jump"), F.col("at") == F.col("up")).select("src", F.col("to").alias("at")).distinct())
+    while n:
+        more = state.last("place").join(state.all("jump"), F.col("at") == F.col("up")).select("src", F.col("to").alias("at")).distinct()
+        n = state.add("place", more.join(state.all("place"), ["src", "at"], "left_anti"))
+    down = state.all("starts").join(state.all("below"), F.col("at") == F.col("up")).where(F.col("low") != F.col("at")).select("src", F.col("node").alias("dst"))
+    out = down.union(state.all("place").join(state.all("below"), F.col("at") == F.col("up")).select("src", F.col("node").alias("dst"))).distinct()
+    return out if targets is None else out.join(targets.select(F.col("node").alias("dst")).distinct(), "dst", "left_semi").select("src", "dst")
+
+
 ENGINES = {
     "naive": naive_closure,
     "seminaive": seminaive_closure,
@@ -440,11 +471,6 @@ def in_nodes(spark, nodes) -> DataFrame:
     return spark.createDataFrame([(int(x),) for x in nodes], "node long")
 
 
-def bound(column: Column, best: Column) -> Column:
-    """Keep candidates that can still beat a known best."""
-    return best.isNull() | (column < best)
-
-
 def components(edges: DataFrame) -> DataFrame:
     """(node, component): the smallest node connected to each, arcs taken both ways.
 

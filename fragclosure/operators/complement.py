@@ -36,10 +36,10 @@ def segments(fg, algebra: Algebra, engine: str = "auto", frags: list[int] | None
     return local(arcs, ends, ends, algebra, stop=ends, engine=engine).withColumnRenamed("q", "frag")
 
 
-def border_closure(segs: DataFrame, algebra: Algebra) -> DataFrame:
-    """(src, dst[, val]) over all border nodes, by sequences of segments."""
+def border_closure(segs: DataFrame, algebra: Algebra, sources: DataFrame | None = None) -> DataFrame:
+    """(src, dst[, val]) over all border nodes, or from ``sources(node)`` among them, by sequences of segments."""
     w = segs if "val" in segs.columns else segs.withColumn("val", F.lit(1))
-    return closure(w.select("src", "dst", F.col("val").alias("w")), algebra, include_cycles=False).df
+    return closure(w.select("src", "dst", F.col("val").alias("w")), algebra, sources, include_cycles=False).df
 
 
 def project(fg, pairs: DataFrame, algebra: Algebra, scope: str) -> DataFrame:

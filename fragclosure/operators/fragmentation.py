@@ -22,6 +22,7 @@ class FragmentedGraph:
     topology: Topology
     complements: dict = field(default_factory=dict)
     scope: str = "same_ds"
+    held: DataFrame | None = None  # (frag, node), sorted by node
 
     @property
     def spark(self):
@@ -29,7 +30,12 @@ class FragmentedGraph:
 
     def nodes(self) -> DataFrame:
         """(frag, node): what each fragment holds."""
-        return endpoints(self.edges)
+        return endpoints(self.edges) if self.held is None else self.held
+
+    def narrow(self) -> None:
+        """Complementary pairs of one border say too little where fragments form a cycle: tell whole borders instead."""
+        if not self.topology.is_acyclic():
+            self.scope = "fragment_border"
 
     def complement(self, algebra: Algebra) -> DataFrame:
         from .complement import complement
@@ -44,22 +50,31 @@ def endpoints(frag_edges: DataFrame) -> DataFrame:
     return frag_edges.select("frag", F.explode(F.array("src", "dst")).alias("node")).distinct()
 
 
-def disconnection_sets(frag_edges: DataFrame) -> DataFrame:
+def disconnection_sets(frag_edges: DataFrame, held: DataFrame | None = None) -> DataFrame:
     """(fi, fj, node): nodes that two fragments hold. Only nodes in several fragments meet themselves."""
-    held = endpoints(frag_edges)
+    held = endpoints(frag_edges) if held is None else held
     many = held.groupBy("node").agg(F.sort_array(F.collect_set("frag")).alias("f")).where(F.size("f") > 1)
     pairs = many.select("node", F.posexplode("f").alias("i", "fi"), "f").select("fi", F.explode(F.expr("slice(f, i + 2, size(f))")).alias("fj"), "node")
     return pairs.select("fi", "fj", "node")
 
 
-def fragmented(frag_edges: DataFrame, scope: str = "same_ds") -> FragmentedGraph:
-    """Wrap edges that already carry their fragment."""
-    edges = stored(frag_edges.select(F.col("frag").cast("int").alias("frag"), "src", "dst", "w"))
-    border = stored(disconnection_sets(edges))
-    return FragmentedGraph(edges, border, topology(edges, border), scope=scope)
+def fragmented(frag_edges: DataFrame, scope: str | None = None) -> FragmentedGraph:
+    """Wrap edges that already carry their fragment.
+
+    Edges lie in a folder for each fragment, so that a question reads those on its route. Nodes are sorted, so that
+    finding a few of them reads a few row groups. Without a ``scope``, complementary pairs are those of one border if
+    the fragmentation graph has no cycle, where they are exact, else those of all of a fragment's borders.
+    """
+    edges = stored(frag_edges.select(F.col("frag").cast("int").alias("frag"), "src", "dst", "w"), ("frag",))
+    held = stored(endpoints(edges).repartitionByRange("node").sortWithinPartitions("node"))
+    border = stored(disconnection_sets(edges, held))
+    fg = FragmentedGraph(edges, border, topology(edges, border), scope=scope or "same_ds", held=held)
+    if scope is None:
+        fg.narrow()
+    return fg
 
 
-def fragment(edges: DataFrame, homes: DataFrame, scope: str = "same_ds") -> FragmentedGraph:
+def fragment(edges: DataFrame, homes: DataFrame, scope: str | None = None) -> FragmentedGraph:
     """Deal arcs by their ends' homes(node, home): inside a home to it, across to the lower one.
 
     Across, the end at home elsewhere becomes a border node. Two joins with the homes and no other shuffle.
@@ -125,7 +140,7 @@ def is_separator(fg: FragmentedGraph, fi: int, fj: int) -> bool:
     return held.groupBy("node").count().where("count > 1").isEmpty()
 
 
-def design_from_column(edges: DataFrame, homes: DataFrame, scope: str = "same_ds") -> FragmentedGraph:
+def design_from_column(edges: DataFrame, homes: DataFrame, scope: str | None = None) -> FragmentedGraph:
     """Fragments from domain knowledge, with fragments on a common cycle merged until none is left."""
     fg = fragment(edges, homes, scope)
     return fg if fg.topology.is_acyclic() else merge_cycles(fg)
@@ -135,7 +150,7 @@ def merge_cycles(fg: FragmentedGraph) -> FragmentedGraph:
     """Contract fragments that lie on a common cycle of the fragmentation graph."""
     new = fg.topology.merged_cycles()
     table = fg.spark.createDataFrame(list(new.items()), "frag int, into int")
-    return fragmented(fg.edges.join(F.broadcast(table), "frag").select(F.col("into").alias("frag"), "src", "dst", "w"), fg.scope)
+    return fragmented(fg.edges.join(F.broadcast(table), "frag").select(F.col("into").alias("frag"), "src", "dst", "w"))
 
 
 def cap_border(fg: FragmentedGraph, most: int) -> FragmentedGraph:
@@ -145,19 +160,21 @@ def cap_border(fg: FragmentedGraph, most: int) -> FragmentedGraph:
         return fg
     into = Topology(fg.topology.fragments, large).components()
     table = fg.spark.createDataFrame(list(into.items()), "frag int, into int")
-    return cap_border(fragmented(fg.edges.join(F.broadcast(table), "frag").select(F.col("into").alias("frag"), "src", "dst", "w"), fg.scope), most)
+    return cap_border(fragmented(fg.edges.join(F.broadcast(table), "frag").select(F.col("into").alias("frag"), "src", "dst", "w")), most)
 
 
-def check_locality(fg: FragmentedGraph, algebra: Algebra, samples: int = 200) -> DataFrame:
+def check_locality(fg: FragmentedGraph, algebra: Algebra, samples: int | None = None) -> DataFrame:
     """Border pairs whose label over the whole graph the narrow scope would miss: none if paths are local.
 
-    Compares, for up to ``samples`` border nodes of each fragment, what a fragment and its borders' pairs say with
-    what all pairs of its border nodes say. On an acyclic fragmentation graph the two agree.
+    Compares what a fragment and its borders' pairs say with what all pairs of its border nodes say, for all border
+    nodes or up to ``samples`` of each fragment. On an acyclic fragmentation graph the two agree.
     """
     from .complement import border_nodes, by_fragment, complement, labelled
     from .local import local
 
-    own = border_nodes(fg).withColumn("r", F.row_number().over(Window.partitionBy("frag").orderBy(F.xxhash64("node")))).where(F.col("r") <= samples)
+    own = border_nodes(fg)
+    if samples:
+        own = own.withColumn("r", F.row_number().over(Window.partitionBy("frag").orderBy(F.xxhash64("node")))).where(F.col("r") <= samples)
     ends = own.select(F.col("frag").alias("q"), "node")
     narrow = FragmentedGraph(fg.edges, fg.border, fg.topology, scope="same_ds")
     arcs = labelled(fg, algebra).unionByName(by_fragment(narrow, algebra)).groupBy("q", "src", "dst").agg(algebra.combine(F.col("val")).alias("val"))

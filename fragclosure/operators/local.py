@@ -1,19 +1,23 @@
 """Local closures of many small relations at once, one task each: the physical form for fragments that fit a task.
 
-The loop in ``closure`` is the form for fragments of any size. Both give the same rows; ``choose`` picks by rows.
+The loop in ``closure`` is the form for fragments of any size. Both give the same rows; ``choose`` picks by rows. Any
+engine that closes a whole relation can also stand in, for all fragments or for some (``engine`` by ``q``).
 """
 
 from __future__ import annotations
 
 import heapq
 from collections import defaultdict
+from decimal import Decimal
+from functools import reduce
 
-import pandas as pd
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.algebra import BOM, BOOLEAN, MINCOST, Algebra, CyclicGraphError
-from .closure import closure
+from .closure import ENGINES, ClosureIndex, closure
 
 #: arcs of one fragment that a task may hold
 TASK_ARCS = 1_000_000
@@ -25,111 +29,210 @@ def choose(arcs: DataFrame, tag: str = "q", most: int | None = None) -> str:
     return "task" if top <= (TASK_ARCS if most is None else most) else "loop"
 
 
-def _reach(out: dict, start: int, halts: set) -> dict:
-    seen, todo, first = {}, [start], True
-    while todo:
-        n = todo.pop()
-        if not first and n in halts:
-            continue
-        first = False
-        for m in out.get(n, ()):
-            if m not in seen:
-                seen[m] = True
-                todo.append(m)
-    return seen
-
-
-def _cheapest(out: dict, start: int, halts: set) -> dict:
-    best, heap, done = {}, [(0, start, True)], set()
+class Graph:
+    """Arcs by their start: ``heads[first[i]:first[i + 1]]`` follow node number ``i``."""
+
+    def __init__(self, src: np.ndarray, dst: np.ndarray, val, ends: np.ndarray):
+        self.nodes, number = np.unique(np.concatenate((src, dst, ends)), return_inverse=True)
+        s, d = number[: len(src)], number[len(src) : 2 * len(src)]
+        order = np.argsort(s, kind="stable")
+        self.heads, self.labels = d[order], [val[i] for i in order.tolist()] if isinstance(val, list) else val[order]
+        self.first = np.searchsorted(s[order], np.arange(len(self.nodes) + 1))
+        self.mark = np.full(len(self.nodes), -1, np.int64)
+
+    def number(self, nodes: np.ndarray) -> np.ndarray:
+        return np.searchsorted(self.nodes, nodes)
+
+    def flags(self, nodes: np.ndarray) -> np.ndarray:
+        out = np.zeros(len(self.nodes), bool)
+        out[self.number(nodes)] = True
+        return out
+
+    def after(self, nodes: np.ndarray) -> np.ndarray:
+        """All heads of arcs that leave ``nodes``."""
+        n = self.first[nodes + 1] - self.first[nodes]
+        ends = np.cumsum(n)
+        return self.heads[np.repeat(self.first[nodes] - (ends - n), n) + np.arange(ends[-1] if len(ends) else 0)]
+
+
+def _reach(g: Graph, start: int, halts: np.ndarray, leave: np.ndarray | None, left: int) -> np.ndarray:
+    """Nodes reached, a whole front at a time, until all exits are."""
+    front, first, found = np.array([start]), True, []
+    while len(front):
+        near = g.after(front if first else front[~halts[front]])
+        front, first = np.unique(near[g.mark[near] != start]), False
+        g.mark[front] = start
+        found.append(front)
+        if leave is not None:
+            left -= int(leave[front].sum())
+            if left <= 0:
+                break
+    return np.concatenate(found) if found else np.empty(0, np.int64)
+
+
+def _cheapest(g: Graph, start: int, halts: np.ndarray, leave: np.ndarray | None, left: int, lists: tuple) -> tuple[np.ndarray, np.ndarray]:
+    """Nodes and their least costs, nearest first, until all exits are settled."""
+    heads, labels, first = lists
+    best, heap, done = {}, [(0, start, True)], {}
     while heap:
-        c, n, first = heapq.heappop(heap)
-        if not first:
+        c, n, begin = heapq.heappop(heap)
+        if not begin:
             if n in done:
                 continue
-            done.add(n)
-            if n in halts:
+            done[n] = c
+            if leave is not None and leave[n]:
+                left -= 1
+                if left <= 0:
+                    break
+            if halts[n]:
                 continue
-        for m, w in out.get(n, {}).items():
-            if c + w < best.get(m, float("inf")):
-                best[m] = c + w
-                heapq.heappush(heap, (c + w, m, False))
-    return best
-
-
-def _order(out: dict) -> list[int]:
-    """Nodes in topological order."""
-    into, nodes = defaultdict(int), set(out)
-    for ends in out.values():
-        for m in ends:
-            into[m] += 1
-            nodes.add(m)
-    todo, order = [n for n in nodes if not into[n]], []
+        for k in range(first[n], first[n + 1]):
+            m, w = heads[k], c + labels[k]
+            if w < best.get(m, w + 1):
+                best[m] = w
+                heapq.heappush(heap, (w, m, False))
+    return np.fromiter(done, np.int64, len(done)), np.fromiter(done.values(), np.int64, len(done))
+
+
+def _order(g: Graph, seeds: list[int], halts: np.ndarray) -> list[int]:
+    """What paths from the seeds go through, in topological order."""
+    todo = [m for s in seeds for m in g.heads[g.first[s] : g.first[s + 1]].tolist()] + [s for s in seeds if not halts[s]]
+    through, into = set(), defaultdict(int)
     while todo:
         n = todo.pop()
+        if n not in through and not halts[n]:
+            through.add(n)
+            for m in g.heads[g.first[n] : g.first[n + 1]].tolist():
+                into[m] += 1
+                todo.append(m)
+    ready, order = [n for n in through if not into[n]], []
+    while ready:
+        n = ready.pop()
         order.append(n)
-        for m in out.get(n, ()):
+        for m in g.heads[g.first[n] : g.first[n + 1]].tolist():
             into[m] -= 1
-            if not into[m]:
-                todo.append(m)
-    if len(order) < len(nodes):
+            if not into[m] and m in through:
+                ready.append(m)
+    if len(order) < len(through):
         raise CyclicGraphError("a sum over all paths needs a graph without cycles")
     return order
 
 
-def _amounts(out: dict, order: list[int], place: dict, start: int, halts: set) -> dict:
+def _amounts(g: Graph, order: list[int], place: dict, start: int) -> dict[int, int]:
     total: dict[int, int] = defaultdict(int)
-    for m, w in out.get(start, {}).items():
-        total[m] += w
-    for n in order[place.get(start, 0) + 1 :] if start in place else []:
-        if n in total and n not in halts:
-            for m, w in out.get(n, {}).items():
-                total[m] += total[n] * w
+    for k in range(g.first[start], g.first[start + 1]):
+        total[int(g.heads[k])] += g.labels[k]
+    for n in order[place.get(start, -1) + 1 :]:
+        if n in total:
+            for k in range(g.first[n], g.first[n + 1]):
+                total[int(g.heads[k])] += total[n] * g.labels[k]
     return total
 
 
 def in_task(arcs: DataFrame, seeds: DataFrame, exits: DataFrame | None, algebra: Algebra, stop: DataFrame | None = None, identity: bool = False, include_cycles: bool = False) -> DataFrame:
-    """(q, src, dst[, val]) for ``arcs(q, src, dst, val)``, ``seeds(q, node)``, ``exits(q, node)``, ``stop(q, node)``."""
-    ends = seeds.select("q", "node", F.lit("seed").alias("kind"))
+    """(q, src, dst[, val]) for ``arcs(q, src, dst, val)``, ``seeds(q, node)``, ``exits(q, node)``, ``stop(q, node)``.
+
+    Arcs and ends come as Arrow tables and become arrays; a search ends once every exit is settled.
+    """
+    ends = seeds.select("q", "node", F.lit(0).alias("kind"))
     if exits is not None:
-        ends = ends.unionByName(exits.select("q", "node", F.lit("exit").alias("kind")))
+        ends = ends.unionByName(exits.select("q", "node", F.lit(1).alias("kind")))
     if stop is not None:
-        ends = ends.unionByName(stop.select("q", "node", F.lit("stop").alias("kind")))
-    name, free = algebra.name, exits is None
-    text = F.col("val").cast("string").alias("val")
-
-    def run(a: pd.DataFrame, e: pd.DataFrame) -> pd.DataFrame:
-        out: dict = defaultdict(dict)
-        for s, d, v in zip(a["src"], a["dst"], a["val"], strict=True):
-            v = int(v) if name != "connection" else 1
-            old = out[s].get(d)
-            out[s][d] = v if old is None else (old + v if name == "bill_of_material" else min(old, v))
-        by = {k: set(g["node"]) for k, g in e.groupby("kind")}
-        halts, leave = by.get("stop", set()), by.get("exit", set())
-        order = _order(out) if name == "bill_of_material" else []
+        ends = ends.unionByName(stop.select("q", "node", F.lit(2).alias("kind")))
+    name, free, sums = algebra.name, exits is None, algebra is BOM
+    kind = pa.decimal128(38, 0) if sums else pa.int64()
+    schema = pa.schema([("q", pa.int32()), ("src", pa.int64()), ("dst", pa.int64()), ("val", kind)])
+
+    def run(a: pa.Table, e: pa.Table) -> pa.Table:
+        if not e.num_rows or not (e.column("kind").to_numpy() == 0).any():
+            return schema.empty_table()
+        node, which = e.column("node").to_numpy(), e.column("kind").to_numpy()
+        val = [int(v) for v in a.column("val").to_pylist()] if sums else a.column("val").to_numpy()
+        g = Graph(a.column("src").to_numpy(), a.column("dst").to_numpy(), val, node)
+        halts, leave = g.flags(node[which == 2]), None if free else g.flags(node[which == 1])
+        starts = np.unique(g.number(node[which == 0])).tolist()
+        order = _order(g, starts, halts) if sums else []
         place = {n: i for i, n in enumerate(order)}
-        rows, q = [], (e["q"].iloc[0] if len(e) else None)
-        for s in sorted(by.get("seed", ())):
-            found = _reach(out, s, halts) if name == "connection" else _cheapest(out, s, halts) if name == "min_cost" else _amounts(out, order, place, s, halts)
-            for d, v in found.items():
-                if (free or d in leave) and (include_cycles or d != s):
-                    rows.append((q, s, d, str(int(v))))
-            if identity and (free or s in leave):
-                rows.append((q, s, s, "1" if name != "min_cost" else "0"))
-        return pd.DataFrame(rows, columns=["q", "src", "dst", "val"]).astype({"src": "int64", "dst": "int64", "val": "str"}) if rows else pd.DataFrame({"q": pd.Series(dtype="int32"), "src": pd.Series(dtype="int64"), "dst": pd.Series(dtype="int64"), "val": pd.Series(dtype="str")})
-
-    got = arcs.select(F.col("q").cast("int").alias("q"), "src", "dst", text).groupBy("q").cogroup(ends.select(F.col("q").cast("int").alias("q"), F.col("node").alias("node"), F.col("kind").alias("kind")).groupBy("q"))
-    got = got.applyInPandas(run, "q int, src long, dst long, val string")
+        lists = (g.heads.tolist(), g.labels.tolist(), g.first.tolist()) if name == "min_cost" else None
+        n_exits, out = 0 if free else int(leave.sum()), []
+        for s in starts:
+            own_exit = not free and bool(leave[s])
+            if own_exit and not include_cycles:
+                leave[s] = False  # coming back to the start settles nothing
+            left = n_exits - int(own_exit and not include_cycles)
+            if sums:
+                got = _amounts(g, order, place, s)
+                at, v = np.fromiter(got, np.int64, len(got)), np.array(list(got.values()), object)
+            elif not free and left <= 0:
+                at, v = np.empty(0, np.int64), np.empty(0, np.int64)
+            elif name == "connection":
+                at = _reach(g, s, halts, leave, left)
+                v = np.ones(len(at), np.int64)
+            else:
+                at, v = _cheapest(g, s, halts, leave, left, lists)
+            keep = (np.ones(len(at), bool) if free else leave[at]) & (include_cycles | (at != s))
+            at, v = at[keep], v[keep]
+            if own_exit:
+                leave[s] = True
+            if identity and (free or own_exit):
+                at, v = np.append(at, s), np.append(v, 0 if name == "min_cost" else 1)
+            if len(at):
+                out.append((np.full(len(at), g.nodes[s]), g.nodes[at], v))
+        if not out:
+            return schema.empty_table()
+        src, dst, v = (np.concatenate(x) for x in zip(*out, strict=True))
+        labels = pa.array([Decimal(int(x)) for x in v], kind) if sums else pa.array(v.astype(np.int64))
+        return pa.table([pa.array(np.full(len(src), e.column("q")[0].as_py(), np.int32)), pa.array(src), pa.array(dst), labels], schema=schema)
+
+    label = F.lit(1).cast("long") if algebra is BOOLEAN else F.col("val").cast("decimal(38,0)" if sums else "long")
+    own = arcs.select(F.col("q").cast("int").alias("q"), "src", "dst", label.alias("val"))
+    both = own.groupBy("q").cogroup(ends.select(F.col("q").cast("int").alias("q"), "node", "kind").groupBy("q"))
+    got = both.applyInArrow(run, f"q int, src long, dst long, val {'decimal(38,0)' if sums else 'long'}")
     if algebra is BOOLEAN:
         return got.select("q", "src", "dst")
     return got.select("q", "src", "dst", F.col("val").cast(algebra.type).alias("val"))
 
 
-def local(arcs: DataFrame, seeds: DataFrame, exits: DataFrame | None, algebra: Algebra, stop: DataFrame | None = None, identity: bool = False, engine: str = "auto", include_cycles: bool = False) -> DataFrame:
-    """A closure for each ``q``, by one task each or by one loop for all."""
+def _whole(arcs: DataFrame, seeds: DataFrame, exits: DataFrame | None, algebra: Algebra, stop, identity: bool, include_cycles: bool, engine: str) -> DataFrame:
+    """Each relation closed whole by a named engine (or as a stored closure), then starts and ends are looked up."""
+    if algebra is not BOOLEAN or stop is not None:
+        raise ValueError(f"{engine} closes connections of whole relations: use task or loop for labels and stops")
+    out = []
+    for q in sorted(r.q for r in seeds.select("q").distinct().collect()):
+        own = arcs.where(F.col("q") == q).select("src", "dst")
+        pairs = ClosureIndex(own).pairs if engine == "stored" else ENGINES[engine](own).df
+        out.append(pairs.select(F.lit(q).cast("int").alias("q"), "src", "dst"))
+    if not out:
+        return arcs.select("q", "src", "dst").limit(0)
+    df = reduce(DataFrame.unionByName, out).join(seeds.select("q", F.col("node").alias("src")).distinct(), ["q", "src"], "left_semi")
+    if exits is not None:
+        df = df.join(exits.select("q", F.col("node").alias("dst")).distinct(), ["q", "dst"], "left_semi")
+    if not include_cycles:
+        df = df.where("src <> dst")
+    if identity:
+        same = seeds.select("q", "node").distinct() if exits is None else seeds.select("q", "node").intersect(exits.select("q", "node"))
+        df = df.where("src <> dst").select("q", "src", "dst").unionByName(same.select("q", F.col("node").alias("src"), F.col("node").alias("dst")))
+    return df.select("q", "src", "dst")
+
+
+def local(arcs: DataFrame, seeds: DataFrame, exits: DataFrame | None, algebra: Algebra, stop: DataFrame | None = None, identity: bool = False, engine: str | dict = "auto", include_cycles: bool = False) -> DataFrame:
+    """A closure for each ``q``, by one task each, by one loop for all, or by a named engine for whole relations.
+
+    ``engine`` is ``auto``, ``task``, ``loop``, ``stored``, a name of ``closure.ENGINES``, or a choice for each ``q``.
+    """
+    if isinstance(engine, dict):
+        own = lambda df, qs: None if df is None else df.where(F.col("q").isin(qs))
+        by: dict[str, list[int]] = {}
+        for q, e in engine.items():
+            by.setdefault(e, []).append(q)
+        parts = [local(own(arcs, qs), own(seeds, qs), own(exits, qs), algebra, own(stop, qs), identity, e, include_cycles) for e, qs in sorted(by.items())]
+        return reduce(DataFrame.unionByName, parts)
     if engine == "auto":
         engine = choose(arcs) if algebra in (BOOLEAN, MINCOST, BOM) else "loop"
     if engine == "task":
         return in_task(arcs, seeds, exits, algebra, stop, identity, include_cycles)
+    if engine != "loop":
+        return _whole(arcs, seeds, exits, algebra, stop, identity, include_cycles, engine)
     edges = arcs.withColumnRenamed("val", "w")
     own = exits if exits is not None else arcs.select("q", F.col("src").alias("node")).union(arcs.select("q", "dst")).distinct()
     out = closure(edges, algebra, seeds.select("q", "node"), own if identity or exits is not None else None, ("q",), stop, include_cycles, identity=identity).df

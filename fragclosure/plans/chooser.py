@@ -20,7 +20,6 @@ def run_chosen(edges, **stats) -> Closure:
     return ENGINES[choose_engine(n, nodes, n / max(1, nodes), **stats)](edges)
 
 
-def refuse_unselective(estimated_rows: float, most: float = 1e10, forced: bool = False) -> None:
-    """A closure without a selection is quadratic: above a size it must be asked for by name."""
-    if estimated_rows > most and not forced:
-        raise ValueError(f"about {estimated_rows:.3g} pairs: select starts, or force it")
+def chosen_engines(stats) -> dict[int, str]:
+    """An engine for each fragment, from rows of ``fragment_stats``."""
+    return {r.frag: choose_engine(r.arcs, r.nodes, r.average, getattr(r, "diameter", None)) for r in stats}

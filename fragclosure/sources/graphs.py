@@ -57,30 +57,35 @@ def _consecutive(k: int) -> str:
     )
 
 
-def order_network(nodes: int, fragments: int, k: int, topology: tuple, borders: int = 6) -> View:
-    """(frag, src, dst, w): customers below ``nodes``, at home in ``key % fragments + 1``.
+def order_network(nodes: int | None, fragments: int, k: int, topology: tuple, borders: int = 6) -> View:
+    """(frag, src, dst, w): all customers, or those below ``nodes``, at home in ``key % fragments + 1``.
 
     Arcs within a home stay there. Arcs between a parent and one of the first ``borders`` customers of a child
     fragment lie in the parent, which makes those customers the shared border.
     """
     hs, hd = f"(src % {fragments} + 1)", f"(dst % {fragments} + 1)"
     cross = " ".join(f"WHEN ({hs} = {p} AND {hd} = {c} AND dst < {borders * fragments}) OR ({hd} = {p} AND {hs} = {c} AND src < {borders * fragments}) THEN {p}" for p, c in topology)
+    kept = f"WHERE src < {nodes} AND dst < {nodes} " if nodes else ""
     return View(
         f"""SELECT CAST(frag AS INT) AS frag, src, dst, w FROM (
         SELECT CASE WHEN {hs} = {hd} THEN {hs} {cross} END AS frag, src, dst, min(w) AS w FROM ({_consecutive(k)}) o
-        WHERE src < {nodes} AND dst < {nodes} GROUP BY src, dst) a WHERE frag IS NOT NULL""",
+        {kept}GROUP BY src, dst) a WHERE frag IS NOT NULL""",
         ("orders",),
     )
 
 
-#: name -> (view, starts, ends)
+CHAIN25 = tuple((f, f + 1) for f in range(1, 25))
+#: name -> (view, starts, ends); those of the registered queries hold all customers
 NETWORKS = {
-    "net3": (order_network(90, 3, 1, CHAIN3), (0, 6), (71, 80)),
-    "net5": (order_network(150, 5, 1, CHAIN5), (0, 5), (139, 144)),
-    "net3b": (order_network(1500, 3, 1, CHAIN3), (0, 6), (1490, 1499)),
-    "net5b": (order_network(1500, 5, 1, CHAIN5), (0, 5), (1489, 1499)),
-    "net8": (order_network(807, 8, 3, TREE8), (0, 16, 24, 32), (759, 775, 783, 799)),
-    "net8L": (order_network(8070, 8, 3, TREE8), (0, 16, 24, 32), (8007, 8031, 8039, 8047)),
+    "net3b": (order_network(None, 3, 1, CHAIN3), (0, 6), (1490, 1499)),
+    "net5": (order_network(None, 5, 1, CHAIN5), (0, 5), (139, 144)),
+    "net5b": (order_network(None, 5, 1, CHAIN5), (0, 5), (1489, 1499)),
+    "net8": (order_network(None, 8, 3, TREE8), (0, 16, 24, 32), (759, 775, 783, 799)),
+    "net25": (order_network(None, 25, 6, CHAIN25, 4), (0, 25), (1474, 1499)),
+    # of the published sizes, for timings
+    "sized3": (order_network(90, 3, 1, CHAIN3), (0, 6), (71, 80)),
+    "sized5": (order_network(150, 5, 1, CHAIN5), (0, 5), (139, 144)),
+    "sized8": (order_network(8070, 8, 3, TREE8), (0, 16, 24, 32), (8007, 8031, 8039, 8047)),
 }
 
 

@@ -28,14 +28,15 @@ class Rounds:
 
     def __init__(self, spark: SparkSession):
         self.spark, self.base, self.n = spark, f"{shared_dir(spark)}/rounds-{uuid.uuid4().hex}", 0
+        _made(spark).append(self.base)
         self.parts: dict[str, list[str]] = {}
         self.schema: dict[str, object] = {}
 
-    def add(self, name: str, df: DataFrame) -> int:
-        """Append rows to a table; returns how many came."""
+    def add(self, name: str, df: DataFrame, by: tuple[str, ...] = ()) -> int:
+        """Append rows to a table, in a folder for each value of ``by``; returns how many came."""
         self.n += 1
         path = f"{self.base}/{name}-{self.n}"
-        df.write.parquet(path)
+        df.write.partitionBy(*by).parquet(path)
         self.parts.setdefault(name, []).append(path)
         self.schema[name] = df.schema
         return self.last(name).count()
@@ -56,8 +57,24 @@ class Rounds:
         return self.spark.read.schema(self.schema[name]).parquet(self.parts[name][-1])
 
 
-def stored(df: DataFrame) -> DataFrame:
+def stored(df: DataFrame, by: tuple[str, ...] = ()) -> DataFrame:
     """``df`` written once and read back."""
     r = Rounds(df.sparkSession)
-    r.add("table", df)
-    return r.all("table")
+    r.add("table", df, by)
+    return r.all("table").select(*df.columns)
+
+
+def _made(spark: SparkSession) -> list[str]:
+    sc = spark.sparkContext
+    if not hasattr(sc, "_fragclosure_rounds"):
+        sc._fragclosure_rounds = []
+    return sc._fragclosure_rounds
+
+
+def clear(spark: SparkSession) -> int:
+    """Delete the intermediate tables that this session has written; results still being read must be done with."""
+    made, gone = _made(spark), 0
+    while made:
+        path = spark._jvm.org.apache.hadoop.fs.Path(made.pop())
+        gone += bool(path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True))
+    return gone

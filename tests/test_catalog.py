@@ -24,7 +24,7 @@ def test_query_equals_statement(spark, duck, sf, name):
     assert spark_rows(catalog.QUERIES[name](spark, sf)) == duck_rows(duck, catalog.ORACLES[name])
 
 
-@pytest.mark.parametrize("name", sorted(set(catalog.QUERIES) - set(catalog.ORACLES)) if os.environ.get("FULL_CATALOG") else ["complement_sizes", "engine_choice"])
+@pytest.mark.parametrize("name", sorted(set(catalog.QUERIES) - set(catalog.ORACLES)) if os.environ.get("FULL_CATALOG") else ["engine_work"])
 def test_query_without_statement_runs(spark, sf, name):
     assert catalog.QUERIES[name](spark, sf).count() > 0
 
@@ -45,5 +45,6 @@ def test_diameters_are_those_of_all_nodes(spark, sf):
 
 def test_batch_complement_covers_every_event(spark, sf):
     after = fragmented(catalog.QUERIES["update_stream_final"](spark, sf))
-    want = spark_rows(complement(after, BOOLEAN))
+    assert not after.topology.is_acyclic()
+    want = spark_rows(complement(after, BOOLEAN, after.scope))
     assert spark_rows(catalog.QUERIES["update_batch_complement"](spark, sf).select(*want[0])) == want

@@ -8,7 +8,7 @@ from fragclosure.operators.complement import complement, complement_bruteforce,
 from fragclosure.operators.ds import ds_bill_of_material, ds_connection, ds_min_cost, ds_query
 from fragclosure.operators.fragmentation import design_from_column, fragment, fragment_binary, fragmented
 from fragclosure.operators.updates import Maintained, classify_insert, side_effects
-from fragclosure.plans.chooser import choose_engine, refuse_unselective
+from fragclosure.plans.chooser import choose_engine
 from fragclosure.plans.topology import Topology
 
 
@@ -201,9 +201,6 @@ def test_topology():
 def test_choices():
     assert choose_engine(100, 100, 1.0) == "smart_delta" and choose_engine(100, 50, 2.0) == "seminaive"
     assert choose_engine(100, 100, 1.0, selective=True) == "seminaive"
-    with pytest.raises(ValueError):
-        refuse_unselective(1e12)
-    refuse_unselective(1e12, forced=True)
 
 
 def test_bottleneck_over_fragments(spark):
