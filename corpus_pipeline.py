@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from fragclosure.llm import jaccard, packing, substrings, toxicity
-from fragclosure.llm.common import shared_dir, ship_package
+from fragclosure.llm.common import clear, shared_dir, ship_package, unused
 from fragclosure.llm.queries import vocabulary
 
 COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
@@ -36,16 +36,18 @@ def cut_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
     A text that loses nothing stays as it is, white space included. One that loses all its words goes.
     """
     ship_package(spark)
-    found = substrings.dedup(docs, with_text=True).where("kept is not null").select(F.col("doc_id").alias("_d"), F.col("row").alias("_r"), F.col("kept").alias("_k"))
-    own = docs.withColumn("_row", F.xxhash64("text"))
-    joined = own.join(found.dropDuplicates(["_d", "_r"]), (own.doc_id == found["_d"]) & (own["_row"] == found["_r"]), "left")
-    text = F.coalesce("_k", "text").alias("text")
-    kept = joined.where("_k is null or _k <> ''").withColumn("n_chars", F.when(F.col("_k").isNotNull(), F.length("_k")).otherwise(F.col("n_chars")).cast(docs.schema["n_chars"].dataType))
-    return kept.select(*[text if c == "text" else F.col(c) for c in docs.columns])
+    row, kept = unused(docs, "_row"), unused(docs, "_kept")
+    found = substrings.dedup(docs, with_text=True).where("kept is not null").dropDuplicates(["doc_id", "row"])
+    own = docs.withColumn(row, F.xxhash64("text"))
+    told = found.select(F.col("doc_id").alias("doc_id"), F.col("row").alias(row), F.col("kept").alias(kept))
+    cut = F.col(f"`{kept}`")
+    joined = own.join(told, ["doc_id", row], "left").where(cut.isNull() | (cut != ""))
+    new = {"text": F.coalesce(cut, F.col("text")), "n_chars": F.when(cut.isNotNull(), F.length(cut)).otherwise(F.col("n_chars"))}
+    return joined.select(*[new[c].cast(docs.schema[c].dataType).alias(c) if c in new else F.col(f"`{c}`") for c in docs.columns])
 
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pieces of the kept documents in sequences of at most 2048 tokens."""
+    """Pieces of the kept documents in sequences of at most 2048 tokens; rows without an id have no piece."""
     ship_package(spark)
     return packing.pack_documents(docs, vocabulary()).select("doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset")
 
@@ -62,6 +64,7 @@ def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     base = f"{shared_dir(spark)}/pipeline-{uuid.uuid4().hex}"
     for name, stage in STAGES:
         stage(spark, docs, sf_dir).write.parquet(f"{base}/{name}")
+        clear(spark)  # what the stage wrote on its way
         docs = spark.read.parquet(f"{base}/{name}")
     return docs
 

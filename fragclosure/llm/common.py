@@ -54,6 +54,7 @@ def written(df: DataFrame, parts: tuple[str, ...] = (), bucketed: str | None = N
     """
     spark = df.sparkSession
     name = f"fragclosure_{uuid.uuid4().hex}"
+    _made(spark).append(name if bucketed else f"{shared_dir(spark)}/{name}")
     if bucketed:
         n = int(spark.conf.get("spark.sql.shuffle.partitions"))
         df.write.partitionBy(*parts).bucketBy(n, bucketed).option("compression", "zstd").saveAsTable(name)
@@ -63,6 +64,35 @@ def written(df: DataFrame, parts: tuple[str, ...] = (), bucketed: str | None = N
     return spark.read.schema(df.schema).parquet(path)
 
 
+def _made(spark: SparkSession) -> list[str]:
+    sc = spark.sparkContext
+    if not hasattr(sc, "_fragclosure_written"):
+        sc._fragclosure_written = []
+    return sc._fragclosure_written
+
+
+def clear(spark: SparkSession) -> int:
+    """Drop the intermediate tables and folders that this session has written, once results no longer need them."""
+    made, gone = _made(spark), 0
+    while made:
+        at = made.pop()
+        gone += 1
+        if "/" in at:
+            path = spark._jvm.org.apache.hadoop.fs.Path(at)
+            path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+        else:
+            spark.sql(f"DROP TABLE IF EXISTS `{at}`")
+    return gone
+
+
+def unused(df: DataFrame, name: str) -> str:
+    """``name``, with underscores behind it for as long as a column of ``df`` is called so, in any case."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
 def fresh(df: DataFrame) -> DataFrame:
     """The same columns under new identities, for a side of a join or co-group with a common ancestor."""
     return df.select(*[F.col(c).alias(c) for c in df.columns])
@@ -107,7 +137,7 @@ def summed(rows: DataFrame, dtype: str, at_most: int = 16) -> np.ndarray | None:
     for n in (max(at_most, int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))), at_most):
         out = out.repartition(n).mapInArrow(add, "packed binary")
     total = None
-    for r in out.toLocalIterator():
+    for r in out.collect():
         own = unpack(r.packed, dtype)
         total = own.copy() if total is None else total + own
     return total

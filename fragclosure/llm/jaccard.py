@@ -34,7 +34,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql.types import AtomicType
 
-from .common import WordHashes, connected_components, gram_hashes, written
+from .common import WordHashes, connected_components, gram_hashes, unused, written
 
 SHINGLE, THRESHOLD = 5, 0.8
 TREES, DEPTH, RECALL, WEAK = 24, 7, 0.9998, 0.05
@@ -281,6 +281,6 @@ def keep_one(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     kept = join(docs, threshold).where("doc_id = component_id").select("doc_id")
     held = docs.where("doc_id is not null")
     order = [F.col(f"`{f.name}`").cast("string") for f in docs.schema if f.name != "text" and isinstance(f.dataType, AtomicType)]
-    rank = next(n for n in ("_nth", *(f"_nth{i}" for i in range(len(docs.columns) + 1))) if n not in docs.columns)
+    rank = unused(docs, "_nth")
     first = held.withColumn(rank, F.row_number().over(Window.partitionBy("doc_id").orderBy(F.xxhash64(F.col("text").cast("string")), *order))).where(F.col(rank) == 1)
     return first.join(kept, "doc_id", "left_semi").select(*[F.col(f"`{c}`") for c in docs.columns]).unionByName(docs.where("doc_id is null"))

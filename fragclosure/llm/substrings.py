@@ -16,7 +16,11 @@ Hashes only propose; what the automaton does not match stays. A window is in the
 a match always means an earlier document. Every shard's size follows from the corpus, and a passage that a third of
 all documents share has one reference span and one distinct query span, however many repeat it.
 
-Words are runs of anything but ASCII white space, unchanged. Null texts have no words. Rows that repeat an id count
+A block tells a shard only of the documents whose windows it sends there, so what is shuffled follows from the windows,
+not from blocks times shards.
+
+Words are runs of anything but ASCII white space, unchanged. Null texts have no words. Rows without an id give no
+row. Rows that repeat an id count
 as one document's several texts: no row removes from its twin, and each gets a result. Other columns are ignored.
 """
 
@@ -142,12 +146,13 @@ def _window_blocks(shards: int, groups: int, window: int):
             new[1:] = (h[1:] != h[:-1]) | (nth[1:] != nth[:-1])
             h, nth = h[new], nth[new]
             shard, low = _split(h, shards)
-            cuts = np.searchsorted(shard, np.arange(shards + 1))
+            cuts, ids = np.searchsorted(shard, np.arange(shards + 1)), np.array(docs, np.int64)
             rows = []
             for s in np.flatnonzero(np.diff(cuts)).tolist():
                 part = slice(cuts[s], cuts[s + 1])
                 step = np.diff(low[part], prepend=np.uint64(0))  # sorted, so steps are small
-                rows.append((s, pack(np.diff(np.array(docs, np.int64), prepend=0)), pack(nth[part].astype(np.uint32).view(np.uint8).reshape(-1, 4).T), pack(step.view(np.uint8).reshape(-1, 8).T)))
+                some, own = np.unique(nth[part], return_inverse=True)  # only documents that this shard hears of
+                rows.append((s, pack(np.diff(ids[some], prepend=0)), pack(own.astype(np.uint32).view(np.uint8).reshape(-1, 4).T), pack(step.view(np.uint8).reshape(-1, 8).T)))
             return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), schema.types, strict=True)], schema=schema)
 
         for b in batches:
@@ -301,7 +306,7 @@ def dedup(docs: DataFrame, window: int = WINDOW, id_col: str = "doc_id", text_co
     ``row`` tells rows with one id apart. ``kept`` is the kept words joined by one space, or null where nothing was
     removed.
     """
-    base = docs.select(F.col(id_col).cast("long").alias("doc"), F.xxhash64(F.col(text_col)).alias("row"), F.col(text_col).cast("string").alias("t"))
+    base = docs.where(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long").alias("doc"), F.xxhash64(F.col(text_col)).alias("row"), F.col(text_col).cast("string").alias("t"))
     total = text_bytes(base, "t")
     shards, groups, routes = shards_for(total, SHARD_BYTES, 64), shards_for(total, GROUP_BYTES, 64), shards_for(total, ROUTE_BYTES, 64)
     blocks = base.select("doc", "t").mapInArrow(_window_blocks(shards, groups, window), "shard int, docs binary, nth binary, low binary")

@@ -24,6 +24,8 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import unused
+
 GRADES, LABELLED, FEATURES, LEAST_DOCS, LEAST_Z, REJECT, FALSE_RATE = 4, 8192, 512, 3, 4.0, 0.5, 0.001
 STARTS = (4, 5, 6, 7)
 _WORD = re.compile(r"[^\W\d_]+")
@@ -173,7 +175,10 @@ def fit(docs: DataFrame, labels: DataFrame, bound: int = LABELLED) -> Model:
 
 
 def scored(docs: DataFrame, model: Model) -> DataFrame:
-    """``docs`` with ``toxic_p`` (of grade 1 or more), ``severity`` (expected grade) and ``grade`` (likeliest)."""
+    """``docs`` with ``toxic_p`` (of grade 1 or more), ``severity`` (expected grade) and ``grade`` (likeliest).
+
+    Columns of ``docs`` that are called so give way to the new ones.
+    """
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
     @F.pandas_udf("toxic_p double, severity double, grade int")
@@ -182,8 +187,10 @@ def scored(docs: DataFrame, model: Model) -> DataFrame:
         full = np.concatenate((np.ones((len(c), 1)), c, np.zeros((len(c), 1))), 1)
         return pd.DataFrame({"toxic_p": c[:, 0], "severity": c.sum(1), "grade": (full[:, :-1] - full[:, 1:]).argmax(1).astype("int32")})
 
-    out = docs.withColumn("_toxicity", run(F.col("text")))
-    return out.select(*[F.col(f"`{c}`") for c in docs.columns], "_toxicity.*")
+    name = unused(docs, "_toxicity")
+    out = docs.withColumn(name, run(F.col("text")))
+    own = ("toxic_p", "severity", "grade")
+    return out.select(*[F.col(f"`{c}`") for c in docs.columns if c.lower() not in own], *[F.col(f"`{name}`.{c}") for c in own])
 
 
 def judge(docs: DataFrame, labels: DataFrame) -> DataFrame:

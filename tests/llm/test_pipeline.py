@@ -51,3 +51,17 @@ def test_odd_rows(spark, tmp_path):
         spark.createDataFrame([], "doc_id long, quality int, toxic int").write.parquet(f"{sf}/labels.parquet")
         out = pipeline.run(spark, sf)
         assert {r.doc_id for r in out.collect()} == {r[0] for r in data}
+
+
+def test_clashing_names_and_missing_ids(spark):
+    """Stages keep columns that are called like their own, and rows without an id."""
+    passage = " ".join(f"p{i}" for i in range(40))
+    rows = [(1, f"{passage} one two", 5, "r1", "x", 9.0), (2, f"start here {passage}", 6, "r2", "y", 8.0), (None, passage, 7, "r3", "z", 7.0)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, n_chars long, _row string, _kept string, severity double")
+    out = {r._row: r for r in pipeline.cut_passages(spark, df, SF).collect()}
+    assert pipeline.cut_passages(spark, df, SF).columns == df.columns
+    assert out["r1"].text == rows[0][1] and out["r2"].text == "start here" and out["r2"].n_chars == 10 and out["r3"].text == passage
+    named = df.withColumnRenamed("_row", "_nth").withColumnRenamed("_kept", "_toxicity")
+    assert pipeline.one_of_each_group(spark, named, SF).columns == named.columns and pipeline.one_of_each_group(spark, named, SF).count() == 3
+    scored = toxicity.scored(named, toxicity.fit(named, spark.createDataFrame([], "doc_id long, toxic int")))
+    assert scored.columns.count("severity") == 1 and scored.count() == 3

@@ -41,3 +41,26 @@ def test_odd_rows(spark):
     for labels in (none, some):
         assert tox.clean(docs, labels).count() == 4 and tox.clean(docs, labels).columns == docs.columns
     assert tox.judge(docs.limit(0), none).count() == 0
+
+
+def test_query_equals_a_plain_version(spark):
+    """Every document's severity by adding up the model's weights in a loop, and the verdict by its threshold."""
+    import math
+    import re
+    from collections import Counter
+
+    docs, labels = spark.read.parquet(f"{SF2}/documents.parquet"), spark.read.parquet(f"{SF2}/labels.parquet")
+    model = tox.fit(docs.select("doc_id", "text"), labels)
+    got = {r.doc_id: r for r in tox.judge(docs, labels).collect()}
+    for r in docs.limit(3000).collect():
+        total = 0.0
+        seen = Counter(w for w in re.findall(r"[^\W\d_]+", (r.text or "").lower()))
+        hits = Counter()
+        for w, n in seen.items():
+            for f in [w, *["^" + w[:k] for k in tox.STARTS if len(w) > k]]:
+                if f in model.weight:
+                    hits[f] += n
+        for f, n in hits.items():
+            total += model.weight[f] * math.log(1 + n)
+        p = [1 / (1 + math.exp(-max(-40.0, min(40.0, total - t)))) for t in model.thresholds]
+        assert abs(got[r.doc_id].severity - sum(p)) < 1e-9 and got[r.doc_id].toxic == (p[0] >= model.reject)
