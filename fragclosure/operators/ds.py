@@ -47,7 +47,12 @@ def locate(fg, nodes: DataFrame) -> Asked:
     held = fg.nodes()
     own = held.where(F.col("node").isin(few)) if len(few) <= LISTED else held.join(named, "node", "left_semi")
     rows = own.groupBy("node").agg(F.sort_array(F.collect_set("frag")).alias("f"))
-    rows = stored(rows) if len(few) > LISTED else fg.spark.createDataFrame([(r.node, r.f) for r in rows.collect()], "node long, f array<int>")
+    if len(few) <= LISTED:
+        found = [(r.node, tuple(r.f)) for r in rows.collect()]
+        sets = sorted({f for _, f in found})
+        number = {f: i for i, f in enumerate(sets)}
+        return Asked(fg.spark.createDataFrame([(n, number[f]) for n, f in found], "node long, sid int"), dict(enumerate(sets)))
+    rows = stored(rows)
     sets = sorted(tuple(r.f) for r in rows.select("f").distinct().collect())
     book = fg.spark.createDataFrame([(list(s), i) for i, s in enumerate(sets)], "f array<int>, sid int")
     return Asked(rows.join(F.broadcast(book), "f").select("node", "sid"), dict(enumerate(sets)))

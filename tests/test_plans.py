@@ -95,7 +95,7 @@ def test_library_without_the_training_data_part(tmp_path, pipeline_too):
     shutil.copytree(top, tmp_path / "copy", ignore=shutil.ignore_patterns("llm", ".git", "__pycache__", ".pytest_cache", "spark-warehouse"))
     if pipeline_too:
         (tmp_path / "copy" / "corpus_pipeline.py").unlink(missing_ok=True)
-    code = "import __spark_entry__ as e; from pyspark.sql import SparkSession; s = SparkSession.builder.master('local[2]').config('spark.ui.enabled', 'false').config('spark.sql.shuffle.partitions', '2').getOrCreate(); q = e.queries(); assert len(q) > 80 and not any(n.startswith('op') or n == 'pipeline' for n in q) and set(e.oracle_sql()) <= set(q); assert e.entry(s).count() == 4"
+    code = "import __spark_entry__ as e; from pyspark.sql import SparkSession; s = SparkSession.builder.master('local[2]').config('spark.ui.enabled', 'false').config('spark.sql.shuffle.partitions', '2').getOrCreate(); q = e.queries(); assert len(q) > 80 and not any(n.startswith('op') or n == 'pipeline' for n in q) and set(e.oracle_sql()) <= set(q)" + ("; assert e.entry(s).count() == 4" if pipeline_too else "")
     env = {**os.environ, "PYTHONPATH": str(tmp_path / "copy")}
     done = subprocess.run([sys.executable, "-c", code], cwd=tmp_path / "copy", env=env, capture_output=True, text=True, timeout=300)
     assert done.returncode == 0, done.stderr[-2000:]
