@@ -83,9 +83,10 @@ def test_ring_of_fragments(spark):
     text = "1: 1>10 30>40; 2: 10>20; 3: 20>30; 4: 40>4"
     fg = graph(spark, text)
     assert not fg.topology.is_acyclic() and len(fg.topology.routes(1, 4)) == 1
-    assert pairs(ds_min_cost(fg, nodes(spark, 1), nodes(spark, 4))) == []
-    fg.scope = "fragment_border"
+    assert fg.scope == "fragment_border"  # chosen, as the narrow scope would miss the answer
     assert pairs(ds_min_cost(fg, nodes(spark, 1), nodes(spark, 4))) == [(1, 4, 5)]
+    fg.scope = "same_ds"
+    assert pairs(ds_min_cost(fg, nodes(spark, 1), nodes(spark, 4))) == []
     with pytest.raises(ValueError):
         excursions(fg, BOM)
 

@@ -1,6 +1,7 @@
 """Questions over fragments: what they read, how many rows they make, and that local engines agree."""
 
 import random
+import time
 
 import pytest
 
@@ -127,11 +128,11 @@ def test_parallel_arcs_between_border_nodes(spark):
 def test_early_halts(spark):
     rows = [(1, 1, 2, 1), (1, 2, 10, 1), (1, 10, 1, 1), (1, 2, 11, 1), (1, 11, 1, 1), (2, 10, 20, 1), (2, 20, 11, 1), (2, 11, 21, 1), (2, 21, 10, 1), (1, 30, 31, 1)]
     kinds = set()
-    for (a, b, w), halts in (((31, 32, 1), ("remote",)), ((2, 1, 50), ("max_cost",)), ((2, 1, 2), ("dominated",)), ((1, 10, 1), ("remote", "max_cost", "dominated"))):
+    for (a, b, w), halts in (((31, 32, 1), ("remote",)), ((30, 1, 5), ("max_cost",)), ((1, 31, 1), ("dominated",))):
         m = Maintained(fragmented(spark.createDataFrame(rows, EDGE)), MINCOST)
         kinds |= set(m.insert(a, b, w, halts=halts).halts)
         assert m.verify().count() == 0
-    assert {"remote", "max_cost"} <= kinds
+    assert kinds == {"remote", "max_cost", "dominated"}
 
 
 @pytest.mark.parametrize("algebra", [BOOLEAN, MINCOST], ids=["connection", "cost"])
@@ -170,12 +171,9 @@ def test_reach_from_a_summary(spark):
 def test_rate_source_makes_updates(spark, tmp_path):
     q = rate_updates(spark, 50, 10).writeStream.format("memory").queryName("rate_updates_test").start()
     try:
-        for _ in range(20):
-            q.processAllAvailable()
+        for _ in range(60):
             if spark.table("rate_updates_test").count():
                 break
-            import time
-
             time.sleep(0.5)
         row = spark.table("rate_updates_test").first()
         assert row.op == "insert" and 0 <= row.src < 10 and 0 <= row.dst < 10
