@@ -59,6 +59,7 @@ def closure(
     ``identity`` each source that is also a target answers itself with the neutral label. Sums need a DAG.
     """
     spark = edges.sparkSession
+    include_cycles = include_cycles or not algebra.idempotent  # a sum may not pass over a cycle in silence
     keys = [*tags, "src", "dst"]
     arcs = Rounds(spark)
     arcs.put("arcs", _arcs(edges, algebra, tags))
