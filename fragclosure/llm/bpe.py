@@ -204,8 +204,19 @@ def _encode_buckets(shared):
     return run
 
 
+SCALE = 2000  # steps of a logarithm: shares keep 0.05 % and reach down to exp(-32)
+
+
+def shares_packed(x: np.ndarray) -> np.ndarray:
+    """Shares from 0 to 1, (2, n), as 16-bit logarithms, low bytes and high bytes apart."""
+    with np.errstate(divide="ignore"):
+        codes = np.where(x > 0, np.minimum(np.round(-SCALE * np.log(x)), 65534), 65535).astype(np.uint16)
+    return codes.reshape(-1).view(np.uint8).reshape(-1, 2).T
+
+
 def _floats(raw: bytes) -> np.ndarray:
-    return np.ascontiguousarray(np.frombuffer(raw, np.uint8).reshape(4, -1).T).view(np.float32).reshape(2, -1)
+    codes = np.ascontiguousarray(np.frombuffer(raw, np.uint8).reshape(2, -1).T).view(np.uint16).reshape(2, -1)
+    return np.where(codes == 65535, 0, np.exp(codes.astype(np.float32) / np.float32(-SCALE))).astype(np.float32)
 
 
 def place(finish: Callable[..., pa.Table], schema: pa.Schema, enrich: Callable | None = None, whole: Callable | None = None):

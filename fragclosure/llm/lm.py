@@ -5,7 +5,8 @@ Model. A document is its words' subword ids and an end mark. One head of causal
 ``OVERLAP`` ids, which only give context, so each id is scored once. Attention runs over many windows at once, with
 a mask for what comes later. Inside a word the prediction is mixed, by interpolated discounting, with what all
 training words do after the same last id and after the same beginning; whatever they leave goes to the attention's
-prediction. All probabilities at a place add up to one.
+prediction. Shares travel as 16-bit logarithms, so all
+probabilities at a place add up to one within 0.05 %.
 
 Learning. Documents whose crc32 of the id as text leaves 0 by 10 are held out. Everything else is learned from all
 other documents, whole. Counts of words and of subword ids come through the distinct-word table: a word's count is
@@ -379,7 +380,7 @@ def _mixtures(shards: int):
             if kind == 0:
                 r = bpe.unplaned(unpack(numbers))
                 at = ranges(starts[r], lengths[r])
-                rows.append((block, bucket, plain(lengths[r]), pack(b"\x02" + ids[at].tobytes()), plain(uses[r]), pack(mix[:, at].reshape(-1).view(np.uint8).reshape(-1, 4).T)))
+                rows.append((block, bucket, plain(lengths[r]), pack(b"\x02" + ids[at].tobytes()), plain(uses[r]), pack(bpe.shares_packed(mix[:, at]))))
         return pa.table([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), schema.types, strict=True)], schema=schema)
 
     return run

@@ -231,6 +231,6 @@ def test_word_tables_keep_every_word():
         got = lm.placed_mix(n[h], starts[h] - starts[h][0], *mix)
         at = slice(starts[h][0], starts[h][-1] + n[h][-1])
         for g, w, s in zip(got, want, (at, at, h, h), strict=True):
-            assert np.allclose(g, w[s], atol=1e-6)
+            assert np.allclose(g, w[s], rtol=1e-3, atol=1e-6)
     seen = used > 1
     assert (want[2][seen] > 0).all()  # no training word used twice or more lost its end
