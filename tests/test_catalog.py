@@ -15,7 +15,7 @@ SOME = (
     "closure_smart_delta closure_power_split_2 connection_selected power_3 closure_sql_bounded path_labels_bounded bom_hierarchy_rollup tree_closure_hierarchy "
     "disconnection_sets requirements_report routes_in_ring complement_cost ds_connection_5 ds_connection_interleaved ds_batch_pairs ds_min_cost_region ds_cyclic_border_scope ds_bom_hierarchy "
     "delete_connection update_stream_final insert_classify reach_rollup reach_pivot asof_updates session_updates range_fragments interval_overlaps set_ops_borders doc_components pages_bipartite knn_label_graph encoded_nodes "
-    "ds_connection_25 ds_connection_by_stored ablation_5 families similarity_min_cost reach_summary_answers insert_adjacent delete_border_arc two_hops selected_arcs join_forms semi_anti_outer border_pairs "
+    "ds_connection_by_stored similarity_min_cost reach_summary_answers insert_adjacent delete_border_arc two_hops selected_arcs join_forms semi_anti_outer border_pairs "
     "arcs_cube distinct_ends weight_quantiles order_gaps running_weights dearest_arcs bags_and_sets page_hosts event_keys simple_paths_3 routed_queries"
 ).split()
 NAMES = sorted(catalog.ORACLES) if os.environ.get("FULL_CATALOG") else SOME
@@ -52,6 +52,7 @@ def test_batch_complement_covers_every_event(spark, sf):
     assert spark_rows(catalog.QUERIES["update_batch_complement"](spark, sf).select(*want[0])) == want
 
 
+@pytest.mark.skipif(not os.environ.get("FULL_CATALOG"), reason="closes whole graphs: some minutes")
 def test_fragments_and_selections_each_help(spark, sf):
     """Both together make fewer pairs than selections alone on several fragments, in rounds that follow the fragments."""
     rows = {(r.fragments, r.variant): r for r in catalog.QUERIES["ablation_rounds"](spark, sf).collect()}
