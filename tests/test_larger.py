@@ -25,3 +25,16 @@ def test_ends_in_one_fragment_are_all_that_the_graph_holds(spark, wide):
     sf, con = wide
     got = spark_rows(catalog.QUERIES["ds_same_fragment"](spark, sf))
     assert got == duck_rows(con, catalog.ORACLES["ds_same_fragment"]) and max(r[0] for r in got[1]) > 1500
+
+
+def test_quantiles_are_exact(spark):
+    """On more distinct values than an estimate keeps, with nulls, a null key and a group without values."""
+    from fragclosure.operators.relational import quantiles
+
+    con = duckdb.connect()
+    con.execute("CREATE TABLE v AS SELECT i % 2 AS k, (i * 7919) % 1000003 AS w FROM range(200001) t(i) UNION ALL SELECT NULL, i FROM range(7) t(i) UNION ALL SELECT 5, NULL UNION ALL SELECT 0, NULL")
+    want = con.execute("SELECT k, quantile_disc(w, 0.25), quantile_disc(w, 0.5), quantile_disc(w, 0.75), quantile_disc(w, 0), quantile_disc(w, 1) FROM v GROUP BY k ORDER BY k NULLS FIRST").fetchall()
+    rows = spark.range(200_001).select((F.col("id") % 2).alias("k"), (F.col("id") * 7919 % 1_000_003).alias("w"))
+    rows = rows.unionByName(spark.range(7).select(F.lit(None).cast("long").alias("k"), F.col("id").alias("w"))).unionByName(spark.createDataFrame([(5, None), (0, None)], "k long, w long"))
+    got = quantiles(rows, ["k"], "w", [0.25, 0.5, 0.75, 0, 1]).orderBy(F.col("k").asc_nulls_first()).collect()
+    assert [(r.k, *(r.q or [None] * 5)) for r in got] == want
