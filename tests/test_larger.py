@@ -38,3 +38,61 @@ def test_quantiles_are_exact(spark):
     rows = rows.unionByName(spark.range(7).select(F.lit(None).cast("long").alias("k"), F.col("id").alias("w"))).unionByName(spark.createDataFrame([(5, None), (0, None)], "k long, w long"))
     got = quantiles(rows, ["k"], "w", [0.25, 0.5, 0.75, 0, 1]).orderBy(F.col("k").asc_nulls_first()).collect()
     assert [(r.k, *(r.q or [None] * 5)) for r in got] == want
+
+
+def _reached(arcs):
+    """{q: {start: {end: hops}}} by plain fronts, ways back to the start included."""
+    near, got = {}, {}
+    for q, a, b in arcs:
+        near.setdefault(q, {}).setdefault(a, set()).add(b)
+    for q, of in near.items():
+        for s in of:
+            seen, front, hops = {}, {s}, 0
+            while front := {d for n in front for d in of.get(n, ())} - set(seen):
+                hops += 1
+                seen |= dict.fromkeys(front, hops)
+            got.setdefault(q, {})[s] = seen
+    return got
+
+
+def _some_relations():
+    import random
+
+    r = random.Random(5)
+    arcs = [(q, r.randrange(n), r.randrange(n)) for q, n, m in ((0, 150, 170), (1, 90, 300), (2, 200, 120)) for _ in range(m)]
+    return [*arcs, (3, 7, 7), *((4, i, (i + 1) % 130) for i in range(130))]
+
+
+def test_hops_and_pairs_are_counted_without_making_pairs(spark, monkeypatch):
+    from fragclosure.operators import fragmentation, local
+
+    monkeypatch.setattr(local, "SIDE_BY_SIDE", 64)
+    monkeypatch.setattr(fragmentation, "closure", None)
+    monkeypatch.setattr(local, "closure", None)
+    arcs = _some_relations()
+    reach = _reached(arcs)
+    df = spark.createDataFrame(arcs, "q int, src long, dst long")
+    assert {r.q: r.pairs for r in local.count_pairs(df).collect()} == {q: sum(map(len, of.values())) for q, of in reach.items()}
+    fg = fragmentation.fragmented(df.select(F.col("q").alias("frag"), "src", "dst", F.lit(1).cast("long").alias("w")))
+    longest = {q: max((h for s, seen in of.items() for d, h in seen.items() if s != d), default=None) for q, of in reach.items()}
+    assert {r.frag: r.diameter for r in fragmentation.fragment_stats(fg, seeds=None).collect()} == longest
+
+
+@pytest.mark.parametrize("engine", ["naive", "smart_delta", "stored", "seminaive"])
+def test_engines_close_contracted_relations(spark, monkeypatch, engine):
+    from fragclosure.functions.algebra import BOOLEAN
+    from fragclosure.operators import local
+
+    sizes, plain = [], local._closed
+    monkeypatch.setattr(local, "_closed", lambda e, name: sizes.append(e.count()) or plain(e, name), raising=False)
+    arcs = _some_relations()
+    reach = _reached(arcs)
+    seeds = [(q, n) for q in range(5) for n in range(0, 150, 7)]
+    exits = [(q, n) for q in range(5) for n in range(0, 150, 2)]
+    tables = [spark.createDataFrame(x, "q int, node long") for x in (seeds, exits)]
+    df = spark.createDataFrame(arcs, "q int, src long, dst long")
+    for cycles, free in ((True, False), (False, False), (False, True)):
+        want = {(q, s, d) for q, s in seeds for d in reach[q].get(s, ()) if (free or (q, d) in exits) and (cycles or s != d)}
+        got = local.local(df, tables[0], None if free else tables[1], BOOLEAN, engine=engine, include_cycles=cycles).collect()
+        assert len(got) == len(want) and {tuple(r) for r in got} == want
+    assert sizes and max(sizes) < len(set(arcs)) / 2
