@@ -96,3 +96,33 @@ def test_engines_close_contracted_relations(spark, monkeypatch, engine):
         got = local.local(df, tables[0], None if free else tables[1], BOOLEAN, engine=engine, include_cycles=cycles).collect()
         assert len(got) == len(want) and {tuple(r) for r in got} == want
     assert sizes and max(sizes) < len(set(arcs)) / 2
+
+
+def test_nearest_in_blocks_makes_no_pairs(spark):
+    """Groups beyond a block, copies whose ties go by key, a repeated key, nulls and a group of one."""
+    import random
+
+    from fragclosure.operators.relational import nearest
+
+    r = random.Random(3)
+    vectors = [[r.choice((-1.0, 0.5, 1.0)) for _ in range(6)] for _ in range(40)]
+    rows = [(i, r.choice(vectors), i % 3) for i in range(300)] + [(7, vectors[0], 0), (900, vectors[1], 9), (901, None, 1), (902, vectors[2], None)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<float>, label int")
+    con = duckdb.connect()
+    con.execute("CREATE TABLE embeddings (vec_id BIGINT, embedding FLOAT[], label INTEGER)")
+    con.executemany("INSERT INTO embeddings VALUES (?, ?, ?)", rows)
+    sql = "SELECT src, dst, round(s, 9) AS s FROM (SELECT *, row_number() OVER (PARTITION BY src ORDER BY round(s, 9) DESC, dst) AS k FROM (SELECT a.vec_id AS src, b.vec_id AS dst, list_dot_product(a.embedding::DOUBLE[], b.embedding::DOUBLE[]) AS s FROM embeddings a JOIN embeddings b ON a.label = b.label AND a.vec_id <> b.vec_id)) WHERE k <= 5"
+    got = nearest(df, 5, "vec_id", "embedding", "label", block=32)
+    # ties beyond the fifth place may fall on the null vector's row, whose products are all null
+    full = lambda x: sorted((t for t in x if t[0] != 901), key=repr)
+    assert full(tuple(t) for t in got.collect()) == full(con.execute(sql).fetchall())
+    assert [tuple(t) for t in got.where("src = 901").orderBy("dst").collect()] == [(901, d, None) for d in (1, 4, 7, 10, 13)]
+    plan = got._jdf.queryExecution().executedPlan().toString()
+    assert "FlatMapCoGroupsInArrow" in plan and "zip_with" not in plan
+
+
+def test_table_function_closes_fragments_in_arrays(spark, wide):
+    sf, con = wide
+    got = catalog.QUERIES["sql_surface"](spark, sf)
+    assert "ArrowEvalPythonUDTF" in got._jdf.queryExecution().executedPlan().toString()
+    assert spark_rows(got) == duck_rows(con, catalog.ORACLES["sql_surface"])
