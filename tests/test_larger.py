@@ -126,3 +126,28 @@ def test_table_function_closes_fragments_in_arrays(spark, wide):
     got = catalog.QUERIES["sql_surface"](spark, sf)
     assert "ArrowEvalPythonUDTF" in got._jdf.queryExecution().executedPlan().toString()
     assert spark_rows(got) == duck_rows(con, catalog.ORACLES["sql_surface"])
+
+
+def test_border_pairs_are_told_without_the_rest(spark, monkeypatch):
+    """Two fragments and a long tail that leads to no border; nothing closes border pairs or the tail one by one."""
+    from fragclosure.functions.algebra import BOOLEAN, MINCOST
+    from fragclosure.operators import complement as co
+    from fragclosure.operators import local
+    from fragclosure.operators.fragmentation import fragmented
+
+    monkeypatch.setattr(local, "SIDE_BY_SIDE", 64)
+    monkeypatch.setattr(co, "border_closure", None)
+    monkeypatch.setattr(co, "closure", None)
+    import random
+
+    r = random.Random(8)
+    arcs = [(f, r.randrange(100) + 60 * f, r.randrange(100) + 60 * f, r.randrange(1, 9)) for f in (0, 1) for _ in range(160)]
+    arcs += [(1, 1000 + i, 1001 + i, 1) for i in range(60)] + [(1, 150, 1000, 1)]
+    fg = fragmented(spark.createDataFrame(arcs, "frag int, src long, dst long, w long"))
+    own = sorted(x.node for x in fg.border.collect())
+    reach = _reached([(0, a, b) for _, a, b, _ in arcs])[0]
+    want = sorted([(0, 1, a, b) for a in own for b in own if a == b or b in reach.get(a, ())])
+    assert len(own) > 20 and sorted(tuple(x) for x in co.complement(fg, BOOLEAN).collect()) == want
+    by = {x[:4]: x.val for x in co.complement_bruteforce(fg, MINCOST).collect()}
+    assert sorted(by) == want
+    assert co.leading_to(fg.edges, fg.border.select("node")).where("dst >= 1000").isEmpty()
