@@ -16,7 +16,8 @@ Texts are sets of ``SHINGLE``-word shingles. Texts with one set are a class, rep
    forest of links is put out.
 
 A node or component beyond ``BLOCK`` classes is cut into blocks whose pairs are separate tasks, so no group is gathered
-whole and no pair becomes a row. Texts shorter than a shingle are one shingle of all their words. Texts without
+whole and no pair becomes a row. Texts without a group do not move: a bitmap of fixed size holds them back where they are
+read, and the few that it lets through meet no group. Texts shorter than a shingle are one shingle of all their words. Texts without
 words (null, empty, white space) link with nothing: each is its own class. Rows that repeat an id count as one text,
 the first by its hash; rows without an id give no row. Words are runs of anything but ASCII white space, unchanged.
 Other columns are ignored.
@@ -34,7 +35,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql.types import AtomicType
 
-from .common import WordHashes, connected_components, gram_hashes, unused, written
+from .common import WordHashes, connected_components, gram_hashes, maybe_among, unused, written
 
 SHINGLE, THRESHOLD = 5, 0.8
 TREES, DEPTH, RECALL, WEAK = 24, 7, 0.9998, 0.05
@@ -256,7 +257,7 @@ def join(docs: DataFrame, threshold: float = THRESHOLD, size: int = SHINGLE, id_
     groups = written(connected_components(edges))
     # only now do texts move, and only those of a group meet
     grouped = block_pairs(groups.withColumnRenamed("node", "doc"), "component", "doc", BLOCK, ["doc"]).join(heads.select("doc", "set", "size"), "doc")
-    work = grouped.join(base.where("t is not null"), "doc")
+    work = grouped.join(maybe_among(base.where("t is not null"), groups.select("node"), "doc"), "doc")
     work = work.repartition(n, "task").sortWithinPartitions("task", "side", "doc")
     links = written(work.mapInArrow(_verify(threshold, size), "doc long, other long, weight long"))
     counted = links.groupBy("doc").agg(F.sum("weight").alias("links"))

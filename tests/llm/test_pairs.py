@@ -5,7 +5,7 @@ import pytest
 
 from fragclosure.llm import embeddings as emb
 from fragclosure.llm import jaccard as jac
-from fragclosure.llm.common import connected_components
+from fragclosure.llm.common import connected_components, maybe_among
 from fragclosure.llm.queries import op3_jaccard, op5_embeddings, oracle_sql
 
 from .util import oracle, spark_rows
@@ -193,3 +193,18 @@ def test_top_levels(monkeypatch):
     assert top.chain.shape == (40, len(top.sizes)) and top.sizes[0] == 1 and top.sizes[-1] == 40 and (np.diff(top.sizes) >= 0).all()
     assert all((top.chain[:, k] < n).all() for k, n in enumerate(top.sizes))
     assert all(top.chain[c, k] == c for k, n in enumerate(top.sizes) for c in range(n))  # nested
+
+
+def test_texts_without_a_group_stay_where_they_are(spark, monkeypatch):
+    rows, keys = spark.range(20_000).withColumnRenamed("id", "doc"), spark.range(0, 20_000, 100).withColumnRenamed("id", "node")
+    for bits, most in ((1 << 23, 210), (1 << 10, 20_000)):  # a full bitmap lets more through, and never holds a key back
+        passed = {r.doc for r in maybe_among(rows, keys, "doc", bits).collect()}
+        assert passed >= set(range(0, 20_000, 100)) and len(passed) <= most
+    assert maybe_among(rows, keys.limit(0), "doc").isEmpty()
+    moved, plain = [], jac.maybe_among
+    monkeypatch.setattr(jac, "maybe_among", lambda *a: moved.append(plain(*a)) or moved[-1])
+    words = lambda k: " ".join(f"w{k}x{i}" for i in range(30))
+    docs = spark.createDataFrame([(k, words(k)) for k in range(50)] + [(50, words(7) + " more"), (51, None)], "doc_id long, text string")
+    got = {r.doc_id: (r.component_id, r.n_links) for r in jac.join(docs).collect()}
+    assert got == {k: (k, 0) for k in range(52)} | {7: (7, 1), 50: (7, 1)}
+    assert {r.doc for r in moved[0].collect()} == {7, 50}
