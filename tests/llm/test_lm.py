@@ -1,3 +1,4 @@
+import copy
 import re
 import zlib
 from collections import Counter
@@ -234,3 +235,26 @@ def test_word_tables_keep_every_word():
             assert np.allclose(g, w[s], rtol=1e-3, atol=1e-6)
     seen = used > 1
     assert (want[2][seen] > 0).all()  # no training word used twice or more lost its end
+
+
+def test_arrays_used_again_change_nothing():
+    m, r = _model()
+    ids, targets = r.integers(0, 30, (9, lm.WINDOW)), r.integers(0, 30, (9, lm.WINDOW))
+    live, space = r.random((9, lm.WINDOW)) < 0.7, lm.Space(keep=True)
+    for n in (9, 2, 5):  # larger and smaller ones in turn
+        i, t, on = ids[:n], targets[:n], live[:n]
+        every = m.log_probabilities(i, t)
+        some = m.log_probabilities(i, t, on, space)
+        assert all(np.allclose(a[on], b, atol=1e-5) for a, b in zip(every, some, strict=True))
+        want, got = m.gradients(i, t, on), m.gradients(i, t, on, space=space)
+        assert np.isclose(want[0], got[0]) and all(np.allclose(want[1][k], got[1][k], atol=1e-6) for k in m.p)
+    # steps as Adam states them, from the same weights
+    plain, order = copy.deepcopy(m), np.random.default_rng(4).permutation(9)
+    a, b = ({k: np.zeros(w.shape) for k, w in m.p.items()} for _ in range(2))
+    for step, at in enumerate((order[:4], order[4:8], order[8:]), 1):
+        _, grad = plain.gradients(ids[at], targets[at], live[at])
+        for k, g in grad.items():
+            a[k], b[k] = 0.9 * a[k] + 0.1 * g, 0.99 * b[k] + 0.01 * g * g
+            plain.p[k] = (plain.p[k] - 0.02 * step / 20 * (1 - step / 4) * (a[k] / (1 - 0.9**step)) / (np.sqrt(b[k] / (1 - 0.99**step)) + 1e-7)).astype(np.float32)
+    m._adam((ids, targets, live), [order[:4], order[4:8], order[8:]], 0.02, False)
+    assert all(np.allclose(m.p[k], plain.p[k], atol=2e-5) for k in m.p)
