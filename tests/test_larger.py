@@ -151,3 +151,22 @@ def test_border_pairs_are_told_without_the_rest(spark, monkeypatch):
     by = {x[:4]: x.val for x in co.complement_bruteforce(fg, MINCOST).collect()}
     assert sorted(by) == want
     assert co.leading_to(fg.edges, fg.border.select("node")).where("dst >= 1000").isEmpty()
+
+
+def test_cheapest_ways_between_near_vectors_take_no_round_a_hop(spark, tmp_path, monkeypatch):
+    """Vectors along arcs of a circle, whose ways have dozens of hops; then with one number in two labels."""
+    import math
+
+    from fragclosure.operators import closure
+
+    rows = [(i, [math.cos(i / 50), math.sin(i / 50)], i % 2) for i in range(1, 121)] + [(0, [1.0, 0.0], None), (121, [0.5, 0.5], 2), (None, [1.0, 0.0], 1)]
+    rounds = []
+    loop = closure.closure
+    monkeypatch.setattr(closure, "closure", lambda *a, **b: rounds.append(1) or loop(*a, **b))
+    for name, own, loops in (("apart", rows, 0), ("shared", rows[:24] + [(7, [0.9, 0.1], 0)], 1)):
+        sf, con = str(tmp_path / name), duckdb.connect()
+        spark.createDataFrame(own, "vec_id long, embedding array<float>, label int").coalesce(1).write.parquet(f"{sf}/embeddings.parquet")
+        con.execute(f"CREATE VIEW embeddings AS SELECT * FROM '{sf}/embeddings.parquet/*.parquet' WHERE vec_id IS NOT NULL")
+        want = duck_rows(con, catalog.ORACLES["similarity_min_cost"])
+        got = spark_rows(catalog.QUERIES["similarity_min_cost"](spark, sf))
+        assert got == want and len(got[1]) >= (22 if loops else 118) and len(rounds) == loops
