@@ -258,3 +258,41 @@ def test_arrays_used_again_change_nothing():
             plain.p[k] = (plain.p[k] - 0.02 * step / 20 * (1 - step / 4) * (a[k] / (1 - 0.9**step)) / (np.sqrt(b[k] / (1 - 0.99**step)) + 1e-7)).astype(np.float32)
     m._adam((ids, targets, live), [order[:4], order[4:8], order[8:]], 0.02, False)
     assert all(np.allclose(m.p[k], plain.p[k], atol=2e-5) for k in m.p)
+
+
+def test_graph_does_what_numpy_does(monkeypatch):
+    """Also for weights whose logits are clipped; and fitting by it ends where numpy's ends."""
+    from fragclosure.llm import kernels
+
+    pytest.importorskip("onnxruntime")
+    assert kernels.session("score", False) is not None
+    used, session = [], kernels.session
+    monkeypatch.setattr(kernels, "session", lambda *a: used.append(a) or session(*a))
+    m, r = _model()
+    ids, targets = r.integers(0, 30, (300, lm.WINDOW)), r.integers(0, 30, (300, lm.WINDOW))
+    live = r.random((300, lm.WINDOW)) < 0.7
+    fitted = copy.deepcopy(m)
+    fitted.fit_once((ids.astype(np.uint16), targets.astype(np.uint16), live), 3)
+    large = copy.deepcopy(m)
+    large.p["out"] *= 200
+    large.p["query"] *= 40
+    got = [(x.log_probabilities(ids[:9], targets[:9], live[:9]), x.log_probabilities(ids[:9], targets[:9]), x.gradients(ids[:9], targets[:9], live[:9], loss=False)[1]) for x in (m, large)]
+    assert {c for _, c in used} == {False, True} and {w for w, _ in used} == {"score", "gradients"}
+    monkeypatch.setattr(kernels, "session", lambda *a: None)
+    for x, (some, every, grad) in zip((m, large), got, strict=True):
+        assert all(np.allclose(a, b, rtol=1e-5, atol=1e-4) for a, b in zip(some, x.log_probabilities(ids[:9], targets[:9], live[:9]), strict=True))
+        assert all(np.allclose(a, b, rtol=1e-5, atol=1e-4) for a, b in zip(every, x.log_probabilities(ids[:9], targets[:9]), strict=True))
+        want = x.gradients(ids[:9], targets[:9], live[:9], loss=False)[1]
+        assert set(grad) == set(want) and all(np.allclose(grad[k], want[k], rtol=1e-3, atol=1e-5 * np.abs(want[k]).max() + 1e-7) for k in want)
+    m.fit_once((ids.astype(np.uint16), targets.astype(np.uint16), live), 3)
+    assert np.allclose(m.flat(), fitted.flat(), atol=1e-5)
+
+
+def test_neighbours_are_summed_pair_by_pair():
+    r = np.random.default_rng(2)
+    ids, sign = r.integers(0, 7, 200), lm.signs(7)
+    want = np.zeros((7, 2 * lm.NEIGHBOURS))
+    for a, b in zip(ids[:-1].tolist(), ids[1:].tolist(), strict=True):
+        want[b, : lm.NEIGHBOURS] += sign[a]
+        want[a, lm.NEIGHBOURS :] += sign[b]
+    assert np.allclose(lm.neighbours(ids, sign), want, atol=1e-4) and not lm.neighbours(ids[:1], sign).any()
