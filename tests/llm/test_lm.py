@@ -296,3 +296,37 @@ def test_neighbours_are_summed_pair_by_pair():
         want[b, : lm.NEIGHBOURS] += sign[a]
         want[a, lm.NEIGHBOURS :] += sign[b]
     assert np.allclose(lm.neighbours(ids, sign), want, atol=1e-4) and not lm.neighbours(ids[:1], sign).any()
+
+
+def test_graph_takes_places_of_one_class_together(monkeypatch):
+    """Each live place is scored in one call for its id's class, whatever the number of windows; dead places have no gradient."""
+    from fragclosure.llm import kernels
+
+    pytest.importorskip("onnxruntime")
+    m, r = _model()
+    ids, targets = r.integers(0, 30, (300, lm.WINDOW)), r.integers(0, 30, (300, lm.WINDOW))
+    live, rows, graphs = r.random((300, lm.WINDOW)) < 0.7, [], kernels.session("score", False)
+    live[:3] = False
+
+    class Watched:
+        get_inputs = graphs[1].get_inputs
+
+        def run(self, names, fed):
+            rows.append(len(fed["h"]))
+            return graphs[1].run(names, fed)
+
+    monkeypatch.setattr(kernels, "session", lambda what, clipped: (graphs[0], Watched()))
+    got = m.log_probabilities(ids, targets, live, lm.Space(keep=True))
+    assert sum(rows) == live.sum() and len(rows) == len(np.unique(m.group[ids[live]]))
+    assert len(m.log_probabilities(ids[:3], targets[:3], live[:3])[0]) == 0
+    monkeypatch.undo()
+    large = copy.deepcopy(m)
+    large.p["out"] *= 200  # whose logits are clipped
+    for x in (m, large):
+        _, grad = x.gradients(ids[:9], targets[:9], live[:9], loss=False)
+        _, none = x.gradients(ids[:3], targets[:3], live[:3], loss=False)
+        assert not any(g.any() for g in none.values())
+        _, other = x.gradients(ids[3:9], targets[3:9], live[3:9], loss=False)
+        assert all(np.allclose(grad[k], other[k], rtol=1e-4, atol=1e-6) for k in grad)
+    monkeypatch.setattr(kernels, "session", lambda *a: None)
+    assert all(np.allclose(a, b, rtol=1e-5, atol=1e-4) for a, b in zip(got, m.log_probabilities(ids, targets, live), strict=True))
