@@ -17,7 +17,8 @@ Texts are sets of ``SHINGLE``-word shingles. Texts with one set are a class, rep
 
 A node or component beyond ``BLOCK`` classes is cut into blocks whose pairs are separate tasks, so no group is gathered
 whole and no pair becomes a row. Texts without a group do not move: a bitmap of fixed size holds them back where they are
-read, and the few that it lets through meet no group. Texts shorter than a shingle are one shingle of all their words. Texts without
+read, and the few that it lets through meet no group. Tables that grow with the input meet by sorted shuffles and are
+never sent whole to the driver, however small Spark takes them for. Texts shorter than a shingle are one shingle of all their words. Texts without
 words (null, empty, white space) link with nothing: each is its own class. Rows that repeat an id count as one text,
 the first by its hash; rows without an id give no row. Words are runs of anything but ASCII white space, unchanged.
 Other columns are ignored.
@@ -35,7 +36,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql.types import AtomicType
 
-from .common import WordHashes, connected_components, gram_hashes, maybe_among, unused, written
+from .common import WordHashes, connected_components, dealt_join, gram_hashes, maybe_among, unused, written
 
 SHINGLE, THRESHOLD = 5, 0.8
 TREES, DEPTH, RECALL, WEAK = 24, 7, 0.9998, 0.05
@@ -103,7 +104,7 @@ def trie_level(heads: DataFrame, depth: int) -> DataFrame:
     own = F.expr(f"substring(sketch, tree * {step} + 1, {step})")
     rows = paths.select("doc", F.xxhash64("tree", F.substring(own, 1, 2 * depth)).alias("key"), (F.xxhash64(F.substring(own, 1, 2 * depth + 2)) if depth < DEPTH else F.col("doc")).alias("branch"))
     nodes = rows.groupBy("key").agg(F.count("*").alias("_size"), F.min("branch").alias("_a"), F.max("branch").alias("_b")).where("_a <> _b").select("key", "_size")
-    return rows.join(nodes, "key")
+    return dealt_join(rows, nodes, "key")
 
 
 def forest_links(heads: DataFrame, threshold: float, recall: float = RECALL) -> DataFrame:
@@ -112,7 +113,7 @@ def forest_links(heads: DataFrame, threshold: float, recall: float = RECALL) ->
     lookup, found, depth = heads.select("doc", "sketch"), [], DEPTH
     while True:
         dealt = block_pairs(trie_level(heads, depth), "key", "doc", BLOCK, ["doc"]).withColumn("task", F.xxhash64("task"))
-        tasks = dealt.join(lookup, "doc").select("task", "doc", "sketch").repartition(n, "task").sortWithinPartitions("task", "sketch")
+        tasks = dealt_join(dealt, lookup, "doc").select("task", "doc", "sketch").repartition(n, "task").sortWithinPartitions("task", "sketch")
         found.append(written(tasks.mapInArrow(_stars(threshold - MARGIN), "a long, b long, likeness double")))
         links = reduce(DataFrame.unionByName, found)
         if depth == 1 or detection(threshold, depth) >= recall or estimated_recall(links, depth, threshold) >= recall:
@@ -174,7 +175,7 @@ def block_pairs(rows: DataFrame, group: str, member: str, block: int, keep: list
     n blocks; its tasks are the pairs of blocks, i with itself included, and a member goes to n of them.
     """
     if "_size" not in rows.columns:
-        rows = rows.join(rows.groupBy(group).agg(F.count("*").alias("_size")).where("_size > 1"), group)
+        rows = dealt_join(rows, rows.groupBy(group).agg(F.count("*").alias("_size")).where("_size > 1"), group)
     own = rows.withColumn("_n", F.ceil(F.col("_size") / block).cast("int")).withColumn("_i", F.pmod(F.xxhash64(F.col(member), F.lit(5)), F.col("_n")).cast("int"))
     other = own.withColumn("_j", F.explode(F.sequence(F.lit(0), F.col("_n") - 1)))
     task = F.concat_ws("/", F.col(group).cast("string"), F.least("_i", "_j"), F.greatest("_i", "_j"))
@@ -251,20 +252,20 @@ def join(docs: DataFrame, threshold: float = THRESHOLD, size: int = SHINGLE, id_
     ids = table.groupBy("doc").agg(F.min_by("set", "th").alias("set"))  # a repeated id counts once
     # written, so that the join below deals its own rows and Spark can split a set that very many documents share
     classes = written(ids.groupBy("set").agg(F.min("doc").alias("cls"), F.count("*").alias("size")))
-    members = ids.join(classes, "set").select("doc", "cls", "size")
-    heads = written(table.drop("th").join(classes.select(F.col("cls").alias("doc"), "set", "size"), ["doc", "set"]).dropDuplicates(["doc"]))
+    members = dealt_join(ids, classes, "set").select("doc", "cls", "size")
+    heads = written(dealt_join(table.drop("th"), classes.select(F.col("cls").alias("doc"), "set", "size"), ["doc", "set"]).dropDuplicates(["doc"]))
     edges = forest_links(heads, threshold).select("a", "b").distinct()
     groups = written(connected_components(edges))
     # only now do texts move, and only those of a group meet
-    grouped = block_pairs(groups.withColumnRenamed("node", "doc"), "component", "doc", BLOCK, ["doc"]).join(heads.select("doc", "set", "size"), "doc")
-    work = grouped.join(maybe_among(base.where("t is not null"), groups.select("node"), "doc"), "doc")
+    grouped = dealt_join(block_pairs(groups.withColumnRenamed("node", "doc"), "component", "doc", BLOCK, ["doc"]), heads.select("doc", "set", "size"), "doc")
+    work = dealt_join(grouped, maybe_among(base.where("t is not null"), groups.select("node"), "doc"), "doc")
     work = work.repartition(n, "task").sortWithinPartitions("task", "side", "doc")
     links = written(work.mapInArrow(_verify(threshold, size), "doc long, other long, weight long"))
     counted = links.groupBy("doc").agg(F.sum("weight").alias("links"))
     parts = connected_components(links.select(F.col("doc").alias("a"), F.col("other").alias("b"))).withColumnRenamed("node", "doc")
     # written, so that both sides of the last join are plain rows and Spark can split a class with very many members
-    per_class = written(counted.join(parts, "doc", "left").withColumnRenamed("doc", "cls"))
-    out = members.join(per_class, "cls", "left")
+    per_class = written(dealt_join(counted, parts, "doc", "left").withColumnRenamed("doc", "cls"))
+    out = dealt_join(members, per_class, "cls", "left")
     return out.select(
         F.col("doc").alias(id_col),
         F.col("cls").alias("class_id"),
@@ -284,4 +285,4 @@ def keep_one(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     order = [F.col(f"`{f.name}`").cast("string") for f in docs.schema if f.name != "text" and isinstance(f.dataType, AtomicType)]
     rank = unused(docs, "_nth")
     first = held.withColumn(rank, F.row_number().over(Window.partitionBy("doc_id").orderBy(F.xxhash64(F.col("text").cast("string")), *order))).where(F.col(rank) == 1)
-    return first.join(kept, "doc_id", "left_semi").select(*[F.col(f"`{c}`") for c in docs.columns]).unionByName(docs.where("doc_id is null"))
+    return dealt_join(first, kept, "doc_id", "left_semi").select(*[F.col(f"`{c}`") for c in docs.columns]).unionByName(docs.where("doc_id is null"))
